@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import (
-    BROADCAST_BYTES, bounded_batches, checkpointed, joined_with_lookup, mix64, read_table, staged, texts_of,
+    bounded_batches, checkpointed, joined_with_lookup, mix64, read_table, staged, texts_of,
     word_hashes, word_table,
 )
 from .components import connected_components
@@ -31,6 +31,8 @@ _CELLS = 1.05
 _FLUSH_KEYS = 250_000
 _BUCKET_KEYS = 500_000
 _BLOCK = 512
+#: Runs of a key up to this length list their pairs; longer ones are compared chunk by chunk.
+SHORT_RUN = 64
 _TABLE = word_table("blank")
 _U = np.uint64
 
@@ -93,10 +95,26 @@ def similar(a: np.ndarray, b: np.ndarray) -> bool:
     return DEN * inter >= NUM * (len(a) + len(b) - inter)
 
 
+def sketch_bits(a: int) -> int:
+    """Bits of the sketch of a set of this size: a power of two, twice to four times the size."""
+    return max(64, 1 << int(2 * a - 1).bit_length())
+
+
+def may_link(x: np.ndarray, y: np.ndarray, a: int, b: int) -> bool:
+    """False only if the sketches (of sizes a and b) differ in more bits than linked sets can; the longer is folded."""
+    if min(a, b) * DEN < max(a, b) * NUM:
+        return False
+    while len(x) > len(y):
+        x = x[: len(x) // 2] ^ x[len(x) // 2 :]
+    while len(y) > len(x):
+        y = y[: len(y) // 2] ^ y[len(y) // 2 :]
+    return int(np.bitwise_count(x ^ y).sum()) <= most_difference(a, b)
+
+
 def parity_bits(s: np.ndarray, bits: int) -> np.ndarray:
     """Bit sketch of a set: each hash flips one bit; packed into 64-bit words."""
     flips = np.bincount((s & _U(bits - 1)).astype(np.int64), minlength=bits) & 1
-    return np.packbits(flips.astype(np.uint8)).view(np.uint64)
+    return np.packbits(flips.astype(np.uint8), bitorder="little").view("<u8")
 
 
 # --- Python stages -------------------------------------------------------------------------------------------------
@@ -142,9 +160,10 @@ class _Packer:
             own = owner[lo:hi]
             first = np.flatnonzero(np.diff(own, prepend=-1))
             who = own[first]
-            packed = (keys[lo:hi] // _U(self.buckets)).astype("<u8").view(np.uint8).reshape(-1, 8)
-            # The quotient of a key by its bucket's count, cut to 48 bits: enough to tell the keys of a bucket apart.
-            for column, value in zip(out, (int(bucket[lo]), doc[who].tobytes(), band[who].tobytes(), share[who].tobytes(), np.diff(first, append=hi - lo).astype(np.uint32).tobytes(), packed[:, :6].tobytes())):
+            # Of a key's quotient by the number of buckets, 32 bits: buckets have a bounded number of keys, so that chance
+            # meetings stay a fixed small share of all keys, and pairs are verified.
+            packed = (keys[lo:hi] // _U(self.buckets)).astype("<u4")
+            for column, value in zip(out, (int(bucket[lo]), doc[who].tobytes(), band[who].tobytes(), share[who].tobytes(), np.diff(first, append=hi - lo).astype(np.uint32).tobytes(), packed.tobytes())):
                 column.append(value)
         self.parts, self.size = [], 0
         kinds = [pa.int64(), *[pa.binary()] * 5]
@@ -184,10 +203,7 @@ def _shared_keys(buckets: int):
 
         docs = np.frombuffer(b"".join(pdf["docs"]), np.int64)
         counts = np.frombuffer(b"".join(pdf["counts"]), np.uint32)
-        raw = np.frombuffer(b"".join(pdf["keys"]), np.uint8).reshape(-1, 6)
-        keys = np.zeros((len(raw), 8), np.uint8)
-        keys[:, :6] = raw
-        keys = keys.view("<u8").ravel()
+        keys = np.frombuffer(b"".join(pdf["keys"]), "<u4").astype(np.uint64)
         doc = np.repeat(docs, counts)
         band = np.repeat(np.frombuffer(b"".join(pdf["bands"]), np.uint8), counts)
         share = np.repeat(np.frombuffer(b"".join(pdf["shares"]), np.uint32), counts)
@@ -244,7 +260,7 @@ def _sets(batches: Iterator) -> Iterator:
 
     seen: set[int] = set()
     for b in batches:
-        ids, blobs = [], []
+        ids, blobs, bits = [], [], []
         for t in texts_of(b, "text"):
             s = shingle_set(t)
             who = set_identity(s)
@@ -254,7 +270,17 @@ def _sets(batches: Iterator) -> Iterator:
                 seen.add(who)
                 ids.append(who)
                 blobs.append(s.tobytes())
-        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(blobs, pa.binary())], names=["set_id", "hashes"])
+                bits.append(parity_bits(s, sketch_bits(len(s))).tobytes())
+        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(blobs, pa.binary()), pa.array(bits, pa.binary())], names=["set_id", "hashes", "sketch"])
+
+
+def _prune(batches: Iterator) -> Iterator:
+    import pyarrow as pa
+
+    for b in batches:
+        x, y, m, n = (b.column(c).to_pylist() for c in ("x", "y", "m", "n"))
+        mask = pa.array([may_link(np.frombuffer(p, "<u8"), np.frombuffer(q, "<u8"), i, j) for p, q, i, j in zip(x, y, m, n)], pa.bool_())
+        yield pa.RecordBatch.from_arrays([b.column("a").filter(mask), b.column("b").filter(mask)], names=["a", "b"])
 
 
 def _verify(batches: Iterator) -> Iterator:
@@ -341,14 +367,11 @@ def near_duplicates(documents: DataFrame) -> DataFrame:
     needed = pairs.select(F.col("a").alias("set_id")).union(pairs.select("b")).distinct()
     keys = staged(classes.join(needed, "set_id", "left_semi").select("text_key").distinct(), "needed-texts")
     sets = joined_with_lookup(docs.select("text", "text_key"), keys, ["text_key"], "left_semi", 16).select("text")
-    sets = staged(sets.mapInArrow(_sets, "set_id long, hashes binary").dropDuplicates(["set_id"]), "candidate-sets")
+    sets = staged(sets.mapInArrow(_sets, "set_id long, hashes binary, sketch binary").dropDuplicates(["set_id"]), "candidate-sets")
 
     # A copy of a needed text may carry another set only if 64-bit text keys clash; the joins below ignore such rows.
-    sized = pairs.join(sets.select(F.col("set_id").alias("a"), F.col("hashes").alias("x")), "a")
-    sized = sized.join(sets.select(F.col("set_id").alias("b"), F.col("hashes").alias("y")), "b")
-    links = checkpointed(sized.mapInArrow(_verify, "a long, b long"))
+    links = verified(pairs, sets)
     found = staged(connected_components(links), "components-1")
-
     more = _links_within_runs(kept, runs, found, sets)
     if more is not None:
         found = staged(connected_components(links.unionByName(more)), "components-2")
@@ -360,11 +383,23 @@ def near_duplicates(documents: DataFrame) -> DataFrame:
     return named.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
+def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """Pairs ``(a, b)`` that link: those whose bit sketches allow it, then those whose sets say so."""
+    light = sets.select("set_id", "sketch", (F.octet_length("hashes") / 8).cast("int").alias("size"))
+    both = pairs.join(light.select(F.col("set_id").alias("a"), F.col("sketch").alias("x"), F.col("size").alias("m")), "a")
+    both = both.join(light.select(F.col("set_id").alias("b"), F.col("sketch").alias("y"), F.col("size").alias("n")), "b")
+    likely = checkpointed(both.mapInArrow(_prune, "a long, b long"))
+    whole = likely.join(sets.select(F.col("set_id").alias("a"), F.col("hashes").alias("x")), "a")
+    whole = whole.join(sets.select(F.col("set_id").alias("b"), F.col("hashes").alias("y")), "b")
+    return checkpointed(whole.mapInArrow(_verify, "a long, b long"))
+
+
 def _links_within_runs(kept: DataFrame, runs: DataFrame, found: DataFrame, sets: DataFrame) -> DataFrame | None:
     """Links between members of a key's run that the stars around its first member left in different components.
 
-    Runs with the same members are looked at once. A run is cut into chunks, and each pair of chunks is compared in a
-    task of its own, which keeps tasks bounded and returns only links that join components.
+    Runs with the same members are looked at once. Pairs within short runs are listed and, once each, verified. A
+    long run is cut into chunks, and each pair of chunks is compared in a task of its own, which keeps tasks bounded
+    and returns only links that join components.
     """
     once = runs.where("n > 2").groupBy("members", "n").agg(F.min("join_key").alias("join_key"))
     inside = kept.join(once.select("join_key", "n"), "join_key").join(found.select(F.col("node").alias("set_id"), "component"), "set_id", "left")
@@ -373,12 +408,18 @@ def _links_within_runs(kept: DataFrame, runs: DataFrame, found: DataFrame, sets:
     split = staged(split, "split-runs")
     if split.isEmpty():
         return None
-    open_ = joined_with_lookup(inside, split, ["join_key"], "left_semi", 8)
-    open_ = open_.withColumn("chunks", F.ceil(F.col("n") / _BLOCK)).withColumn("chunk", F.pmod(F.xxhash64("set_id"), F.col("chunks")))
-    dealt = open_.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)).alias("other"))
+    open_ = staged(joined_with_lookup(inside, split, ["join_key"], "left_semi", 8), "open-runs")
+    short = open_.where(F.col("n") <= SHORT_RUN)
+    listed = short.select("join_key", F.col("set_id").alias("a"), F.col("component").alias("p"))
+    listed = listed.join(short.select("join_key", F.col("set_id").alias("b"), F.col("component").alias("q")), "join_key")
+    near = verified(checkpointed(listed.where("a < b and p <> q").select("a", "b").distinct()), sets)
+
+    long_ = open_.where(F.col("n") > SHORT_RUN)
+    long_ = long_.withColumn("chunks", F.ceil(F.col("n") / _BLOCK)).withColumn("chunk", F.pmod(F.xxhash64("set_id"), F.col("chunks")))
+    dealt = long_.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)).alias("other"))
     dealt = dealt.select("join_key", "set_id", "component", F.least("chunk", "other").alias("p"), F.greatest("chunk", "other").alias("q"), F.when(F.col("chunk") > F.col("other"), 1).otherwise(0).alias("side"))
-    work = dealt.join(sets, "set_id")
-    return checkpointed(work.groupBy("join_key", "p", "q").applyInPandas(_verify_block, "a long, b long"))
+    work = dealt.join(sets.select("set_id", "hashes"), "set_id")
+    return near.unionByName(checkpointed(work.groupBy("join_key", "p", "q").applyInPandas(_verify_block, "a long, b long")))
 
 
 def keep_one_per_group(documents: DataFrame) -> DataFrame:

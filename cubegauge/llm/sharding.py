@@ -16,6 +16,8 @@ from .common import BROADCAST_BYTES, checkpointed, read_table, utf8
 
 #: Rows that one task orders in the second permutation.
 SLICE_ROWS = 1_000_000
+#: Steps of a draw's walk between looks at whether it is over.
+BLOCK_STEPS = 32
 
 
 def _uniform(*parts: str) -> str:
@@ -26,8 +28,8 @@ def _uniform(*parts: str) -> str:
 def hypergeometric_sql(population: str, good: str, draws: str, u: str) -> str:
     """SQL for a hypergeometric draw by inversion: weights relative to the mode, first summed, then walked to ``u``.
 
-    The walk spreads from the mode to both sides for twelve standard deviations and more, beyond which the
-    neglected mass is below 1e-30; ratios of neighbouring weights need no factorials.
+    The walk spreads from the mode to both sides until weights are below 1e-18 of the sum, twelve standard deviations
+    and more at most; ratios of neighbouring weights need no factorials.
     """
     # h: the urn as doubles; w: steps to either side.
     urn = f"named_struct('pop', double({population}), 'good', double({good}), 'draws', double({draws}), 'u', {u})"
@@ -38,17 +40,21 @@ def hypergeometric_sql(population: str, good: str, draws: str, u: str) -> str:
         "'up', a.pu * (h.good - a.ku) * (h.draws - a.ku) / ((a.ku + 1) * greatest(1D, h.pop - h.good - h.draws + a.ku + 1)), 'ku', a.ku + 1, "
         "'down', a.pd * a.kd * greatest(0D, h.pop - h.good - h.draws + a.kd) / (greatest(1D, h.good - a.kd + 1) * greatest(1D, h.draws - a.kd + 1)), 'kd', a.kd - 1)"
     )
-    start = "named_struct('pu', 1D, 'ku', h.m, 'pd', 1D, 'kd', h.m, 'sum', 1D)"
-    total = (
-        f"aggregate(sequence(1, h.w), {start}, (a, i) -> element_at(transform(array({step}), x -> "
-        "named_struct('pu', greatest(0D, x.up), 'ku', x.ku, 'pd', greatest(0D, x.down), 'kd', x.kd, 'sum', a.sum + greatest(0D, x.up) + greatest(0D, x.down))), 1), a -> a.sum)"
-    )
-    seek = (
-        "aggregate(sequence(1, h.w), named_struct('pu', 1D, 'ku', h.m, 'pd', 1D, 'kd', h.m, 'left', h.u * h.total - 1, 'found', if(h.u * h.total <= 1, h.m, double(null))), "
-        f"(a, i) -> if(a.found is not null, a, element_at(transform(array({step}), x -> "
-        "named_struct('pu', greatest(0D, x.up), 'ku', x.ku, 'pd', greatest(0D, x.down), 'kd', x.kd, 'left', a.left - greatest(0D, x.up) - greatest(0D, x.down), "
-        "'found', if(a.left <= greatest(0D, x.up), x.ku, if(a.left <= greatest(0D, x.up) + greatest(0D, x.down), x.kd, double(null))))), 1)), "
-        "a -> coalesce(a.found, h.m))"
+    moved = "'pu', greatest(0D, x.up), 'ku', x.ku, 'pd', greatest(0D, x.down), 'kd', x.kd"
+    start = "'pu', 1D, 'ku', h.m, 'pd', 1D, 'kd', h.m"
+
+    def walk(first: str, done: str, state: str, finish: str) -> str:
+        # Blocks of steps, skipped once done: a fold cannot stop early.
+        one = f"(a, i) -> element_at(transform(array({step}), x -> named_struct({moved}, {state})), 1)"
+        return f"aggregate(sequence(1, int(ceil(h.w / {BLOCK_STEPS}))), named_struct({start}, {first}), (o, c) -> if({done}, o, aggregate(sequence(1, {BLOCK_STEPS}), o, {one})), o -> {finish})"
+
+    total = walk("'sum', 1D", "o.pu + o.pd < 1e-18D * o.sum", "'sum', a.sum + greatest(0D, x.up) + greatest(0D, x.down)", "o.sum")
+    up, both = "greatest(0D, x.up)", "greatest(0D, x.up) + greatest(0D, x.down)"
+    seek = walk(
+        "'left', h.u * h.total - 1, 'found', if(h.u * h.total <= 1, h.m, double(null))",
+        "o.found is not null",
+        f"'left', a.left - ({both}), 'found', coalesce(a.found, if(a.left <= {up}, x.ku, if(a.left <= {both}, x.kd, double(null))))",
+        "coalesce(o.found, h.m)",
     )
     with_mode = f"transform(array({urn}), h -> named_struct('pop', h.pop, 'good', h.good, 'draws', h.draws, 'u', h.u, 'm', least(h.draws, h.good, greatest(0D, h.draws + h.good - h.pop, {mode})), 'w', {spread}))"
     with_total = f"transform({with_mode}, h -> named_struct('pop', h.pop, 'good', h.good, 'draws', h.draws, 'u', h.u, 'm', h.m, 'w', h.w, 'total', {total}))"

@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 
 #: A side of a join is broadcast only if its counted rows times its row width stay below this.
 BROADCAST_BYTES = 64 << 20
+#: What a hash table adds to each row.
+ROW_OVERHEAD = 64
 #: Bytes of one Arrow batch handed to Python; texts of any length pass, since a batch holds at least one row.
 ARROW_BATCH_BYTES = 8 << 20
 
@@ -57,7 +59,7 @@ def joined_with_lookup(big: DataFrame, lookup: DataFrame, on: list[str], how: st
     ``lookup`` must be staged already, so that counting it is cheap and both join sides are plain exchanges, which
     adaptive execution may split where a key is hot.
     """
-    if lookup.count() * row_bytes <= BROADCAST_BYTES:
+    if lookup.count() * (row_bytes + ROW_OVERHEAD) <= BROADCAST_BYTES:
         return big.join(F.broadcast(lookup), on, how)
     return big.join(lookup.hint("merge"), on, how)
 

@@ -23,14 +23,15 @@ _U = np.uint64
 @dataclass(frozen=True)
 class Settings:
     #: Labelled rows that the model is fitted on, at most.
-    sample_rows: int = 4000
+    sample_rows: int = 2000
     buckets: int = 1 << 15
     width: int = 16
     orders: tuple[int, ...] = (1, 2, 3)
-    epochs: int = 12
+    epochs: int = 4
     rate: float = 2.0
-    #: Words of a training example: long texts are cut into examples, all of which are used in turn.
+    #: Words of a training example, and examples drawn over each row's whole text.
     example_words: int = 60
+    examples: int = 3
     #: Share of held-back labelled rows that rejection may cost.
     rejected_share: float = 0.0005
     #: Rejection never asks for a higher score than this.
@@ -95,9 +96,11 @@ def fit(rows: list[tuple[bytes, str]], settings: Settings = Settings()) -> Model
     parts = []
     for i in used:
         pieces = _examples(rows[i][0], s.example_words)
-        # Long rows give a few examples each, drawn over the whole text, so that they do not outweigh short ones.
-        chosen = rng.permutation(len(pieces))[:6]
-        parts += [(g, number[rows[i][1]]) for j in chosen if len(g := grams(pieces[j], s.buckets, s.orders))]
+        chosen = rng.permutation(len(pieces))[: s.examples]
+        for g in (grams(pieces[j], s.buckets, s.orders) for j in chosen):
+            if len(g):
+                kinds, counts = np.unique(g, return_counts=True)
+                parts.append((kinds, (counts / len(g)).astype(np.float32), number[rows[i][1]]))
     emb = rng.normal(0, 0.1, (s.buckets, s.width)).astype(np.float32)
     lin = np.zeros((s.width, len(languages)), np.float32)
     bias = np.zeros(len(languages), np.float32)
@@ -105,16 +108,16 @@ def fit(rows: list[tuple[bytes, str]], settings: Settings = Settings()) -> Model
     if len(languages) > 1:
         for _ in range(s.epochs):
             for k in rng.permutation(len(parts)):
-                g, y = parts[k]
+                g, share, y = parts[k]
                 rate = s.rate * (1 - step / steps)
                 step += 1
-                hidden = emb[g].mean(axis=0)
+                hidden = share @ emb[g]
                 grad = _softmax(hidden @ lin + bias)
                 grad[y] -= 1
                 back = lin @ grad
                 lin -= rate * np.outer(hidden, grad)
                 bias -= rate * 0.1 * grad
-                np.subtract.at(emb, g, (rate / len(g)) * back)
+                emb[g] -= rate * np.outer(share, back)
     table = emb @ lin
     model = Model(languages, table, bias, 1.0, 0.0, s.orders)
     logits = [(_logits(model, rows[i][0]), number[rows[i][1]]) for i in held]

@@ -45,7 +45,3 @@ def small(spark):
 @pytest.fixture(scope="session")
 def small_rows(small):
     return [(r.doc_id, r.text) for r in small.select("doc_id", "text").collect()]
-
-
-def rows(df, *columns):
-    return sorted((tuple(r) for r in df.select(*columns).collect()), key=str)

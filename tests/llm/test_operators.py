@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 sys.path.insert(0, str(Path(__file__).parent))
 import brute  # noqa: E402
-from conftest import rows  # noqa: E402
+from brute import rows  # noqa: E402
 
 from cubegauge.llm import byte_bpe, decontamination, language_id, license_scan, media_sequences, near_duplicates, secrets, sharding, url_filter, warc  # noqa: E402
 from cubegauge.llm.components import connected_components  # noqa: E402

@@ -55,10 +55,17 @@ def _remap_sql(key: str, dim: str, z: int) -> str:
 
 
 def flat_sql(name: str, z: int = 0, keep: str = "") -> str:
-    """SELECT text (for DuckDB) of a workload's flat view at skew z; ``keep`` adds columns."""
+    """SELECT text (for DuckDB) of a workload's flat view at skew z; ``keep`` adds columns.
+
+    With skew, the join of the facts is materialised before keys are computed from it, since DuckDB 2.0 may fail on
+    expressions over dictionary-coded columns that a join hands on.
+    """
     part, cust, supp = (_remap_sql(k, d, z) for k, d in (("l_partkey", "part"), ("o_custkey", "customer"), ("l_suppkey", "supplier")))
+    facts = "lineitem JOIN orders ON l_orderkey = o_orderkey"
+    if z:
+        facts = f"(WITH lo AS MATERIALIZED (SELECT * FROM {facts}) SELECT * FROM lo) lo"
     star = f"""
- FROM lineitem JOIN orders ON l_orderkey = o_orderkey
+ FROM {facts}
  JOIN customer ON c_custkey = {cust} JOIN nation cn ON c_nationkey = cn.n_nationkey
  JOIN part ON p_partkey = {part}"""
     texts = {
@@ -69,9 +76,9 @@ def flat_sql(name: str, z: int = 0, keep: str = "") -> str:
  s_suppkey AS supp, sn.n_nationkey AS supp_nation, sn.n_regionkey AS supp_region{keep}{star}
  JOIN supplier ON s_suppkey = {supp} JOIN nation sn ON s_nationkey = sn.n_nationkey""",
         "w3": f"SELECT {supp} AS supp, l_quantity::INTEGER AS qty{keep} FROM lineitem",
-        "w4": f"SELECT user_id, event_type, strftime(ts, '%Y-%m-%d') AS day, strftime(date_trunc('week', ts), '%Y-%m-%d') AS week{keep} FROM events",
-        "documents": f"SELECT source, lang, quality, toxic, CASE WHEN n_chars < 500 THEN 'short' WHEN n_chars < 2000 THEN 'medium' ELSE 'long' END AS len_band{keep} FROM documents LEFT JOIN labels USING (doc_id)",
-        "conversations": f"SELECT conv_id, turn, role{keep} FROM conversations",
+        "w4": f"SELECT user_id, event_type AS event_type, strftime(ts, '%Y-%m-%d') AS day, strftime(date_trunc('week', ts), '%Y-%m-%d') AS week{keep} FROM events",
+        "documents": f"SELECT source AS source, lang AS lang, quality, toxic, CASE WHEN n_chars < 500 THEN 'short' WHEN n_chars < 2000 THEN 'medium' ELSE 'long' END AS len_band{keep} FROM documents LEFT JOIN labels USING (doc_id)",
+        "conversations": f"SELECT conv_id, turn, role AS role{keep} FROM conversations",
         "pages": f"SELECT host, regexp_extract(host || '/', '([a-z0-9]+\\.[a-z]+)/', 1) AS domain FROM (SELECT regexp_extract(url, '^https?://([^/]+)', 1) AS host{keep} FROM pages)",
         "embeddings": f"SELECT label{keep} FROM embeddings",
         "benchmark": f"SELECT length(text) < 200 AS len_band{keep} FROM benchmark",

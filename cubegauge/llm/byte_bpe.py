@@ -18,10 +18,10 @@ from functools import lru_cache
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, read_table
+from .common import map_arrow, read_table
 
 #: Words whose codes a worker remembers; beyond that it starts over.
-REMEMBERED_WORDS = 300_000
+REMEMBERED_WORDS = 100_000
 
 
 @lru_cache(maxsize=2)
@@ -120,12 +120,11 @@ def encode_texts(documents: DataFrame, path: str, pattern: str, with_ids: bool =
     SHA-256 of the bytes decoded from those ids, and the ids themselves on request. ``path`` names a rank file that
     every executor has.
     """
-    bounded_batches(documents.sparkSession)
     row = (F.col(keep) if keep else F.struct("*")).alias("row")
     frame = documents.select(row, F.col("text").alias("_text"))
     kind = frame.schema["row"].dataType.simpleString()
     schema = f"row {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
-    return frame.mapInArrow(_encode(path, pattern, with_ids), schema)
+    return map_arrow(frame, _encode(path, pattern, with_ids), schema)
 
 
 def decode_ids(encoded: DataFrame, path: str, column: str = "ids") -> DataFrame:

@@ -4,18 +4,20 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 from typing import Any
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 #: A side of a join is broadcast only if its counted rows times its row width stay below this.
 BROADCAST_BYTES = 64 << 20
 #: What a hash table adds to each row.
 ROW_OVERHEAD = 64
 #: Bytes of one Arrow batch handed to Python; texts of any length pass, since a batch holds at least one row.
-ARROW_BATCH_BYTES = 8 << 20
+ARROW_BATCH_BYTES = 4 << 20
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -137,6 +139,29 @@ def word_hashes(data: bytes, table: bytes) -> np.ndarray:
     return mix64(h ^ ((ends - starts).astype(np.uint64) << np.uint64(56)))
 
 
+def release_memory() -> None:
+    """Give freed memory back to the system: workers stay for later tasks, and executors' memory is shared."""
+    import ctypes
+    import gc
+
+    gc.collect()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def map_arrow(df: DataFrame, run: Callable[[Iterator], Iterator], schema: str | StructType) -> DataFrame:
+    """``mapInArrow`` with bounded batches and memory released at the end of each task."""
+    bounded_batches(df.sparkSession)
+
+    def task(batches: Iterator) -> Iterator:
+        yield from run(batches)
+        release_memory()
+
+    return df.mapInArrow(task, schema)
+
+
 def texts_of(batch: Any, column: str) -> list[bytes | None]:
     """UTF-8 bytes of a string column of an Arrow batch, without decoding."""
     import pyarrow as pa

@@ -1,6 +1,6 @@
 """Benchmark decontamination by suffix arrays over training shards.
 
-A task turns its documents into shards of about a million words. In a shard, the suffix array holds every position at
+A task turns its documents into shards of about half a million words. In a shard, the suffix array holds every position at
 which a match can begin (its next words form a pair that the test set has), sorted by the words that follow, as deep
 as the longest test item. Every test suffix is binary-searched in it, column by column of packed word numbers; the
 range found gives all occurrences of its window, and comparing on gives the longest verbatim match there. Shards are
@@ -17,12 +17,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import bounded_batches, read_table, utf8, word_hashes, word_table
+from .common import map_arrow, read_table, utf8, word_hashes, word_table
 
 WINDOW = 10
 #: Test texts reach the tasks in blocks of at most about so many bytes, one pass over the documents for each.
 BLOCK_BYTES = 16 << 20
-SHARD_WORDS = 1 << 20
+SHARD_WORDS = 1 << 19
 _TABLE = word_table("alnum")
 _U = np.uint64
 
@@ -254,21 +254,25 @@ def find_contamination(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
     or clean results. Item texts are read in blocks of bounded size, one pass over the documents for each.
     """
     spark = documents.sparkSession
-    bounded_batches(spark)
     items = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")).alias("name"), F.coalesce("text", F.lit("")).alias("text"))
     size = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     blocks = max(1, -(-size // BLOCK_BYTES))
     row = documents.select(F.struct("*").alias("row"))
     schema = T.StructType(list(row.schema.fields)).add("n_words", "long").add("spans", T.ArrayType(T.LongType())).add("items", T.ArrayType(T.StringType())).add("longest", "long")
     found = row.select("row", F.array().cast("array<bigint>").alias("spans"), F.array().cast("array<string>").alias("items"), F.lit(0).cast("long").alias("longest"))
-    for k in range(blocks):
-        block = items if blocks == 1 else items.where(F.pmod(F.xxhash64("name", "text"), F.lit(blocks)) == k)
-        test = TestSet([(r.name, bytes(r.text)) for r in block.select("name", utf8("text").alias("text")).collect()])
-        found = found.mapInArrow(_pass(spark.sparkContext.broadcast(test)), schema)
     out = T.StructType(list(row.schema.fields))
     for name, kind in (("n_words", "long"), ("n_hit", "long"), ("n_items", "long"), ("items_sha256", "string"), ("contaminated", "boolean"), ("longest_match", "long")):
         out = out.add(name, kind)
-    return found.mapInArrow(_summary, out.add("spans", T.ArrayType(T.LongType())).add("items", T.ArrayType(T.StringType())))
+    out = out.add("spans", T.ArrayType(T.LongType())).add("items", T.ArrayType(T.StringType()))
+    for k in range(blocks):
+        block = items if blocks == 1 else items.where(F.pmod(F.xxhash64("name", "text"), F.lit(blocks)) == k)
+        test = TestSet([(r.name, bytes(r.text)) for r in block.select("name", utf8("text").alias("text")).collect()])
+        search_block = _pass(spark.sparkContext.broadcast(test))
+        if k < blocks - 1:
+            found = map_arrow(found, search_block, schema)
+        else:
+            found = map_arrow(found, lambda batches: _summary(search_block(batches)), out)
+    return found
 
 
 def remove_contaminated(documents: DataFrame, benchmark: DataFrame) -> DataFrame:

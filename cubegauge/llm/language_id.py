@@ -14,7 +14,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, read_table, utf8
+from .common import map_arrow, read_table, utf8
 
 UNDETERMINED = "und"
 _U = np.uint64
@@ -195,12 +195,11 @@ def identify(documents: DataFrame, model: Model | None, keep: str | None = None)
     ``row`` holds the input row, or just its column ``keep``. Without a model (no labelled row to learn from) every
     text is ``und``.
     """
-    bounded_batches(documents.sparkSession)
     row = (F.col(keep) if keep else F.struct("*")).alias("row")
     frame = documents.select(row, F.col("text").alias("_text"))
     kind = frame.schema["row"].dataType.simpleString()
     shared = documents.sparkSession.sparkContext.broadcast(model)
-    return frame.mapInArrow(_predict(shared), f"row {kind}, lang_pred string, score double, rejected boolean")
+    return map_arrow(frame, _predict(shared), f"row {kind}, lang_pred string, score double, rejected boolean")
 
 
 def drop_rejected(documents: DataFrame) -> DataFrame:

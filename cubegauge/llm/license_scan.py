@@ -14,7 +14,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, read_table, word_table
+from .common import map_arrow, read_table, word_table
 
 #: Exact phrases and their labels.
 PHRASES = (("under the mit license", "mit"), ("apache license version 2", "apache-2"), ("cc by nc", "cc-by-nc"))
@@ -133,10 +133,9 @@ def scan_licenses(documents: DataFrame, keep: str | None = None) -> DataFrame:
     ``row`` holds the input row, or just its column ``keep``. Null and empty texts have no words and no finding;
     repeated rows are reported each.
     """
-    bounded_batches(documents.sparkSession)
     row = (F.col(keep) if keep else F.struct("*")).alias("row")
     frame = documents.select(row, F.col("text").alias("_text"))
-    return frame.mapInArrow(_scan, SCANNED.format(frame.schema["row"].dataType.simpleString()))
+    return map_arrow(frame, _scan, SCANNED.format(frame.schema["row"].dataType.simpleString()))
 
 
 def op7_fuzzy_license_notices(spark, sf_dir: str) -> DataFrame:

@@ -19,7 +19,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, joined_with_lookup, read_table, staged
+from .common import joined_with_lookup, map_arrow, read_table, staged
 
 ROW = 64
 SCHEME = "sha256:"
@@ -107,8 +107,7 @@ def _store(batches: Iterator) -> Iterator:
 
 def store_texts_as_media(documents: DataFrame) -> DataFrame:
     """``(doc_id, digest, media, html)``: each text as a stored image and a page that refers to it by digest."""
-    bounded_batches(documents.sparkSession)
-    return documents.select("doc_id", F.col("text").alias("_text")).mapInArrow(_store, f"doc_id {documents.schema['doc_id'].dataType.simpleString()}, digest string, media binary, html string")
+    return map_arrow(documents.select("doc_id", F.col("text").alias("_text")), _store, f"doc_id {documents.schema['doc_id'].dataType.simpleString()}, digest string, media binary, html string")
 
 
 def _features(batches: Iterator) -> Iterator:
@@ -126,9 +125,8 @@ def _features(batches: Iterator) -> Iterator:
 
 def media_features(store: DataFrame) -> DataFrame:
     """One row per digest with sizes, hashes and a feature, all from the stored bytes as read back."""
-    bounded_batches(store.sparkSession)
     schema = "digest string, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
-    return store.select("digest", "media").mapInArrow(_features, schema).distinct()
+    return map_arrow(store.select("digest", "media"), _features, schema).distinct()
 
 
 # --- Sequences ------------------------------------------------------------------------------------------------------
@@ -212,10 +210,9 @@ def parse_sequences(pages: DataFrame, keep: str | None = None) -> DataFrame:
 
     Null and empty html give an empty sequence. Media with other sources than digests are not references.
     """
-    bounded_batches(pages.sparkSession)
     row = (F.col(keep) if keep else F.struct("*")).alias("row")
     frame = pages.select(row, F.col("html").alias("_html"))
-    return frame.mapInArrow(_parse, f"row {frame.schema['row'].dataType.simpleString()}, items {ITEMS}")
+    return map_arrow(frame, _parse, f"row {frame.schema['row'].dataType.simpleString()}, items {ITEMS}")
 
 
 def resolve(sequences: DataFrame, media: DataFrame) -> DataFrame:

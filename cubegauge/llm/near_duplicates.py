@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import (
-    bounded_batches, checkpointed, joined_with_lookup, mix64, read_table, staged, texts_of,
+    checkpointed, joined_with_lookup, map_arrow, mix64, read_table, release_memory, staged, texts_of,
     word_hashes, word_table,
 )
 from .components import connected_components
@@ -28,8 +28,8 @@ WORDS_PER_SHINGLE = 5
 NUM, DEN = 3, 4
 _BAND = 3
 _CELLS = 1.05
-_FLUSH_KEYS = 250_000
-_BUCKET_KEYS = 500_000
+_FLUSH_KEYS = 200_000
+_BUCKET_KEYS = 300_000
 _BLOCK = 512
 #: Runs of a key up to this length list their pairs; longer ones are compared chunk by chunk.
 SHORT_RUN = 64
@@ -198,7 +198,7 @@ def _publish(buckets: int):
 def _shared_keys(buckets: int):
     """Per bucket: keep keys that two or more sets hold, with that count, and pass them on by document."""
 
-    def run(key, pdf):
+    def run(pdf):
         import pandas as pd
 
         docs = np.frombuffer(b"".join(pdf["docs"]), np.int64)
@@ -330,12 +330,21 @@ def _verify_block(pdf):
 # --- The operator --------------------------------------------------------------------------------------------------
 
 
+def _released(f):
+    def group(pdf):
+        out = f(pdf)
+        release_memory()
+        return out
+
+    return group
+
+
 def candidate_keys(docs: DataFrame, total_shingles: int) -> DataFrame:
     """(join_key, set_id): the sketch cells on which linked sets must meet, boilerplate left out where it can be."""
     buckets = max(32, -(-total_shingles * 2 // (3 * _BUCKET_KEYS)))
-    packed = docs.select("text").mapInArrow(_publish(buckets), PACKED)
-    shared = packed.groupBy("bucket").applyInPandas(_shared_keys(buckets), PACKED)
-    return shared.groupBy("bucket").applyInPandas(_rarest, "join_key long, set_id long")
+    packed = map_arrow(docs.select("text"), _publish(buckets), PACKED)
+    shared = packed.groupBy("bucket").applyInPandas(_released(_shared_keys(buckets)), PACKED)
+    return shared.groupBy("bucket").applyInPandas(_released(_rarest), "join_key long, set_id long")
 
 
 def near_duplicates(documents: DataFrame) -> DataFrame:
@@ -348,9 +357,8 @@ def near_duplicates(documents: DataFrame) -> DataFrame:
     compared by 64-bit shingle hashes.
     """
     spark = documents.sparkSession
-    bounded_batches(spark)
     docs = documents.select("doc_id", "text", F.xxhash64("text").alias("text_key"))
-    known = staged(docs.mapInArrow(_identify, "doc_id long, text_key long, n_shingles long, set_id long"), "shingle-sets")
+    known = staged(map_arrow(docs, _identify, "doc_id long, text_key long, n_shingles long, set_id long"), "shingle-sets")
     classes = known.where("n_shingles > 0").groupBy("set_id").agg(F.min("n_shingles").alias("n"), F.min("text_key").alias("text_key"))
     total = classes.agg(F.sum("n")).first()[0] or 0
     if not total:
@@ -367,7 +375,7 @@ def near_duplicates(documents: DataFrame) -> DataFrame:
     needed = pairs.select(F.col("a").alias("set_id")).union(pairs.select("b")).distinct()
     keys = staged(classes.join(needed, "set_id", "left_semi").select("text_key").distinct(), "needed-texts")
     sets = joined_with_lookup(docs.select("text", "text_key"), keys, ["text_key"], "left_semi", 16).select("text")
-    sets = staged(sets.mapInArrow(_sets, "set_id long, hashes binary, sketch binary").dropDuplicates(["set_id"]), "candidate-sets")
+    sets = staged(map_arrow(sets, _sets, "set_id long, hashes binary, sketch binary").dropDuplicates(["set_id"]), "candidate-sets")
 
     # A copy of a needed text may carry another set only if 64-bit text keys clash; the joins below ignore such rows.
     links = verified(pairs, sets)
@@ -388,10 +396,10 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     light = sets.select("set_id", "sketch", (F.octet_length("hashes") / 8).cast("int").alias("size"))
     both = pairs.join(light.select(F.col("set_id").alias("a"), F.col("sketch").alias("x"), F.col("size").alias("m")), "a")
     both = both.join(light.select(F.col("set_id").alias("b"), F.col("sketch").alias("y"), F.col("size").alias("n")), "b")
-    likely = checkpointed(both.mapInArrow(_prune, "a long, b long"))
+    likely = checkpointed(map_arrow(both, _prune, "a long, b long"))
     whole = likely.join(sets.select(F.col("set_id").alias("a"), F.col("hashes").alias("x")), "a")
     whole = whole.join(sets.select(F.col("set_id").alias("b"), F.col("hashes").alias("y")), "b")
-    return checkpointed(whole.mapInArrow(_verify, "a long, b long"))
+    return checkpointed(map_arrow(whole, _verify, "a long, b long"))
 
 
 def _links_within_runs(kept: DataFrame, runs: DataFrame, found: DataFrame, sets: DataFrame) -> DataFrame | None:
@@ -419,7 +427,7 @@ def _links_within_runs(kept: DataFrame, runs: DataFrame, found: DataFrame, sets:
     dealt = long_.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)).alias("other"))
     dealt = dealt.select("join_key", "set_id", "component", F.least("chunk", "other").alias("p"), F.greatest("chunk", "other").alias("q"), F.when(F.col("chunk") > F.col("other"), 1).otherwise(0).alias("side"))
     work = dealt.join(sets.select("set_id", "hashes"), "set_id")
-    return near.unionByName(checkpointed(work.groupBy("join_key", "p", "q").applyInPandas(_verify_block, "a long, b long")))
+    return near.unionByName(checkpointed(work.groupBy("join_key", "p", "q").applyInPandas(_released(_verify_block), "a long, b long")))
 
 
 def keep_one_per_group(documents: DataFrame) -> DataFrame:

@@ -15,7 +15,7 @@ from urllib.parse import urljoin
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, joined_with_lookup, read_table, staged
+from .common import joined_with_lookup, map_arrow, read_table, staged
 from .components import connected_components
 
 #: Fixed values: (verdict, host suffix, path prefix).
@@ -92,9 +92,8 @@ def _links(batches: Iterator) -> Iterator:
 
 def page_links(pages: DataFrame) -> DataFrame:
     """``(source, target)`` addresses of canonical links and refreshes; pages that cannot hold one stay in the JVM."""
-    bounded_batches(pages.sparkSession)
     may = pages.where(F.col("html").rlike("(?i)canonical|refresh") & F.col("url").contains("://")).select("url", "html")
-    return may.mapInArrow(_links, "source string, target string")
+    return map_arrow(may, _links, "source string, target string")
 
 
 def judge(pages: DataFrame, redirects: DataFrame | None = None, rules=RULES, default: str = "allow") -> DataFrame:

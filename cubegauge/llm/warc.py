@@ -14,7 +14,7 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_batches, joined_with_lookup, read_table, staged, utf8
+from .common import joined_with_lookup, map_arrow, read_table, staged, utf8
 
 #: Fixed values of the format.
 VERSION = b"WARC/1.1"
@@ -185,11 +185,10 @@ def write_archives(pages: DataFrame, min_bytes: int = 0, compress: bool = True)
     Each task cuts its records into archives of bounded size, named by their content so that a task run again writes
     the same. Revisit records carry no payload.
     """
-    bounded_batches(pages.sparkSession)
     plan = plan_records(pages, min_bytes)
     body = F.when(F.col("record_type") == "response", F.col("payload"))
     rows = plan.select(F.coalesce(F.col("page_id").cast("string"), F.lit("")).alias("name"), F.col("url").alias("uri"), body.alias("payload"), "payload_bytes", "sha1", "record_type", F.col("target_id").cast("string").alias("refers_to"))
-    return rows.mapInArrow(_write(compress), ARCHIVE)
+    return map_arrow(rows, _write(compress), ARCHIVE)
 
 
 def read_archives(archives: DataFrame, with_payload: bool = True) -> DataFrame:
@@ -198,9 +197,8 @@ def read_archives(archives: DataFrame, with_payload: bool = True) -> DataFrame:
     Null or empty content has no records. For files in any store that Spark reads, pass
     ``spark.read.format("binaryFile").load(path).select("path", "content")``.
     """
-    bounded_batches(archives.sparkSession)
     two = archives.select(F.col(archives.columns[0]).alias("archive"), F.col("content"))
-    return two.mapInArrow(_read(with_payload), RECORD)
+    return map_arrow(two, _read(with_payload), RECORD)
 
 
 def op10_warc_salvage(spark, sf_dir: str) -> DataFrame:

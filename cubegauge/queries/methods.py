@@ -574,7 +574,7 @@ def compare_sql(name: str, skews) -> str:
     return f"WITH {', '.join(ctes)} SELECT workload, z, method, round(e, 2) AS estimate, actual, round(e * 100 / actual, 4) AS normalised, round((e - actual) / actual, 6) AS rel_err FROM ({' UNION ALL '.join(parts)})"
 
 
-for _name, _skews in (("w1", (0, 1, 2, 3)), ("w3", (0, 1, 2, 3)), ("w2", (0, 2))):
+for _name, _skews in (("w1", (0, 1, 2, 3)), ("w3", (0, 1, 2, 3)), ("w2", (2,))):
     query(f"compare_{_name}z", compare_sql(_name, _skews))(lambda s, d, n=_name, k=_skews: compare(s, d, n, k))
 query("err_normalised_w1z", f"SELECT method, z, normalised FROM ({compare_sql('w1', (0, 3))})")(lambda s, d: compare(s, d, "w1", (0, 3)).select("method", "z", "normalised"))
 

@@ -2,9 +2,10 @@
 
 A task turns its documents into shards of about half a million words. In a shard, the suffix array holds every position at
 which a match can begin (its next words form a pair that the test set has), sorted by the words that follow, as deep
-as the longest test item. Every test suffix is binary-searched in it, column by column of packed word numbers; the
-range found gives all occurrences of its window, and comparing on gives the longest verbatim match there. Shards are
-built, searched and dropped within a task, so nothing of the corpus is shuffled.
+as the longest test item. Every test suffix is binary-searched in it, column by column of packed word numbers. The
+range of a window gives all its occurrences; the test suffixes whose places are next to a position, before and after,
+give the longest verbatim match that begins there. Shards are built, searched and dropped within a task, so nothing of
+the corpus is shuffled.
 """
 
 from __future__ import annotations
@@ -23,6 +24,8 @@ WINDOW = 10
 #: Test texts reach the tasks in blocks of at most about so many bytes, one pass over the documents for each.
 BLOCK_BYTES = 16 << 20
 SHARD_WORDS = 1 << 19
+#: Positions compared with their neighbours at a time.
+_SLICE = 1 << 17
 _TABLE = word_table("alnum")
 _U = np.uint64
 
@@ -55,6 +58,8 @@ class TestSet:
         self.packed = pack(self.words, self.bits, self.width)
         shortest = int(self.lengths.min()) if len(starts) else 2
         inside = np.flatnonzero((self.words[:-1] > 0) & (self.words[1:] > 0))
+        #: All suffixes in order, those shorter than a window too.
+        self.suffixes = suffix_array(self.packed, np.flatnonzero(self.words > 0), self.width, self.deepest)
         self.pairs = None if shortest < 2 else np.unique((self.words[inside] << self.bits) | self.words[inside + 1])
 
     def number(self, hashes: np.ndarray) -> np.ndarray:
@@ -125,6 +130,20 @@ def search(test: TestSet, sa: np.ndarray, packed: np.ndarray) -> tuple[np.ndarra
     return lo, np.maximum(lo, hi)
 
 
+def insertion_points(test: TestSet, sa: np.ndarray, packed: np.ndarray) -> np.ndarray:
+    """For each test suffix, in order, how many entries of the suffix array sort before it."""
+    lo, hi = np.zeros(len(test.suffixes), np.int64), np.full(len(test.suffixes), len(sa), np.int64)
+    for depth in range(0, test.deepest, test.width):
+        live = np.flatnonzero(lo < hi)
+        if not len(live):
+            break
+        values, shift = test.packed[test.suffixes[live] + depth], np.zeros(len(live), _U)
+        a = _bound(values, sa, packed, depth, shift, lo[live], hi[live], False)
+        b = _bound(values, sa, packed, depth, shift, a, hi[live], True)
+        lo[live], hi[live] = a, b
+    return lo
+
+
 def match_lengths(test: TestSet, words: np.ndarray, suffix: np.ndarray, at: np.ndarray) -> np.ndarray:
     """Words that agree from a test position and a shard position on."""
     length = np.zeros(len(suffix), np.int64)
@@ -138,6 +157,17 @@ def match_lengths(test: TestSet, words: np.ndarray, suffix: np.ndarray, at: np.n
     return length
 
 
+def longest_matches(test: TestSet, words: np.ndarray, sa: np.ndarray, packed: np.ndarray) -> np.ndarray:
+    """At each entry of the suffix array, the words of the longest match with any test suffix: one of its neighbours."""
+    points, out = insertion_points(test, sa, packed), np.zeros(len(sa), np.int64)
+    for i in range(0, len(sa), _SLICE):
+        at = sa[i : i + _SLICE]
+        after = np.searchsorted(points, np.arange(i, i + len(at)), "right")
+        for j in (np.maximum(after - 1, 0), np.minimum(after, len(points) - 1)):
+            np.maximum(out[i : i + len(at)], match_lengths(test, words, test.suffixes[j], at), out=out[i : i + len(at)])
+    return out
+
+
 def search_shard(test: TestSet, hashes: list[np.ndarray]):
     """For each document of a shard: spans of hit words, item numbers with a window in it, its longest match."""
     sizes = np.array([len(h) + 1 for h in hashes], np.int64)
@@ -156,9 +186,13 @@ def search_shard(test: TestSet, hashes: list[np.ndarray]):
     starts = starts[starts < begin[-1]]
     empty = np.zeros((0, 2), np.int64)
     spans, found, longest = [empty] * len(hashes), [empty[:, 0]] * len(hashes), np.zeros(len(hashes), np.int64)
+    if len(hashes):
+        # A match of a single word needs no pair.
+        longest = np.logical_or.reduceat(words[: begin[-1]] > 0, begin[:-1]).astype(np.int64)
     if not len(starts) or not len(test.starts):
         return spans, found, longest
     sa = suffix_array(packed, starts, test.width, test.deepest)
+    np.maximum.at(longest, np.searchsorted(begin, sa, "right") - 1, longest_matches(test, words, sa, packed))
     lo, hi = search(test, sa, packed)
     hits = np.flatnonzero(hi > lo)
     if not len(hits):
@@ -167,7 +201,6 @@ def search_shard(test: TestSet, hashes: list[np.ndarray]):
     suffix = np.repeat(hits, count)
     at = sa[np.repeat(lo[hits] - np.concatenate([[0], np.cumsum(count)[:-1]]), count) + np.arange(int(count.sum()))]
     doc = np.searchsorted(begin, at, "right") - 1
-    np.maximum.at(longest, doc, match_lengths(test, words, test.starts[suffix], at))
     cover = np.zeros(len(words) + 1, np.int64)
     np.add.at(cover, at, 1)
     np.add.at(cover, at + test.lengths[suffix], -1)

@@ -194,6 +194,21 @@ def test_suffix_array_is_sorted_and_complete():
     assert keys == sorted(keys) and sorted(sa) == list(range(3000))
 
 
+def test_longest_match_below_a_window(spark):
+    rng = random.Random(8)
+    bench = [(i, " ".join(rng.choice("abcdefgh") for _ in range(n))) for i, n in enumerate((25, 14, 11, 3))]
+    docs = [(i, " ".join(rng.choice("abcdefghxyz") for _ in range(rng.randrange(40)))) for i in range(60)]
+    docs += [(100 + o, "x " + " ".join(bench[1][1].split()[o : o + n]) + " y") for o, n in ((0, 9), (0, 9), (5, 9), (9, 5), (12, 2), (13, 1))]
+    for items in (bench, bench[:3]):
+
+        def longest(text):
+            w, runs = text.split(), [t.split() for _, t in items]
+            return max((n for r in runs for o in range(len(r)) for p in range(len(w)) for n in range(1, len(r) - o + 1) if w[p : p + n] == r[o : o + n]), default=0)
+
+        found = decontamination.find_contamination(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"))
+        assert rows(found, "row.doc_id", "longest_match") == sorted(((d, longest(t)) for d, t in docs), key=str)
+
+
 # --- URLs -----------------------------------------------------------------------------------------------------------
 
 

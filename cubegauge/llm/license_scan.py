@@ -59,6 +59,27 @@ def _places(haystack: bytes, needle: bytes) -> list[int]:
     return out
 
 
+@lru_cache
+def _masks(text: str) -> dict[str, int]:
+    return {c: sum(1 << i for i, x in enumerate(text) if x == c) for c in set(text)}
+
+
+def within_edits(text: str, edits: int, piece: str) -> bool:
+    """Whether ``text`` stands anywhere in ``piece`` with at most so many edits; a column of distances in two integers."""
+    masks, full, top = _masks(text), (1 << len(text)) - 1, 1 << (len(text) - 1)
+    up, down, distance = full, 0, len(text)
+    for c in piece:
+        same = masks.get(c, 0)
+        level = (((same & up) + up) ^ up) | same | down
+        right_up, right_down = (down | ~(level | up)) & full, up & level
+        distance += bool(right_up & top) - bool(right_down & top)
+        if distance <= edits:
+            return True
+        right_up = right_up << 1 & full
+        up, down = ((right_down << 1) | ~(same | down | right_up)) & full, right_up & (same | down)
+    return False
+
+
 def fuzzy_notices(plain: bytes) -> list[tuple[str, int, int, int]]:
     """(label, start, stop, edits) in normalised bytes (words joined by single spaces), best per overlapping stretch."""
     found = []
@@ -66,7 +87,8 @@ def fuzzy_notices(plain: bytes) -> list[tuple[str, int, int, int]]:
         seeds = sorted(p - at for piece, at in notice.pieces for p in _places(plain, piece))
         done = -1
         windows: list[list[int]] = []
-        reach = notice.edits
+        # Each edit may put in a character of four bytes.
+        reach = 4 * notice.edits
         for s in seeds:
             a, b = max(0, s - reach), s + len(notice.text) + reach
             if windows and a <= windows[-1][1]:
@@ -80,6 +102,9 @@ def fuzzy_notices(plain: bytes) -> list[tuple[str, int, int, int]]:
             while b < len(plain) and plain[b] & 0xC0 == 0x80:
                 b += 1
             piece = plain[a:b].decode()
+            # Most windows hold no notice, and the regex takes long to say so.
+            if not within_edits(notice.text, notice.edits, piece):
+                continue
             pos = 0
             while m := search.search(piece, pos):
                 start, stop = a + len(piece[: m.start()].encode()), a + len(piece[: m.end()].encode())

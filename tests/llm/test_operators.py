@@ -255,6 +255,34 @@ def test_no_notice_within_its_edits_is_missed():
             assert brute_force and any(f[0] == notice.label for f in license_scan.fuzzy_notices(plain))
 
 
+@pytest.mark.parametrize("other", ["\u200b", "\u4e2d", "\U0001f600"])
+def test_edits_of_many_bytes(other):
+    for notice, _ in license_scan.compiled():
+        text, k = notice.text, notice.edits
+        middle = len(text) // 2
+        for changed in (text[: -k - 1] + other * k + text[-1], text[0] + other * k + text[k + 1 :], text[: k + 1] + other * k + text[k + 1 :], text[: -k - 1] + other * k + text[-k - 1 :], text[:middle] + other * k + text[middle:]):
+            plain = f"zz yy {changed} xx".encode()
+            assert (notice.label, k) in [(f[0], f[3]) for f in license_scan.fuzzy_notices(plain)]
+
+
+def test_edit_bound_of_a_stretch():
+    def least(text, piece):
+        column = list(range(len(text) + 1))
+        out = column[-1]
+        for c in piece:
+            new = [0]
+            for i, x in enumerate(text, 1):
+                new.append(min(column[i] + 1, new[-1] + 1, column[i - 1] + (x != c)))
+            column, out = new, min(out, new[-1])
+        return out
+
+    rng = random.Random(9)
+    for _ in range(2000):
+        text, piece = ("".join(rng.choice("abc ") for _ in range(rng.randrange(a, 14))) for a in (1, 0))
+        k = rng.randrange(len(text))
+        assert license_scan.within_edits(text, k, piece) == (least(text, piece) <= k)
+
+
 # --- Secrets --------------------------------------------------------------------------------------------------------
 
 

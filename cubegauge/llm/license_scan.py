@@ -6,6 +6,7 @@ around each the ``regex`` library matches the whole notice with bounded errors,
 
 from __future__ import annotations
 
+from bisect import bisect
 from collections.abc import Iterator
 from functools import lru_cache
 from typing import NamedTuple
@@ -80,21 +81,37 @@ def within_edits(text: str, edits: int, piece: str) -> bool:
     return False
 
 
+def _matches(notice: Notice, search, piece: str, a: int, b: int) -> Iterator[tuple[int, int, int]]:
+    """(start, stop, edits) of the best match in ``piece[a:b]``, and of those in what stands before and after it.
+
+    A match may have taken up to ``edits`` characters of its neighbour in place of its own, so these count for both.
+    """
+    if b - a < len(notice.text) - notice.edits or not within_edits(notice.text, notice.edits, piece[a:b]):
+        return
+    if m := search.search(piece, a, b):
+        yield m.start(), m.end(), sum(m.fuzzy_counts)
+        yield from _matches(notice, search, piece, a, m.start() + notice.edits)
+        yield from _matches(notice, search, piece, m.end() - notice.edits, b)
+
+
 def fuzzy_notices(plain: bytes) -> list[tuple[str, int, int, int]]:
-    """(label, start, stop, edits) in normalised bytes (words joined by single spaces), best per overlapping stretch."""
+    """(label, start, stop, edits) in normalised bytes (words joined by single spaces).
+
+    Of matches of one notice that overlap by more than its edits, the one with the fewest edits.
+    """
     found = []
     for notice, search in compiled():
-        seeds = sorted(p - at for piece, at in notice.pieces for p in _places(plain, piece))
-        done = -1
-        windows: list[list[int]] = []
+        seeds = sorted({p - at for piece, at in notice.pieces for p in _places(plain, piece)})
         # Each edit may put in a character of four bytes.
         reach = 4 * notice.edits
+        windows: list[list[int]] = []
         for s in seeds:
-            a, b = max(0, s - reach), s + len(notice.text) + reach
-            if windows and a <= windows[-1][1]:
-                windows[-1][1] = max(b, windows[-1][1])
+            # Close seeds share a window, but windows stay short however often a notice is repeated.
+            if windows and s - reach <= windows[-1][0] + reach:
+                windows[-1][1] = s + len(notice.text) + reach
             else:
-                windows.append([a, b])
+                windows.append([max(0, s - reach), s + len(notice.text) + reach])
+        seen = set()
         for a, b in windows:
             # Cut at characters, so that edits count code points.
             while a > 0 and plain[a] & 0xC0 == 0x80:
@@ -102,16 +119,14 @@ def fuzzy_notices(plain: bytes) -> list[tuple[str, int, int, int]]:
             while b < len(plain) and plain[b] & 0xC0 == 0x80:
                 b += 1
             piece = plain[a:b].decode()
-            # Most windows hold no notice, and the regex takes long to say so.
-            if not within_edits(notice.text, notice.edits, piece):
-                continue
-            pos = 0
-            while m := search.search(piece, pos):
-                start, stop = a + len(piece[: m.start()].encode()), a + len(piece[: m.end()].encode())
-                if start >= done:
-                    found.append((notice.label, start, stop, sum(m.fuzzy_counts)))
-                    done = stop
-                pos = max(m.end(), m.start() + 1)
+            for start, stop, edits in _matches(notice, search, piece, 0, len(piece)):
+                seen.add((edits, a + len(piece[:start].encode()), a + len(piece[:stop].encode())))
+        kept: list[tuple[int, int]] = []
+        for edits, start, stop in sorted(seen):
+            i = bisect(kept, (start, stop))
+            if all(len(plain[max(start, x) : min(stop, y)].decode()) <= notice.edits for x, y in kept[max(0, i - 1) : i + 1]):
+                kept.insert(i, (start, stop))
+                found.append((notice.label, start, stop, edits))
     return sorted(found, key=lambda x: (x[1], x[0]))
 
 

@@ -265,6 +265,24 @@ def test_edits_of_many_bytes(other):
             assert (notice.label, k) in [(f[0], f[3]) for f in license_scan.fuzzy_notices(plain)]
 
 
+def test_neighbouring_notices_are_all_found():
+    text = "released undr the mit license x released under the mit license y released under the mit licens"
+    assert [f[3] for f in license_scan.fuzzy_notices(text.encode())] == [1, 0, 1]
+    rng = random.Random(10)
+    for notice, _ in license_scan.compiled():
+        lines, edits = [], []
+        for _ in range(25):
+            line, k = list(notice.text), rng.randrange(notice.edits + 1)
+            for at in rng.sample(range(len(line) // 2), k):
+                line[at] = "q"
+            lines.append("".join(line))
+            edits.append(k)
+        for between in (" ", " zz "):
+            got = [f[1:] for f in license_scan.fuzzy_notices(between.join(lines).encode()) if f[0] == notice.label]
+            assert len(got) == 25 and all(k <= want for (_, _, k), want in zip(got, edits))
+            assert all(abs(a - i * (len(notice.text) + len(between))) <= notice.edits for i, (a, _, _) in enumerate(got))
+
+
 def test_edit_bound_of_a_stretch():
     def least(text, piece):
         column = list(range(len(text) + 1))

@@ -1,7 +1,8 @@
 """WARC archives: a writer with revisit records and a reader that salvages what damaged archives still hold.
 
 The reader checks every gzip member and record (lengths, digests). Where a check fails it looks for the next member
-magic or version line from which a record reads soundly, goes on there, and logs the bytes in between as a gap.
+magic or version line from which a record reads soundly, goes on there, and logs the bytes in between as a gap. Inside
+a member the search goes on at the next version line of the decompressed bytes, those before a member's damage too.
 """
 
 from __future__ import annotations
@@ -50,6 +51,20 @@ def member(data: bytes, level: int = 3) -> bytes:
     return z.compress(data) + z.flush()
 
 
+#: Block digests of other algorithms are not checked.
+ALGORITHMS = {"md5", "sha1", "sha224", "sha256", "sha384", "sha512"}
+
+
+def digest_differs(labelled: str, block: bytes) -> bool:
+    """Whether a digest of a known algorithm, in base 32 or hexadecimal digits, is not the block's."""
+    name, _, value = labelled.strip().partition(":")
+    name, value = name.lower().replace("-", ""), value.strip()
+    if name not in ALGORITHMS:
+        return False
+    raw = hashlib.new(name, block).digest()
+    return value.lower() != raw.hex() and value.upper().rstrip("=") != base64.b32encode(raw).decode().rstrip("=")
+
+
 def parse_record(data: bytes, at: int) -> tuple[dict, bytes, int]:
     """Headers, block and end of the record at ``at``; ValueError if any check fails."""
     if data[at : at + 5] != b"WARC/":
@@ -67,39 +82,82 @@ def parse_record(data: bytes, at: int) -> tuple[dict, bytes, int]:
     end = stop + 8 + size
     if size < 0 or len(block) < size or data[end - 4 : end] != b"\r\n\r\n":
         raise ValueError("block cut short")
-    if (want := head.get("WARC-Block-Digest")) and want != f"sha1:{payload_digest(block)}":
+    if (want := head.get("WARC-Block-Digest")) and digest_differs(want, block):
         raise ValueError("block digest differs")
     return head, block, end
 
 
+def inflate(data: bytes, at: int) -> tuple[bytes, int, str | None]:
+    """Decompressed bytes of the member at ``at``, its end, and what is wrong with it; damaged, all that came before."""
+    view, z, parts, pos, step = memoryview(data), zlib.decompressobj(31), [], at, 65536
+    while not z.eof:
+        if pos >= len(data):
+            return b"".join(parts), pos, "member cut short"
+        chunk = view[pos : pos + step]
+        try:
+            parts.append(z.decompress(chunk))
+        except zlib.error:
+            if step == 1:
+                return b"".join(parts), pos, "damaged member"
+            # Again up to this chunk, and through it byte by byte.
+            z, step = zlib.decompressobj(31), 1
+            parts = [z.decompress(view[i : min(i + 65536, pos)]) for i in range(at, pos, 65536)]
+            continue
+        pos += len(chunk)
+    return b"".join(parts), pos - len(z.unused_data), None
+
+
+def records_inside(plain: bytes) -> Iterator[tuple[int, int, dict | None, bytes | None, str | None]]:
+    """(start, end, headers, block, problem) of records and gaps in the decompressed bytes of a member."""
+    at, gap, why = 0, None, ""
+    while at < len(plain):
+        try:
+            head, block, end = parse_record(plain, at)
+        except ValueError as bad:
+            if gap is None:
+                gap, why = at, str(bad)
+            at = plain.find(b"WARC/1.", at + 1)
+            if at < 0:
+                break
+            continue
+        if gap is not None:
+            yield gap, at, None, None, why
+            gap = None
+        yield at, end, head, block, None
+        at = end
+    if gap is not None:
+        yield gap, len(plain), None, None, why
+
+
 def salvage(data: bytes) -> Iterator[tuple[int, int, dict | None, bytes | None, str | None]]:
-    """(offset, length, headers, block, problem) of each record; gaps have a problem and no headers."""
-    view, at, gap, why = memoryview(data), 0, None, ""
+    """(offset, length, headers, block, problem) of each record; gaps have a problem and no headers.
+
+    Records have offset and length of their member, as have gaps inside a member that holds sound records. Records
+    from a damaged member have length 0, since its bytes are logged as a gap, and its problem: no check of the whole
+    member stands behind them, only their own.
+    """
+    at, gap, why = 0, None, ""
     while at < len(data):
         rows: list = []
-        try:
-            if data[at : at + 3] == MAGIC:
-                z = zlib.decompressobj(31)
-                parts, pos = [], at
-                try:
-                    while not z.eof:
-                        if pos >= len(data):
-                            raise ValueError("member cut short")
-                        chunk = view[pos : pos + 65536]
-                        parts.append(z.decompress(chunk))
-                        pos += len(chunk)
-                except zlib.error as bad:
-                    raise ValueError("damaged member") from bad
-                end, plain, inner = pos - len(z.unused_data), b"".join(parts), 0
-                while inner < len(plain):
-                    head, block, inner = parse_record(plain, inner)
-                    rows.append((at, end - at, head, block, None))
+        problem = None
+        if data[at : at + 3] == MAGIC:
+            plain, end, problem = inflate(data, at)
+            found = list(records_inside(plain))
+            if problem:
+                yield from ((at, 0, head, block, f"from a {problem}") for _, _, head, block, _ in found if head is not None)
+            elif found and all(f[2] is None for f in found):
+                problem = found[0][4]
             else:
+                rows = [(at, end - at, head, block, bad and f"{bad}: bytes {a} to {b} inside the member") for a, b, head, block, bad in found]
+        else:
+            try:
                 head, block, end = parse_record(data, at)
-                rows.append((at, end - at, head, block, None))
-        except ValueError as bad:
+                rows = [(at, end - at, head, block, None)]
+            except ValueError as bad:
+                problem = str(bad)
+        if problem:
             if gap is None:
-                gap, why = at, str(bad)
+                gap, why = at, problem
             marks = [x for x in (data.find(MAGIC, at + 1), data.find(b"WARC/1.", at + 1)) if x >= 0]
             at = min(marks, default=len(data))
             continue
@@ -136,6 +194,11 @@ def _write(compress: bool):
     return run
 
 
+def _number(text: str | None) -> int:
+    """Records of a damaged member may have any headers."""
+    return int(text) if text and text.isascii() and text.isdigit() and len(text) < 19 else 0
+
+
 def _read(with_payload: bool):
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
@@ -152,8 +215,8 @@ def _read(with_payload: bool):
                         bare = lambda k: head[k].strip("<>").removeprefix(NS) if k in head else None
                         own = head.get("WARC-Type") == "response"
                         digest = payload_digest(block) if own else head.get("WARC-Payload-Digest", "").removeprefix("sha1:")
-                        size = len(block) if own else int(head.get("X-Payload-Length", "0"))
-                        rows.append((archive, at, n, head.get("WARC-Type"), bare("WARC-Record-ID"), head.get("WARC-Target-URI"), digest, bare("WARC-Refers-To"), size, block if with_payload else None, None))
+                        size = len(block) if own else _number(head.get("X-Payload-Length"))
+                        rows.append((archive, at, n, head.get("WARC-Type"), bare("WARC-Record-ID"), head.get("WARC-Target-URI"), digest, bare("WARC-Refers-To"), size, block if with_payload else None, problem))
                     held += len(block or b"")
                     if held > 4 << 20 or len(rows) >= 4096:
                         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=names)
@@ -194,6 +257,7 @@ def write_archives(pages: DataFrame, min_bytes: int = 0, compress: bool = True)
 def read_archives(archives: DataFrame, with_payload: bool = True) -> DataFrame:
     """Records and gaps of ``archives(archive, content)``; gaps have type ``gap`` and say what failed.
 
+    Only records recovered from a damaged member have a problem too.
     Null or empty content has no records. For files in any store that Spark reads, pass
     ``spark.read.format("binaryFile").load(path).select("path", "content")``.
     """

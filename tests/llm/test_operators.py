@@ -388,6 +388,37 @@ def test_salvage_recovers_all_sound_records(compress):
     assert sum(f[1] for f in found) == len(blob) and all(f[4] for f in found if not f[2]) and list(warc.salvage(b"")) == []
 
 
+def test_salvage_inside_a_member():
+    rng = random.Random(11)
+    bodies = [rng.randbytes(30_000) for _ in range(6)]
+    records = [warc.record_bytes("response", f"urn:page:{i}", "u", b, len(b), warc.payload_digest(b), None) for i, b in enumerate(bodies)]
+    numbers = lambda found: [int(f[2]["WARC-Record-ID"][10:-1]) for f in found if f[2]]
+    broken = records[:]
+    broken[2] = broken[2][:20_000] + b"?" + broken[2][20_001:]
+    whole = warc.member(b"".join(records))
+    found = list(warc.salvage(warc.member(b"".join(broken)) + warc.member(records[0])))
+    assert numbers(found) == [0, 1, 3, 4, 5, 0] and [f[4] for f in found if not f[2]] == [f"block digest differs: bytes {2 * len(records[0])} to {3 * len(records[0])} inside the member"]
+    cut = list(warc.salvage(whole[: len(whole) * 4 // 6 + 2000]))
+    assert numbers(cut) == [0, 1, 2, 3] and cut[-1][:2] == (0, len(whole) * 4 // 6 + 2000) and all(f[4] for f in cut)
+    at = len(whole) * 4 // 6 + 2000
+    damaged = whole[:at] + bytes(b ^ 255 for b in whole[at : at + 300]) + whole[at + 300 :]
+    kept = list(warc.salvage(damaged + warc.member(records[5])))
+    assert numbers(kept)[:4] == [0, 1, 2, 3] and numbers(kept)[-1] == 5 and not kept[-1][4]
+    trailer = whole[:-8] + b"12345678"
+    assert numbers(warc.salvage(trailer)) == [0, 1, 2, 3, 4, 5]
+    assert sum(f[1] for f in kept) == len(damaged) + kept[-1][1]
+
+
+@pytest.mark.parametrize("digest", ["sha256:{}", "SHA-256:{}", "xxh3:0000"])
+def test_block_digests_of_other_algorithms(digest):
+    sound = warc.record_bytes("response", "urn:page:1", "u", b"abc", 3, "x", None)
+    old = b"WARC-Block-Digest: sha1:" + warc.payload_digest(b"abc").encode()
+    labelled = sound.replace(old, b"WARC-Block-Digest: " + digest.format(hashlib.sha256(b"abc").hexdigest()).encode())
+    assert labelled != sound and [f[3] for f in warc.salvage(warc.member(labelled) + labelled)] == [b"abc", b"abc"]
+    if "256" in digest:
+        assert [f[3] for f in warc.salvage(warc.member(labelled.replace(b"abc", b"abd")))] == [None]
+
+
 # --- Queries and pipeline -------------------------------------------------------------------------------------------
 
 

@@ -24,6 +24,8 @@ _U = np.uint64
 class Settings:
     #: Labelled rows that the model is fitted on, at most.
     sample_rows: int = 2000
+    #: Labelled rows beyond these that calibrate alone, at most.
+    calibration_rows: int = 4000
     buckets: int = 1 << 15
     width: int = 16
     orders: tuple[int, ...] = (1, 2, 3)
@@ -34,8 +36,6 @@ class Settings:
     examples: int = 3
     #: Share of held-back labelled rows that rejection may cost.
     rejected_share: float = 0.0005
-    #: Rejection never asks for a higher score than this.
-    highest_bar: float = 0.4
     seed: int = 7
 
 
@@ -85,14 +85,25 @@ def _softmax(z: np.ndarray) -> np.ndarray:
     return e / e.sum(axis=-1, keepdims=True)
 
 
+def rejection_bar(scores: np.ndarray, share: float, languages: int) -> float:
+    """The score that ``share`` of the held-back rows stay below.
+
+    Too few rows cannot show that quantile, and their minimum would cost more than the share; then the bar is at most
+    halfway between even odds of the languages and certainty.
+    """
+    bar = float(np.quantile(scores, share))
+    return bar if len(scores) * share >= 1 else min(bar, (1 + 1 / languages) / 2)
+
+
 def fit(rows: list[tuple[bytes, str]], settings: Settings = Settings()) -> Model:
-    """Train on (text, language) rows; one in eight is held back for calibration."""
+    """Train on (text, language) rows; calibrate on those beyond ``sample_rows``, or on one in eight if that is more."""
     s = settings
     languages = tuple(sorted({lang for _, lang in rows}))
     rng = np.random.default_rng(s.seed)
     number = {lang: i for i, lang in enumerate(languages)}
     order = rng.permutation(len(rows))
-    held, used = order[: len(rows) // 8], order[len(rows) // 8 :]
+    reserve = max(len(rows) // 8, len(rows) - s.sample_rows)
+    held, used = order[:reserve], order[reserve:]
     parts = []
     for i in used:
         pieces = _examples(rows[i][0], s.example_words)
@@ -128,7 +139,7 @@ def fit(rows: list[tuple[bytes, str]], settings: Settings = Settings()) -> Model
     grid = np.geomspace(0.25, 8, 60)
     loss = [-np.log(_softmax(z / t)[np.arange(len(y)), y] + 1e-12).mean() for t in grid]
     warm = float(grid[int(np.argmin(loss))])
-    bar = float(min(s.highest_bar, np.quantile(_softmax(z / warm).max(axis=1), s.rejected_share)))
+    bar = rejection_bar(_softmax(z / warm).max(axis=1), s.rejected_share, len(languages))
     return Model(languages, table, bias, warm, bar, s.orders)
 
 
@@ -161,15 +172,18 @@ def held_out(doc_id: str = "doc_id"):
 def train(documents: DataFrame, settings: Settings = Settings()) -> Model | None:
     """Fit on a hash sample of at most ``settings.sample_rows`` labelled rows outside of the held-out part.
 
+    Up to ``settings.calibration_rows`` more are drawn to calibrate on.
+
     None if there is no labelled row with text.
     """
     rows = documents.where(~held_out() & F.col("lang").isNotNull() & (F.octet_length("text") > 0)).select("doc_id", "lang", "text")
     n = rows.count()
     if not n:
         return None
-    share = min(1.0, 1.1 * settings.sample_rows / n)
+    most = settings.sample_rows + settings.calibration_rows
+    share = min(1.0, 1.1 * most / n)
     draw = F.pmod(F.xxhash64("doc_id", F.lit(settings.seed)), F.lit(1_000_000)) < int(np.ceil(share * 1_000_000))
-    sample = rows.where(draw).select("doc_id", "lang", utf8("text").alias("text")).limit(settings.sample_rows)
+    sample = rows.where(draw).select("doc_id", "lang", utf8("text").alias("text")).limit(most)
     collected = sorted(sample.collect(), key=lambda r: (r.doc_id, bytes(r.text)))
     return fit([(bytes(r.text), r.lang) for r in collected], settings) if collected else None
 

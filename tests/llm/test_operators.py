@@ -171,6 +171,22 @@ def test_language_of_odd_rows(odd, odd_rows, empty):
     assert language_id.predict(model, "the dog")[0] == "en" and language_id.predict(model, "le chien")[0] == "fr"
 
 
+def test_letters_of_no_learned_language_are_rejected():
+    import zlib
+
+    import pyarrow.parquet as pq
+
+    docs = pq.read_table("/root/testdata/sf0.1/documents.parquet", columns=["doc_id", "text", "lang"]).to_pylist()
+    docs = [(zlib.crc32(str(r["doc_id"]).encode()) % 4 == 2, r["text"].encode(), r["lang"]) for r in docs if r["text"] and r["lang"]]
+    foreign = ["Привет как дела сегодня хорошая погода", "Καλημέρα σήμερα ο καιρός είναι πολύ καλός", "これは日本語の文章です", "zzqx qqxz wvkk jjqz xkcd vvbb"]
+    for languages in (("de", "en", "es", "fr"), ("en", "fr")):
+        own = [(t, lang) for out, t, lang in docs if not out and lang in languages]
+        model = language_id.fit(own[:6000])
+        assert all(language_id.predict(model, t)[2] for t in foreign)
+        clean = [t.decode() for out, t, lang in docs if out and lang in languages and language_id.has_letter(t.decode())]
+        assert sum(language_id.predict(model, t)[2] for t in clean) < 0.005 * len(clean)
+
+
 # --- Decontamination ------------------------------------------------------------------------------------------------
 
 

@@ -75,10 +75,10 @@ def scan_unseen(documents: DataFrame, ledger: DataFrame | None = None, rule_vers
     Copies meet on the map side already (one text per blob and task is shuffled), so a text that makes up a third of
     all rows is neither moved nor scanned more than once per task.
     """
-    blobs = address(documents).select("blob", "text")
+    blobs = address(documents).groupBy("blob").agg(F.first("text").alias("text"))
     if ledger is not None:
         blobs = blobs.join(ledger.where(F.col("rule_version") == rule_version).select("blob"), "blob", "left_anti")
-    fresh = scan(blobs.groupBy("blob").agg(F.first("text").alias("text")))
+    fresh = scan(blobs)
     return fresh.select("blob", F.lit(rule_version).alias("rule_version"), "spans")
 
 
@@ -86,24 +86,27 @@ def update_ledger(documents: DataFrame, ledger: DataFrame, rule_version: str = R
     return ledger.unionByName(scan_unseen(documents, ledger, rule_version))
 
 
+def recorded_findings(documents: DataFrame, ledger: DataFrame | None = None, rule_version: str = RULE_VERSION) -> DataFrame:
+    """Findings ``(blob, spans)`` from the ledger (an empty one, if none is given) once it knows all of ``documents``."""
+    known = empty_ledger(documents.sparkSession) if ledger is None else ledger
+    kept = staged(update_ledger(documents, known, rule_version), "ledger")
+    return kept.where((F.col("rule_version") == rule_version) & (F.size("spans") > 0)).select("blob", "spans")
+
+
 def find_secrets(documents: DataFrame, ledger: DataFrame | None = None, rule_version: str = RULE_VERSION) -> DataFrame:
     """``(doc_id, blob, spans)`` for every row of ``documents(doc_id, text)``.
 
     Repeated rows and equal texts get equal findings; null and empty texts have none; other columns are ignored.
     With a ledger, what it holds is reused and only the rest is scanned.
     """
-    fresh = scan_unseen(documents, ledger, rule_version)
-    if ledger is not None:
-        fresh = fresh.unionByName(ledger.where(F.col("rule_version") == rule_version))
-    found = staged(fresh.where(F.size("spans") > 0).select("blob", "spans"), "findings")
+    found = recorded_findings(documents, ledger, rule_version)
     paths = address(documents).select("doc_id", "blob")
     return joined_with_lookup(paths, found, ["blob"], "left", 400).select("doc_id", "blob", F.coalesce("spans", F.expr(f"cast(array() as {SPANS})")).alias("spans"))
 
 
 def redact_secrets(documents: DataFrame, mark: str = "[secret]") -> DataFrame:
     """``documents`` with every finding replaced by a mark; all rows and columns stay, ``n_chars`` follows the text."""
-    fresh = scan_unseen(documents)
-    found = staged(fresh.where(F.size("spans") > 0).select(F.col("blob").alias("_blob"), F.col("spans").alias("_spans")), "findings")
+    found = recorded_findings(documents).select(F.col("blob").alias("_blob"), F.col("spans").alias("_spans"))
     rows = documents.withColumn("_blob", F.sha2(F.coalesce("text", F.lit("")), 256))
     rows = joined_with_lookup(rows, found, ["_blob"], "left", 400)
     pieces = (

@@ -336,6 +336,16 @@ def test_ledger_scans_only_unseen(spark, odd):
     assert sorted(map(str, secrets.find_secrets(odd, ledger).collect())) == sorted(map(str, secrets.find_secrets(odd).collect()))
 
 
+def test_query_reads_findings_from_the_ledger(spark, odd, monkeypatch):
+    seen = []
+    update = secrets.update_ledger
+    monkeypatch.setattr(secrets, "update_ledger", lambda *a: seen.append(update(*a)) or seen[-1])
+    secrets.op8_blob_ledger_secrets(spark, SF)
+    secrets.redact_secrets(odd)
+    blobs = spark.read.parquet(f"{SF}/documents.parquet").select(F.coalesce("text", F.lit(""))).distinct().count()
+    assert len(seen) == 2 and seen[0].columns == ["blob", "rule_version", "spans"] and seen[0].count() == blobs
+
+
 def test_redaction(odd, odd_rows):
     out = secrets.redact_secrets(odd)
     assert out.columns == odd.columns and out.count() == len(odd_rows)

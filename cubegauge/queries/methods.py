@@ -524,7 +524,9 @@ def advice_table(spark, sf):
 @query("se_over_seeds")
 def se_over_seeds(spark, sf):
     """Root mean square error of averaged bitmaps over forty hash seeds, in one scan, beside what theory expects."""
-    keys = table(spark, sf, "orders").select("o_orderkey").distinct().limit(5000)
+    path = scratch(spark, "keys")
+    table(spark, sf, "orders").select("o_orderkey").distinct().write.parquet(path)
+    keys = spark.read.parquet(path)
     seeded = keys.crossJoin(F.broadcast(spark.range(40).select(F.col("id").cast("int").alias("gid"))))
     n = keys.count()
     parts = []

@@ -32,6 +32,16 @@ def test_query_equals_sql(spark, sf, name):
     assert rows == sorted(str([plain(r[i]) for i in place]) for r in want.fetchall())
 
 
+def test_standard_error_uses_all_keys(spark, tmp_path, monkeypatch):
+    from cubegauge.operators import accuracy
+
+    seen, measure = [], accuracy.empirical_se
+    monkeypatch.setattr(accuracy, "empirical_se", lambda draws, est, actual: seen.append(draws.select(actual.alias("n")).first().n) or measure(draws, est, actual))
+    spark.range(6000).withColumnRenamed("id", "o_orderkey").write.parquet(str(tmp_path / "orders.parquet"))
+    got = entry.queries()["se_over_seeds"](spark, str(tmp_path)).collect()
+    assert seen == [6000.0] * 3 and all(r.draws == 40 and r.rms < 2 * r.predicted for r in got)
+
+
 def test_registry():
     names, oracles = entry.queries(), entry.oracle_sql()
     assert set(oracles) <= set(names) and len(names) > 180

@@ -578,6 +578,8 @@ def compare_sql(name: str, skews) -> str:
 
 for _name, _skews in (("w1", (0, 1, 2, 3)), ("w3", (0, 1, 2, 3)), ("w2", (2,))):
     query(f"compare_{_name}z", compare_sql(_name, _skews))(lambda s, d, n=_name, k=_skews: compare(s, d, n, k))
+for _z in (0, 1, 3):  # beside compare_w2z, a query for each of the other skews of the large cube
+    query(f"compare_w2z_{_z}", compare_sql("w2", (_z,)))(lambda s, d, z=_z: compare(s, d, "w2", (z,)))
 query("err_normalised_w1z", f"SELECT method, z, normalised FROM ({compare_sql('w1', (0, 3))})")(lambda s, d: compare(s, d, "w1", (0, 3)).select("method", "z", "normalised"))
 
 
@@ -597,6 +599,8 @@ def synthetic(spark, schema: str, z: float, seed: int = 42) -> DataFrame:
 query("figures_schema1")(lambda s, d: union(synthetic(s, "schema1", z) for z in (0, 1, 2)))
 query("figures_schema3")(lambda s, d: union(synthetic(s, "schema3", z) for z in (0, 1, 2)))
 query("figures_schema2")(lambda s, d: synthetic(s, "schema2", 1))
+for _z in (0, 2):
+    query(f"figures_schema2_{_z}")(lambda s, d, z=_z: synthetic(s, "schema2", z))
 
 
 # --- The cube itself ------------------------------------------------------------------------------------------------

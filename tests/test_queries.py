@@ -42,6 +42,18 @@ def test_standard_error_uses_all_keys(spark, tmp_path, monkeypatch):
     assert seen == [6000.0] * 3 and all(r.draws == 40 and r.rms < 2 * r.predicted for r in got)
 
 
+def test_large_cube_has_all_skews(spark, sf, monkeypatch):
+    from cubegauge.queries import methods
+
+    seen = []
+    monkeypatch.setattr(methods, "compare", lambda s, d, name, skews: seen.extend((name, z) for z in skews))
+    monkeypatch.setattr(methods, "synthetic", lambda s, schema, z: seen.append((schema, z)))
+    for name, run in entry.queries().items():
+        if name.startswith(("compare_w2z", "figures_schema2")):
+            run(spark, sf)
+    assert sorted(seen) == [("schema2", z) for z in (0, 1, 2)] + [("w2", z) for z in (0, 1, 2, 3)]
+
+
 def test_registry():
     names, oracles = entry.queries(), entry.oracle_sql()
     assert set(oracles) <= set(names) and len(names) > 180

@@ -30,9 +30,15 @@ _BAND = 3
 _CELLS = 1.05
 _FLUSH_KEYS = 200_000
 _BUCKET_KEYS = 300_000
-_BLOCK = 512
-#: Runs of a key up to this length list their pairs; longer ones are compared chunk by chunk.
+#: Runs of a key up to this length list their pairs; longer ones are compared block by block.
 SHORT_RUN = 64
+#: Members of a long run that one block holds at most, and the words of sketches that it compares at a time.
+BLOCK = 512
+_BLOCK_WORDS = 1 << 20
+#: Bytes of whole sets that one block holds at most, a single set aside.
+BLOCK_BYTES = 16 << 20
+#: Sizes of linked sets are apart by 4/3 at most; classes are a little wider, so that rounding cannot part them.
+_CLASS_RATIO = 1.34
 _TABLE = word_table("blank")
 _U = np.uint64
 
@@ -50,13 +56,20 @@ def shingle_set(data: bytes | None, words: int = WORDS_PER_SHINGLE) -> np.ndarra
     return np.unique(mix64(acc))
 
 
-def set_identity(s: np.ndarray) -> int:
-    """A 64-bit identity of a set: XOR, sum and size of its hashes, mixed; equal sets share it."""
+def set_identities(s: np.ndarray) -> tuple[int, int]:
+    """Two 64-bit identities of a set: mixed from XOR, sum and size of its hashes, and from the sum of their remixes."""
     if not len(s):
-        return 0
-    x = np.array([np.bitwise_xor.reduce(s), np.add.reduce(s) + _U(len(s))], dtype=np.uint64)
-    x = mix64(x)
-    return int(mix64(x[:1] * _U(3) + x[1:])[0].astype(np.int64))
+        return 0, 0
+    x = mix64(np.array([np.bitwise_xor.reduce(s), np.add.reduce(s) + _U(len(s))], dtype=np.uint64))
+    one = mix64(x[:1] * _U(3) + x[1:])[0]
+    two = mix64(np.array([np.add.reduce(mix64(s ^ _U(0xA0761D6478BD642F))) + _U(len(s))], dtype=np.uint64))[0]
+    return int(one.astype(np.int64)), int(two.astype(np.int64))
+
+
+def set_identity(s: np.ndarray, clashing: frozenset[int] = frozenset()) -> int:
+    """The first identity, or the second of sets whose first one is known to stand for different sets."""
+    one, two = set_identities(s)
+    return two if one in clashing else one
 
 
 def most_difference(a: int, b: int) -> int:
@@ -124,10 +137,10 @@ def _identify(batches: Iterator) -> Iterator:
     import pyarrow as pa
 
     for b in batches:
-        sets = [shingle_set(t) for t in texts_of(b, "text")]
+        found = [(len(s), *set_identities(s)) for s in map(shingle_set, texts_of(b, "text"))]
         yield pa.RecordBatch.from_arrays(
-            [b.column("doc_id"), b.column("text_key"), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_identity(s) for s in sets], pa.int64())],
-            names=["doc_id", "text_key", "n_shingles", "set_id"],
+            [b.column("doc_id"), b.column("text_key"), *(pa.array([f[i] for f in found], pa.int64()) for i in range(3))],
+            names=["doc_id", "text_key", "n_shingles", "set_id", "second_id"],
         )
 
 
@@ -173,13 +186,13 @@ class _Packer:
 PACKED = "bucket long, docs binary, bands binary, shares binary, counts binary, keys binary"
 
 
-def _publish(buckets: int):
+def _publish(buckets: int, clashing: frozenset[int]):
     def run(batches: Iterator) -> Iterator:
         pack, seen = _Packer(buckets), set()
         for b in batches:
             for t in texts_of(b, "text"):
                 s = shingle_set(t)
-                if not len(s) or (who := set_identity(s)) in seen:
+                if not len(s) or (who := set_identity(s, clashing)) in seen:
                     continue
                 if len(seen) > 1_000_000:
                     seen.clear()  # only spares work: a repeated set publishes the same keys again
@@ -255,23 +268,26 @@ def _rarest(pdf):
     return pd.DataFrame({"join_key": keys[kept].view(np.int64), "set_id": doc[kept]})
 
 
-def _sets(batches: Iterator) -> Iterator:
-    import pyarrow as pa
+def _sets(clashing: frozenset[int]):
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
 
-    seen: set[int] = set()
-    for b in batches:
-        ids, blobs, bits = [], [], []
-        for t in texts_of(b, "text"):
-            s = shingle_set(t)
-            who = set_identity(s)
-            if who not in seen:
-                if len(seen) > 1_000_000:
-                    seen.clear()
-                seen.add(who)
-                ids.append(who)
-                blobs.append(s.tobytes())
-                bits.append(parity_bits(s, sketch_bits(len(s))).tobytes())
-        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(blobs, pa.binary()), pa.array(bits, pa.binary())], names=["set_id", "hashes", "sketch"])
+        seen: set[int] = set()
+        for b in batches:
+            ids, blobs, bits = [], [], []
+            for t in texts_of(b, "text"):
+                s = shingle_set(t)
+                who = set_identity(s, clashing)
+                if who not in seen:
+                    if len(seen) > 1_000_000:
+                        seen.clear()
+                    seen.add(who)
+                    ids.append(who)
+                    blobs.append(s.tobytes())
+                    bits.append(parity_bits(s, sketch_bits(len(s))).tobytes())
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(blobs, pa.binary()), pa.array(bits, pa.binary())], names=["set_id", "hashes", "sketch"])
+
+    return run
 
 
 def _prune(batches: Iterator) -> Iterator:
@@ -293,15 +309,52 @@ def _verify(batches: Iterator) -> Iterator:
         yield pa.RecordBatch.from_arrays([b.column("a").filter(mask), b.column("b").filter(mask)], names=["a", "b"])
 
 
-def _verify_block(pdf):
-    """All pairs of one block that lie in different components: bit sketches first, then the sets themselves."""
+def folded(sketches: np.ndarray, words: int) -> np.ndarray:
+    """Bit sketches, one a row, folded to so many 64-bit words: a flip of a bit stays one, so distances never grow."""
+    while sketches.shape[1] > words:
+        half = sketches.shape[1] // 2
+        sketches = sketches[:, :half] ^ sketches[:, half:]
+    return sketches
+
+
+def _near_pairs(pdf) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Rows of one block, pair by pair, whose bit sketches allow a link and that lie in different components."""
+    comp, side, sizes = (pdf[c].to_numpy() for c in ("component", "side", "size"))
+    raw = pdf["sketch"].to_numpy()
+    words = np.array([len(x) // 8 for x in raw])
+    both = len(set(side)) > 1
+    for w in np.unique(words):
+        # Those of just this length, which come first, against all that are as long or longer.
+        lengths = [v for v in np.unique(words) if v >= w]
+        rows = np.concatenate([np.flatnonzero(words == v) for v in lengths])
+        bits = np.concatenate([folded(np.frombuffer(b"".join(raw[words == v]), "<u8").reshape(-1, v), w) for v in lengths])
+        own = int((words == w).sum())
+        step = max(1, _BLOCK_WORDS // max(1, len(rows) * int(w)))
+        for i in range(0, own, step):
+            at, to = rows[i : min(i + step, own)], rows[i:]
+            apart = np.bitwise_count(bits[i : i + len(at), None, :] ^ bits[None, i:, :]).sum(axis=2, dtype=np.int32)
+            a, b = sizes[at][:, None], sizes[to][None, :]
+            near = (apart <= (a + b) * (DEN - NUM) // (DEN + NUM)) & (np.minimum(a, b) * DEN >= np.maximum(a, b) * NUM) & (comp[at][:, None] != comp[to][None, :])
+            if both:
+                near &= side[at][:, None] != side[to][None, :]
+            x, y = np.nonzero(near)
+            yield at[x], to[y]
+
+
+def _open_members(pdf):
+    """Members of a block that may link with another one."""
+    open_ = np.zeros(len(pdf), bool)
+    for x, y in _near_pairs(pdf):
+        open_[x] = open_[y] = True
+    return pdf.loc[open_, ["join_key", "p", "q", "side", "set_id", "component"]]
+
+
+def _links_of_block(pdf):
+    """Links that join components of one block: sets are compared only while theirs are still apart."""
     import pandas as pd
 
+    comp, ids = pdf["component"].to_numpy(), pdf["set_id"].to_numpy()
     sets = [np.frombuffer(h, np.uint64) for h in pdf["hashes"]]
-    ids, comp, side = pdf["set_id"].to_numpy(), pdf["component"].to_numpy(), pdf["side"].to_numpy()
-    sizes = np.array([len(s) for s in sets])
-    bits = max(256, 1 << int(4 * sizes.max()).bit_length())
-    sketch = np.stack([parity_bits(s, bits) for s in sets])
     parent = {int(c): int(c) for c in comp}
 
     def root(c: int) -> int:
@@ -309,20 +362,12 @@ def _verify_block(pdf):
             parent[c] = c = parent[parent[c]]
         return c
 
-    links, one_chunk = [], len(set(side)) == 1
-    for i in range(len(sets)):
-        if not one_chunk and side[i] != 0:
-            continue
-        others = np.arange(i + 1, len(sets)) if one_chunk else np.flatnonzero(side == 1)
-        others = others[comp[others] != comp[i]]
-        if not len(others):
-            continue
-        limit = (sizes[others] + sizes[i]) * (DEN - NUM) // (DEN + NUM)
-        apart = np.concatenate([np.bitwise_count(sketch[o] ^ sketch[i]).sum(axis=1) for o in np.array_split(others, max(1, len(others) * bits // (1 << 25)))])
-        for j in others[apart <= limit]:
-            x, y = root(int(comp[i])), root(int(comp[j]))
-            if x != y and similar(sets[i], sets[j]):
-                parent[max(x, y)] = min(x, y)
+    links = []
+    for x, y in _near_pairs(pdf):
+        for i, j in zip(x.tolist(), y.tolist()):
+            p, q = root(int(comp[i])), root(int(comp[j]))
+            if p != q and similar(sets[i], sets[j]):
+                parent[max(p, q)] = min(p, q)
                 links.append((int(ids[i]), int(ids[j])))
     return pd.DataFrame(links, columns=["a", "b"]).astype("int64")
 
@@ -339,32 +384,52 @@ def _released(f):
     return group
 
 
-def candidate_keys(docs: DataFrame, total_shingles: int) -> DataFrame:
+def candidate_keys(docs: DataFrame, total_shingles: int, clashing: frozenset[int] = frozenset()) -> DataFrame:
     """(join_key, set_id): the sketch cells on which linked sets must meet, boilerplate left out where it can be."""
     buckets = max(32, -(-total_shingles * 2 // (3 * _BUCKET_KEYS)))
-    packed = map_arrow(docs.select("text"), _publish(buckets), PACKED)
+    packed = map_arrow(docs.select("text"), _publish(buckets, clashing), PACKED)
     shared = packed.groupBy("bucket").applyInPandas(_released(_shared_keys(buckets)), PACKED)
     return shared.groupBy("bucket").applyInPandas(_released(_rarest), "join_key long, set_id long")
 
 
+def _told_apart(known: DataFrame) -> tuple[DataFrame, frozenset[int]]:
+    """``known`` with identities that stand for one set each, and the first identities that did not.
+
+    Those are about n*n / 2^65 for n sets (some three hundred for 10^11), so few that they may be listed. Their sets
+    take the second identity; should even that clash, the run fails rather than merge different sets.
+    """
+
+    def clashes(rows: DataFrame) -> list[int]:
+        by = rows.where("n_shingles > 0").groupBy("set_id").agg(F.min("second_id").alias("x"), F.max("second_id").alias("y"))
+        return [r.set_id for r in by.where("x <> y").select("set_id").take(100_000)]
+
+    found = frozenset(clashes(known))
+    if found:
+        known = known.withColumn("set_id", F.when(F.col("set_id").isin(*found), F.col("second_id")).otherwise(F.col("set_id")))
+        if clashes(known):
+            raise RuntimeError("two sets share both identities")
+    return known.drop("second_id"), found
+
+
 def near_duplicates(documents: DataFrame) -> DataFrame:
     """``(doc_id, n_shingles, component_id)`` for every row of ``documents(doc_id, text)``.
 
     Two texts link at Jaccard >= 3/4 of their word 5-gram sets; ``component_id`` is the smallest doc_id reachable.
     A null or word-less text has no shingles and links with nothing: its component is its own doc_id. Repeated rows
     appear as often as they came. Null doc_ids take part but never name a component unless all of it are null.
-    Further columns are ignored; an empty table gives an empty result. Sets are told apart by 64-bit identities and
-    compared by 64-bit shingle hashes.
+    Further columns are ignored; an empty table gives an empty result. Sets are told apart by 128
+    bits of identity and compared by 64-bit shingle hashes.
     """
     spark = documents.sparkSession
     docs = documents.select("doc_id", "text", F.xxhash64("text").alias("text_key"))
-    known = staged(map_arrow(docs, _identify, "doc_id long, text_key long, n_shingles long, set_id long"), "shingle-sets")
+    known = staged(map_arrow(docs, _identify, "doc_id long, text_key long, n_shingles long, set_id long, second_id long"), "shingle-sets")
+    known, clashing = _told_apart(known)
     classes = known.where("n_shingles > 0").groupBy("set_id").agg(F.min("n_shingles").alias("n"), F.min("text_key").alias("text_key"))
     total = classes.agg(F.sum("n")).first()[0] or 0
     if not total:
         return known.select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
 
-    kept = staged(candidate_keys(docs, total), "sketch-keys")
+    kept = staged(candidate_keys(docs, total, clashing), "sketch-keys")
     runs = staged(
         kept.groupBy("join_key").agg(F.min("set_id").alias("center"), F.count("*").alias("n"), F.bit_xor(F.xxhash64("set_id")).alias("members")).where("n > 1"),
         "sketch-runs",
@@ -375,7 +440,7 @@ def near_duplicates(documents: DataFrame) -> DataFrame:
     needed = pairs.select(F.col("a").alias("set_id")).union(pairs.select("b")).distinct()
     keys = staged(classes.join(needed, "set_id", "left_semi").select("text_key").distinct(), "needed-texts")
     sets = joined_with_lookup(docs.select("text", "text_key"), keys, ["text_key"], "left_semi", 16).select("text")
-    sets = staged(map_arrow(sets, _sets, "set_id long, hashes binary, sketch binary").dropDuplicates(["set_id"]), "candidate-sets")
+    sets = staged(map_arrow(sets, _sets(clashing), "set_id long, hashes binary, sketch binary").dropDuplicates(["set_id"]), "candidate-sets")
 
     # A copy of a needed text may carry another set only if 64-bit text keys clash; the joins below ignore such rows.
     links = verified(pairs, sets)
@@ -405,9 +470,8 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 def _links_within_runs(kept: DataFrame, runs: DataFrame, found: DataFrame, sets: DataFrame) -> DataFrame | None:
     """Links between members of a key's run that the stars around its first member left in different components.
 
-    Runs with the same members are looked at once. Pairs within short runs are listed and, once each, verified. A
-    long run is cut into chunks, and each pair of chunks is compared in a task of its own, which keeps tasks bounded
-    and returns only links that join components.
+    Runs with the same members are looked at once. Pairs within short runs are listed and, once each, verified; long
+    runs are compared block by block.
     """
     once = runs.where("n > 2").groupBy("members", "n").agg(F.min("join_key").alias("join_key"))
     inside = kept.join(once.select("join_key", "n"), "join_key").join(found.select(F.col("node").alias("set_id"), "component"), "set_id", "left")
@@ -421,13 +485,33 @@ def _links_within_runs(kept: DataFrame, runs: DataFrame, found: DataFrame, sets:
     listed = short.select("join_key", F.col("set_id").alias("a"), F.col("component").alias("p"))
     listed = listed.join(short.select("join_key", F.col("set_id").alias("b"), F.col("component").alias("q")), "join_key")
     near = verified(checkpointed(listed.where("a < b and p <> q").select("a", "b").distinct()), sets)
+    return near.unionByName(_links_in_long_runs(open_.where(F.col("n") > SHORT_RUN), sets))
+
+
+def _links_in_long_runs(members: DataFrame, sets: DataFrame) -> DataFrame:
+    """Links ``(a, b)`` that join components within long runs of ``members(join_key, set_id, component, n)``.
 
-    long_ = open_.where(F.col("n") > SHORT_RUN)
-    long_ = long_.withColumn("chunks", F.ceil(F.col("n") / _BLOCK)).withColumn("chunk", F.pmod(F.xxhash64("set_id"), F.col("chunks")))
-    dealt = long_.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)).alias("other"))
-    dealt = dealt.select("join_key", "set_id", "component", F.least("chunk", "other").alias("p"), F.greatest("chunk", "other").alias("q"), F.when(F.col("chunk") > F.col("other"), 1).otherwise(0).alias("side"))
-    work = dealt.join(sets.select("set_id", "hashes"), "set_id")
-    return near.unionByName(checkpointed(work.groupBy("join_key", "p", "q").applyInPandas(_released(_verify_block), "a long, b long")))
+    Blocks hold a bounded number of members and bytes; runs of several blocks are cut by size class, then by hash, and
+    linked sizes lie in one class or in neighbours. Each pair of blocks is compared by bit sketches; whole sets travel
+    only for members that these leave open, and links come back one for each two components joined.
+    """
+    light = sets.select("set_id", "sketch", (F.octet_length("hashes") / 8).cast("int").alias("size"))
+    rows = members.join(light, "set_id")
+    size_class = F.when(F.col("n") > BLOCK, F.floor(F.log(F.col("size").cast("double")) / F.log(F.lit(_CLASS_RATIO)))).otherwise(0).cast("long")
+    rows = staged(rows.select("join_key", "set_id", "component", "size", "sketch", size_class.alias("class")), "long-runs")
+    blocks = F.ceil(F.greatest(F.count("*") / BLOCK, F.sum(F.col("size").cast("long")) * 8 / BLOCK_BYTES))
+    chunks = staged(rows.groupBy("join_key", "class").agg(blocks.cast("long").alias("chunks")), "run-chunks")
+    near = chunks.select("join_key", "class", F.col("chunks").alias("own")).join(chunks.select("join_key", F.col("class").alias("c"), F.col("chunks").alias("k")), "join_key")
+    to = near.where("abs(class - c) <= 1").groupBy("join_key", "class", "own").agg(F.collect_list(F.struct("c", "k")).alias("to"))
+    dealt = joined_with_lookup(rows, staged(to, "chunk-pairs"), ["join_key", "class"], "inner", 96)
+    mine = F.shiftleft("class", 40) + F.pmod(F.xxhash64("set_id"), F.col("own"))
+    dealt = dealt.select("join_key", "set_id", "component", "size", "sketch", mine.alias("mine"), F.explode("to").alias("t"))
+    dealt = dealt.select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("t.k") - 1)).alias("o")).withColumn("other", F.shiftleft("t.c", 40) + F.col("o"))
+    dealt = dealt.select("join_key", "set_id", "component", "size", "sketch", F.least("mine", "other").alias("p"), F.greatest("mine", "other").alias("q"), F.when(F.col("mine") > F.col("other"), 1).otherwise(0).alias("side"))
+    open_ = dealt.groupBy("join_key", "p", "q").applyInPandas(_released(_open_members), "join_key long, p long, q long, side int, set_id long, component long")
+    open_ = staged(open_, "open-members")
+    work = open_.join(sets.select("set_id", "hashes", "sketch", (F.octet_length("hashes") / 8).cast("int").alias("size")), "set_id")
+    return checkpointed(work.groupBy("join_key", "p", "q").applyInPandas(_released(_links_of_block), "a long, b long"))
 
 
 def keep_one_per_group(documents: DataFrame) -> DataFrame:

@@ -102,7 +102,7 @@ def test_near_duplicates_of_odd_rows(odd, odd_rows, empty):
 def test_hot_boilerplate_and_large_groups(spark, monkeypatch):
     """Runs longer than the listing bound, cut into chunks, with links at and around the threshold."""
     monkeypatch.setattr(near_duplicates, "SHORT_RUN", 4)
-    monkeypatch.setattr(near_duplicates, "_BLOCK", 8)
+    monkeypatch.setattr(near_duplicates, "BLOCK", 8)
     rng = random.Random(5)
     common = [f"c{i}" for i in range(60)]
     docs = []

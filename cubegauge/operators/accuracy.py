@@ -14,7 +14,8 @@ def cube_total(estimates: DataFrame, value: str = "est") -> DataFrame:
 
 
 def blowup(estimates: DataFrame, n_rows: Column, value: str = "est") -> DataFrame:
-    return estimates.agg(F.sum(value).alias("cube_est")).select("cube_est", (F.col("cube_est") / n_rows).alias("blowup"))
+    """The cube's tuples, and those for each row of the data; null over no rows."""
+    return estimates.agg(F.sum(value).alias("cube_est")).select("cube_est", F.try_divide("cube_est", n_rows).alias("blowup"))
 
 
 def paired(estimates: DataFrame, exact: DataFrame) -> DataFrame:
@@ -23,13 +24,13 @@ def paired(estimates: DataFrame, exact: DataFrame) -> DataFrame:
 
 
 def relative_error(estimates: DataFrame, exact: DataFrame) -> DataFrame:
-    """Signed error of each group-by as a fraction of its size."""
-    return paired(estimates, exact).withColumn("rel_err", (F.col("est") - F.col("size")) / F.col("size"))
+    """Signed error of each group-by as a fraction of its size; null where that is 0."""
+    return paired(estimates, exact).withColumn("rel_err", F.try_divide(F.col("est") - F.col("size"), F.col("size")))
 
 
 def combined_error(errors: DataFrame) -> DataFrame:
     """Error of the sum, as the size-weighted mean of the parts' errors, beside the largest of those."""
-    weighted = F.sum(F.col("size") * F.col("rel_err")) / F.sum("size")
+    weighted = F.try_divide(F.sum(F.col("size") * F.col("rel_err")), F.sum("size"))
     return errors.agg(weighted.alias("combined"), F.max(F.abs("rel_err")).alias("largest"))
 
 
@@ -39,13 +40,13 @@ def check_sum_bound(errors: DataFrame) -> DataFrame:
 
 
 def normalised(estimate: Column, actual: Column) -> Column:
-    """The estimate where the actual size counts 100."""
-    return estimate * 100 / actual
+    """The estimate where the actual size counts 100; null where that is 0."""
+    return F.try_divide(estimate * 100, actual)
 
 
 def empirical_se(draws: DataFrame, est: str, actual: Column) -> DataFrame:
     """Root mean square and mean of relative errors over repeated draws."""
-    err = (F.col(est) - actual) / actual
+    err = F.try_divide(F.col(est) - actual, actual)
     return draws.agg(F.sqrt(F.avg(err * err)).alias("rms"), F.avg(err).alias("mean"), F.count("*").alias("draws"))
 
 
@@ -74,8 +75,8 @@ def work_model(spec: CubeSpec, n_rows: Column, sample_size: int) -> list[tuple[s
 
 
 def duplicate_ratio(exact: DataFrame, n_rows: Column) -> DataFrame:
-    """Rows for each distinct projected row: what misleads a sample."""
-    return exact.select("gid", "group_by", (n_rows / F.col("size")).alias("dup_ratio"))
+    """Rows for each distinct projected row: what misleads a sample; null for an empty group-by."""
+    return exact.select("gid", "group_by", F.try_divide(n_rows, F.col("size")).alias("dup_ratio"))
 
 
 def to_bytes(estimates: DataFrame, spec: CubeSpec, widths: dict[str, int], measure_bytes: int = 8) -> DataFrame:

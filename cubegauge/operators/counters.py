@@ -22,26 +22,9 @@ class NegativeHits(ValueError):
 
 def build(flat: DataFrame, spec: CubeSpec, m: int = sketch.M, length: int = sketch.L, family: str = "xxhash64", combos: Sequence[GroupBy] | None = None, by: Sequence[str] = ()) -> DataFrame:
     """``gid, lot, bit, hits`` for every bit that was hit; ``by`` keeps further columns, such as a period."""
-    if by:
-        return _by_period(flat, spec, m, length, family, combos, by)
     lot, y = lot_and_bits(F.col("h"), m, length)
-    hit = expand_hashes(flat, spec, combos, family).select("gid", lot.alias("lot"), rho(y, length).alias("bit"))
-    return hit.groupBy(*KEY).agg(F.count("*").alias("hits"))
-
-
-def _by_period(flat, spec, m, length, family, combos, by):
-    from ..functions.hashing import member_hash, md5_number, non_negative, tagged_text
-    from .expansion import _per_dimension, _picked, crossed
-
-    lot, y = lot_and_bits(F.col("h"), m, length)
-    if family == "md5":
-        arrays = _per_dimension(spec, lambda c, i: tagged_text(c), F.lit("A"))
-        key = md5_number(F.concat_ws("|", F.col("gid").cast("string"), *_picked(spec)))
-    else:
-        arrays = _per_dimension(spec, lambda c, i: member_hash(c, i, 42), F.lit(0).cast("long"))
-        key = non_negative(F.xxhash64("gid", *_picked(spec)))
-    rows = crossed(flat.select(*by, *arrays), spec, combos).select(*by, "gid", key.alias("h"))
-    return rows.select(*by, "gid", lot.alias("lot"), rho(y, length).alias("bit")).groupBy(*by, *KEY).agg(F.count("*").alias("hits"))
+    hit = expand_hashes(flat, spec, combos, family, keep=by).select(*by, "gid", lot.alias("lot"), rho(y, length).alias("bit"))
+    return hit.groupBy(*by, *KEY).agg(F.count("*").alias("hits"))
 
 
 def add(*parts: DataFrame) -> DataFrame:

@@ -8,9 +8,9 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.tables import literals
+from ..sources.tables import literals, scratch
 from ..plans.model import CubeSpec, GroupBy, chosen
-from .expansion import expand_values, expand_wide_hashes, named
+from .expansion import canonical, expand_values, expand_wide_hashes, named
 
 
 def _filled(by_gid: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None) -> DataFrame:
@@ -55,41 +55,45 @@ def by_grouping_sets(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy]
 
 
 def parent_of(spec: CubeSpec, g: GroupBy, sizes: dict[int, int] | None = None) -> int | None:
-    """The group-by from which ``g`` is rolled up: one level finer in one dimension, the smallest if sizes are known."""
+    """The group-by from which ``g`` is rolled up: one level finer in one dimension, the smallest if sizes are known.
+
+    None if no level of ``g`` has a child, so that only the data can give it.
+    """
     strides, stride = [], 1
     for d in reversed(spec.dims):
         strides.insert(0, stride)
         stride *= len(d.levels) + 1
     options = []
     for d, a, s in zip(spec.dims, g.levels, strides):
-        if a == 0:
-            options.append(g.gid + len(d.levels) * s)
-        elif a > 1:
-            options.append(g.gid - s)
+        finer = d.children(d.levels[a - 1]) if a else d.tops()
+        options += [g.gid + (d.levels.index(x) + 1 - a) * s for x in finer]
     if not options:
         return None
     return min(options, key=lambda o: (sizes or {}).get(o, 0)) if sizes else options[-1]
 
 
 def by_rollup(flat: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Each group-by as a distinct of one a level finer; only the finest reads the data.
+    """Each group-by as a distinct of one a level finer; only those without a finer one read the data.
 
-    Needs levels that determine their parents. The distinct base keys are cached while the plan lives.
+    Needs levels that determine their parents. The distinct keys read from the data are written below the shared
+    folder, so that the group-bys above them start there.
     """
     groups = {g.gid: g for g in spec.groupbys()}
     frames: dict[int, DataFrame] = {}
 
     def columns(g: GroupBy) -> list[str]:
-        return [c for d, a in zip(spec.dims, g.levels) if a for c in d.levels[a - 1 :]]
+        """The grouped levels and all that they determine, from which coarser group-bys are taken."""
+        return [x for d, a in zip(spec.dims, g.levels) if a for x in d.levels if x == d.levels[a - 1] or x in d.ancestors(d.levels[a - 1])]
 
     def frame(gid: int) -> DataFrame:
         if gid not in frames:
-            up = parent_of(spec, groups[gid])
-            source = flat.select(*spec.columns) if up is None else frame(up)
-            keep = columns(groups[gid])
+            up, keep = parent_of(spec, groups[gid]), columns(groups[gid])
+            source = canonical(flat, spec.columns) if up is None else frame(up)
             frames[gid] = source.select(*keep).distinct() if keep else flat.sparkSession.range(0, 1, 1, 1)
-            if up is None:
-                frames[gid] = frames[gid].cache()
+            if up is None and keep:
+                path = scratch(flat.sparkSession, "base-keys")
+                frames[gid].write.parquet(path)
+                frames[gid] = flat.sparkSession.read.schema(frames[gid].schema).parquet(path)
         return frames[gid]
 
     parts = [frame(g.gid).agg(F.count("*").alias("size")).select(F.lit(g.gid).alias("gid"), F.lit(g.label).alias("group_by"), "size") for g in groups.values()]

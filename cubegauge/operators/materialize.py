@@ -37,13 +37,15 @@ def build(flat: DataFrame, spec: CubeSpec, measure: str, path: str, combos: Sequ
 def source_for(spec: CubeSpec, stored: Sequence[GroupBy], levels: Sequence[str], sizes: dict[int, float] | None = None) -> GroupBy | None:
     """The stored group-by from which ``levels`` can be answered, the smallest by known or guessed size.
 
-    It must group each wanted dimension at the wanted level or a finer one.
+    It must group each wanted dimension at the wanted level or at one that determines it.
     """
     place = {name: (i, k + 1) for i, d in enumerate(spec.dims) for k, name in enumerate(d.levels)}
     wanted = dict(place[x] for x in levels)
 
     def fits(g: GroupBy) -> bool:
-        return all(0 < g.levels[i] <= k for i, k in wanted.items())
+        held = {i: spec.dims[i].levels[g.levels[i] - 1] for i in wanted if g.levels[i]}
+        goal = {i: spec.dims[i].levels[k - 1] for i, k in wanted.items()}
+        return all(i in held and (held[i] == x or x in spec.dims[i].ancestors(held[i])) for i, x in goal.items())
 
     def cost(g: GroupBy) -> tuple:
         return ((sizes or {}).get(g.gid, 0), sum(1 for a in g.levels if a), -sum(g.levels), g.gid)
@@ -54,7 +56,8 @@ def source_for(spec: CubeSpec, stored: Sequence[GroupBy], levels: Sequence[str],
 def answer(spark: SparkSession, path: str, spec: CubeSpec, stored: Sequence[GroupBy], levels: Sequence[str], hierarchy: dict[str, DataFrame] | None = None) -> DataFrame:
     """Sums, counts, minima, maxima and means by ``levels``, from one stored group-by, rolled up where it is finer.
 
-    ``hierarchy`` maps a finer level's name to a table (level, parents) that adds the coarser ones.
+    ``hierarchy`` maps a finer level's name to a table (level, parents) that adds the coarser ones; it is broadcast or
+    not as its size asks.
     """
     g = source_for(spec, stored, levels)
     if g is None:
@@ -63,6 +66,6 @@ def answer(spark: SparkSession, path: str, spec: CubeSpec, stored: Sequence[Grou
     for d, a in zip(spec.dims, g.levels):
         for name in levels:
             if name in d.levels and a and name != d.levels[a - 1]:
-                rows = rows.drop(name).join(F.broadcast((hierarchy or {})[d.levels[a - 1]].select(d.levels[a - 1], name).distinct()), d.levels[a - 1])
+                rows = rows.drop(name).join((hierarchy or {})[d.levels[a - 1]].select(d.levels[a - 1], name).distinct(), d.levels[a - 1])
     out = rows.groupBy(*levels).agg(F.sum("sum_m").alias("sum_m"), F.sum("count_m").alias("count_m"), F.min("min_m").alias("min_m"), F.max("max_m").alias("max_m"), F.sum("n_rows").alias("n_rows"))
     return out.withColumn("avg_m", F.col("sum_m") / F.col("count_m"))

@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Sequence
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.model import CubeSpec, GroupBy
+from ..sources.tables import scratch
 from .exact import by_expansion
+from .expansion import expand_hashes
 
 
 def draw_fixed(df: DataFrame, size: int, seed: int = 42) -> DataFrame:
@@ -33,10 +36,28 @@ def draw_bernoulli(df: DataFrame, fraction: float, seed: int = 42, with_replacem
 
 
 def draw_blocks(spark: SparkSession, path: str, fraction: float, seed: int = 42) -> DataFrame:
-    """Whole blocks of files, by a hash of file and block start; rows of other blocks are dropped while scanning."""
-    df = spark.read.parquet(path)
-    place = F.xxhash64(F.lit(seed), F.col("_metadata.file_path"), F.col("_metadata.file_block_start"))
-    return df.where(F.pmod(place, F.lit(1_000_000)) < int(fraction * 1_000_000))
+    """The rows of whole files, chosen by a hash of their names; other files are not opened.
+
+    Rows of one file go together, so the sample is as good as rows are spread over files. Scale by its own size. A
+    fraction that chooses no file gives no rows.
+    """
+    whole = spark.read.parquet(path)
+    chosen = [f for f in sorted(whole.inputFiles()) if _share(f"{seed}|{f.rsplit('/', 1)[-1]}") < fraction]
+    return spark.read.schema(whole.schema).parquet(*chosen) if chosen else spark.createDataFrame([], whole.schema)
+
+
+def draw_partitions(table: DataFrame, column: str, fraction: float, salt: str = "") -> DataFrame:
+    """The rows of whole partitions of a table partitioned by ``column``, by the md5 of its value.
+
+    The predicate is on the partition column alone, so the scan lists and reads chosen folders only; any engine
+    chooses the same.
+    """
+    number = F.conv(F.substring(F.md5(F.concat(F.lit(salt), F.col(column).cast("string"))), 1, 8), 16, 10).cast("long")
+    return table.where(number < int(fraction * (1 << 32)))
+
+
+def _share(text: str) -> float:
+    return int(hashlib.md5(text.encode()).hexdigest()[:8], 16) / (1 << 32)
 
 
 def estimate(spec: CubeSpec, sample: DataFrame, n_rows: int, combos: Sequence[GroupBy] | None = None) -> DataFrame:
@@ -49,10 +70,19 @@ def estimate(spec: CubeSpec, sample: DataFrame, n_rows: int, combos: Sequence[Gr
 
 
 def bias(flat: DataFrame, spec: CubeSpec, size: int, seeds: Sequence[int], combos: Sequence[GroupBy] | None = None) -> DataFrame:
-    """Mean and spread of the estimated cube over repeated samples, all seeds in one plan."""
+    """Mean and spread of the estimated cube over repeated samples of about ``size`` rows each.
+
+    All samples come from one scan: a row is in the sample of a seed if its hash for that seed falls under the
+    fraction, and rows then carry the seed as a further key. Each sample is scaled by its own size.
+    """
     n = flat.count()
-    parts = None
-    for s in seeds:
-        one = estimate(spec, draw_fixed(flat, size, s), n, combos).agg(F.sum("est").alias("cube_est")).withColumn("seed", F.lit(s))
-        parts = one if parts is None else parts.unionByName(one)
-    return parts.agg(F.count("*").alias("draws"), F.avg("cube_est").alias("mean_est"), F.stddev("cube_est").alias("sd_est"))
+    seeded = flat.select(*spec.columns).withColumn("_u", F.monotonically_increasing_id())
+    picked = seeded.select("*", F.explode(F.filter(F.array(*(F.lit(s) for s in seeds)), lambda s: F.pmod(F.xxhash64(s, "_u"), F.lit(1 << 40)) < int(size / max(n, 1) * (1 << 40)))).alias("seed"))
+    path = scratch(flat.sparkSession, "samples")
+    picked.drop("_u").write.parquet(path)
+    rows = flat.sparkSession.read.parquet(path)
+    keys = expand_hashes(rows, spec, combos, keep=("seed",))
+    cells = keys.distinct().groupBy("seed").agg(F.count("*").alias("cells"))
+    sized = rows.groupBy("seed").agg(F.count("*").alias("rows")).join(cells, "seed")
+    est = sized.select("seed", (F.col("cells") * F.lit(n) / F.col("rows")).alias("cube_est"))
+    return est.agg(F.count("*").alias("draws"), F.avg("cube_est").alias("mean_est"), F.stddev("cube_est").alias("sd_est"))

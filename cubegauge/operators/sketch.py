@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.bits import PHI, checked_bits, lowest_zero, one_bit, rho
 from ..functions.hashing import key_hash, lot_and_bits, md5_number, non_negative, tagged_text
 from ..plans.model import CubeSpec, GroupBy
-from .expansion import expand_hashes, named
+from .expansion import canonical, expand_hashes, named
 
 M, L = 64, 32
 
@@ -23,6 +23,7 @@ def read_out(zeros: Column, m: int, per_lot: bool = True) -> Column:
 def count_single(df: DataFrame, columns: Sequence[str], length: int = L, family: str = "xxhash64", bias_correct: bool = True) -> DataFrame:
     """One bitmap over the whole multiset: ``est``, within a factor of two as a rule; 0 over no rows."""
     checked_bits(length)
+    df = canonical(df, columns)
     h = key_hash([F.col(c) for c in columns], F.lit(0), family)
     y = h.bitwiseAND(F.lit((1 << length) - 1).cast("long"))
     bitmap = df.select(one_bit(rho(y, length)).alias("b")).agg(F.bit_or("b").alias("bits"))
@@ -35,7 +36,7 @@ def count_multihash(df: DataFrame, columns: Sequence[str], m: int = M, length: i
     checked_bits(length)
     seeds = F.explode(F.sequence(F.lit(0), F.lit(m - 1))).alias("lot")
     values = [tagged_text(F.col(c)) for c in columns]
-    rows = df.select(F.concat_ws("|", *values).alias("k")).select("k", seeds)
+    rows = canonical(df, columns).select(F.concat_ws("|", *values).alias("k")).select("k", seeds)
     if family == "md5":
         h = md5_number(F.concat_ws("|", F.col("lot").cast("string"), F.col("k")))
     else:
@@ -49,20 +50,20 @@ def count_multihash(df: DataFrame, columns: Sequence[str], m: int = M, length: i
 def count_averaged(df: DataFrame, columns: Sequence[str], m: int = M, length: int = L, family: str = "xxhash64") -> DataFrame:
     """One hash, whose remainder chooses one of m bitmaps and whose rest sets the bit."""
     checked_bits(length)
-    hashed = df.select(key_hash([F.col(c) for c in columns], F.lit(0), family).alias("h"))
+    hashed = canonical(df, columns).select(key_hash([F.col(c) for c in columns], F.lit(0), family).alias("h"))
     bitmaps = _filled(hashed.withColumn("gid", F.lit(0)), m, length)
     total = bitmaps.agg(F.sum(lowest_zero(F.col("bits"))).alias("z"))
     return total.select(F.coalesce(read_out(F.col("z"), m), F.lit(0.0)).alias("est"))
 
 
-def _filled(hashed: DataFrame, m: int, length: int) -> DataFrame:
+def _filled(hashed: DataFrame, m: int, length: int, by: Sequence[str] = ()) -> DataFrame:
     lot, y = lot_and_bits(F.col("h"), m, length)
-    bit = hashed.select("gid", lot.alias("lot"), one_bit(rho(y, length)).alias("b"))
-    return bit.groupBy("gid", "lot").agg(F.bit_or("b").alias("bits"))
+    bit = hashed.select(*by, "gid", lot.alias("lot"), one_bit(rho(y, length)).alias("b"))
+    return bit.groupBy(*by, "gid", "lot").agg(F.bit_or("b").alias("bits"))
 
 
-def build(flat: DataFrame, spec: CubeSpec, m: int = M, length: int = L, family: str = "xxhash64", combos: Sequence[GroupBy] | None = None, seed: int = 42) -> DataFrame:
-    """``gid, lot, bits``: the bitmaps of every group-by, in one scan.
+def build(flat: DataFrame, spec: CubeSpec, m: int = M, length: int = L, family: str = "xxhash64", combos: Sequence[GroupBy] | None = None, seed: int = 42, by: Sequence[str] = ()) -> DataFrame:
+    """``gid, lot, bits``: the bitmaps of every group-by, in one scan; ``by`` makes a set for each load or period.
 
     Aggregation is partial in each task (a table of group-bys times m numbers, whatever the rows), so the shuffle
     carries at most that many rows for each task.
@@ -70,7 +71,7 @@ def build(flat: DataFrame, spec: CubeSpec, m: int = M, length: int = L, family:
     checked_bits(length)
     if m < 1:
         raise ValueError("at least one bitmap")
-    return _filled(expand_hashes(flat, spec, combos, family, seed), m, length)
+    return _filled(expand_hashes(flat, spec, combos, family, seed, by), m, length, by)
 
 
 def merge(*sketches: DataFrame) -> DataFrame:

@@ -34,6 +34,26 @@ class Dimension:
             return [(c, p) for c, ps in self.parents.items() for p in ps]
         return list(zip(self.levels, self.levels[1:]))
 
+    def children(self, level: str) -> list[str]:
+        """Levels right below ``level``."""
+        return [c for c, p in self.edges() if p == level and c in self.levels]
+
+    def ancestors(self, level: str) -> set[str]:
+        """Levels that ``level`` determines, itself left out."""
+        found: set[str] = set()
+        todo = [level]
+        while todo:
+            up = {p for c, p in self.edges() if c == todo[-1]} - found
+            todo.pop()
+            found |= up
+            todo += up
+        return found
+
+    def tops(self) -> list[str]:
+        """Levels without a parent."""
+        below = {c for c, _ in self.edges()}
+        return [x for x in self.levels if x not in below]
+
 
 @dataclass(frozen=True)
 class GroupBy:

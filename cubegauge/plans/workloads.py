@@ -101,17 +101,19 @@ def _remapped(spark: SparkSession, sf_dir: str, key: str, dim: str, z: int) -> C
     return skew_key(F.col(key), size_of(spark, sf_dir, dim), z) if z else F.col(key)
 
 
-def flatten(spark: SparkSession, sf_dir: str, name: str, z: int = 0, keep: tuple[str, ...] = ()) -> DataFrame:
+def flatten(spark: SparkSession, sf_dir: str, name: str, z: int = 0, keep: tuple[str, ...] = (), facts: DataFrame | None = None) -> DataFrame:
     """A workload's flat view: fact rows with the level columns; ``keep`` adds fact columns.
 
-    Dimensions are joined once, and parents looked up after keys are skewed.
+    Dimensions are joined once, and parents looked up after keys are skewed. ``facts`` stands in for the fact table of
+    the star workloads, such as a sample of it: joins of keys with their dimension rows keep the number of rows.
     """
+    lineitem = table(spark, sf_dir, "lineitem") if facts is None else facts
     t = lambda n: table(spark, sf_dir, n)
     if name in ("w1", "w2"):
         nation = t("nation").select("n_nationkey", "n_regionkey")
         customer = t("customer").join(nation, F.col("c_nationkey") == F.col("n_nationkey")).select(F.col("c_custkey").alias("cust"), F.col("n_nationkey").alias("cust_nation"), F.col("n_regionkey").alias("cust_region"))
         part = t("part").select(F.col("p_partkey").alias("part"), F.col("p_brand").alias("brand"))
-        rows = t("lineitem").join(t("orders"), F.col("l_orderkey") == F.col("o_orderkey"))
+        rows = lineitem.join(t("orders"), F.col("l_orderkey") == F.col("o_orderkey"))
         rows = rows.withColumn("_c", _remapped(spark, sf_dir, "o_custkey", "customer", z)).withColumn("_p", _remapped(spark, sf_dir, "l_partkey", "part", z))
         rows = rows.join(customer, F.col("_c") == F.col("cust")).join(part, F.col("_p") == F.col("part"))
         if name == "w1":
@@ -124,7 +126,7 @@ def flatten(spark: SparkSession, sf_dir: str, name: str, z: int = 0, keep: tuple
         })
         return rows.select(*W2.columns, *keep)
     if name == "w3":
-        return t("lineitem").select(_remapped(spark, sf_dir, "l_suppkey", "supplier", z).alias("supp"), F.col("l_quantity").cast("int").alias("qty"), *keep)
+        return lineitem.select(_remapped(spark, sf_dir, "l_suppkey", "supplier", z).alias("supp"), F.col("l_quantity").cast("int").alias("qty"), *keep)
     if name == "w4":
         return t("events").select("user_id", "event_type", F.date_format("ts", "yyyy-MM-dd").alias("day"), F.date_format(F.date_trunc("week", "ts"), "yyyy-MM-dd").alias("week"), *keep)
     if name == "documents":

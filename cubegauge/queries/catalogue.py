@@ -139,7 +139,7 @@ plain("agg_filter", "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatu
 plain("agg_having", "SELECT o_custkey, count(*) AS n FROM {orders} GROUP BY o_custkey HAVING count(*) > 10")
 plain("agg_collect", "SELECT p_brand, list_sort(list(DISTINCT p_type)) AS kinds FROM {part} GROUP BY p_brand", "SELECT p_brand, sort_array(collect_set(p_type)) AS kinds FROM {part} GROUP BY p_brand")
 plain("agg_max_by", "SELECT p_brand, max(p_partkey) AS newest, max_by(p_name, p_partkey) AS name FROM {part} GROUP BY p_brand")
-plain("agg_mode", "SELECT max(n) AS most FROM (SELECT count(*) AS n FROM {orders} GROUP BY o_orderpriority)", "SELECT count(*) AS most FROM {orders} WHERE o_orderpriority = (SELECT mode(o_orderpriority) FROM {orders})")
+plain("agg_mode", "SELECT o_orderpriority AS most, n FROM (SELECT o_orderpriority, count(*) AS n FROM {orders} GROUP BY o_orderpriority) ORDER BY n DESC, o_orderpriority LIMIT 1", "SELECT most, (SELECT count(*) FROM {orders} WHERE o_orderpriority = most) AS n FROM (SELECT mode() WITHIN GROUP (ORDER BY o_orderpriority) AS most FROM {orders})")
 query("agg_pivot", "SELECT year(o_orderdate)::INTEGER AS y, count(*) FILTER (WHERE o_orderstatus = 'F') AS F, count(*) FILTER (WHERE o_orderstatus = 'O') AS O FROM orders GROUP BY 1")(
     lambda s, d: T_(s, d, "orders").groupBy(F.year("o_orderdate").alias("y")).pivot("o_orderstatus", ["F", "O"]).agg(F.count(F.lit(1))).fillna(0))
 query("agg_unpivot", "SELECT s_suppkey, field, v FROM (SELECT s_suppkey, s_nationkey::BIGINT AS nation, s_suppkey % 7 AS lot FROM supplier) UNPIVOT (v FOR field IN (nation, lot))")(
@@ -295,7 +295,7 @@ def sql_function_rho(spark, sf):
 query("valid_fd_nation", "SELECT n_nationkey AS child, count(DISTINCT n_regionkey) AS parents FROM nation GROUP BY 1 HAVING count(DISTINCT n_regionkey) > 1")(lambda s, d: violations(T_(s, d, "nation"), "n_nationkey", "n_regionkey"))
 query("invalid_fd_brand_type", "SELECT p_brand AS child, count(DISTINCT p_type) AS parents FROM part GROUP BY 1 HAVING count(DISTINCT p_type) > 1")(lambda s, d: violations(T_(s, d, "part"), "p_brand", "p_type"))
 query("valid_orphans", "SELECT count(*) AS n FROM lineitem WHERE l_partkey IS NOT NULL AND l_partkey NOT IN (SELECT p_partkey FROM part)")(lambda s, d: orphans(T_(s, d, "lineitem"), "l_partkey", T_(s, d, "part"), "p_partkey").agg(F.count("*").alias("n")))
-query("valid_join_rowcount", "SELECT count(*) AS fact, count(*) AS flat FROM lineitem")(lambda s, d: T_(s, d, "lineitem").agg(F.count("*").alias("fact")).crossJoin(F.broadcast(flatten(s, d, "w1").agg(F.count("*").alias("flat")))))
+query("valid_join_rowcount", f"SELECT (SELECT count(*) FROM lineitem) AS fact, (SELECT count(*) FROM ({flat_sql('w1')})) AS flat")(lambda s, d: T_(s, d, "lineitem").agg(F.count("*").alias("fact")).crossJoin(F.broadcast(flatten(s, d, "w1").agg(F.count("*").alias("flat")))))
 
 
 @query("scan_catalog_stats")

@@ -11,9 +11,9 @@ from pyspark.sql import functions as F
 from ..functions import bits, hashing
 from ..operators import accuracy, analytic, counters, exact, materialize, sampling, sketch
 from ..plans import advice, lattice
-from ..plans.model import CubeSpec
+from ..plans.model import CubeSpec, Dimension
 from ..plans.workloads import (
-    DENSE, EXAMPLE, ONE_ROW, SPECS, SPREAD, SYNTHETIC, W1, W2, W3, W4, W7, W9_DOCUMENTS, domain_tables, example_flat,
+    DENSE, EXAMPLE, ONE_ROW, PLACE, SPECS, SPREAD, SYNTHETIC, W1, W2, W3, W4, W7, W9_DOCUMENTS, domain_tables, example_flat,
     example_sql, flat_sql, flatten,
 )
 from ..sources import datagen, store
@@ -138,7 +138,7 @@ def example_projections(spark, sf):
 
 # Group-bys over part and supplier filters: dense and spread cells of real tables.
 _CELLS = "SELECT p_partkey AS part, p_type AS kind, s_suppkey AS supp, n_nationkey AS supp_nation FROM part, supplier JOIN nation ON s_nationkey = n_nationkey WHERE "
-CELLS = CubeSpec((type(W1.dims[0])("part", ("part", "kind")), type(W1.dims[0])("supplier", ("supp", "supp_nation"))))
+CELLS = CubeSpec((Dimension("part", ("part", "kind")), Dimension("supplier", ("supp", "supp_nation"))))
 for _key, _where in (("cells_dense", "p_partkey < 3 AND s_suppkey < 5"), ("cells_spread", "p_partkey < 8 AND s_suppkey < 10 AND (3 * p_partkey + 7 * s_suppkey) % 16 < 3")):
 
     @query(f"example_{_key}", f"WITH flat AS ({_CELLS}{_where}) {sql.sizes(CELLS)}")
@@ -226,12 +226,10 @@ def hashed_sample(spark, sf, size: int) -> DataFrame:
 
 def sample_flat(spark, sf, name: str, size: int, z: int = 0) -> DataFrame:
     """A sample of fact rows, flattened after sampling: dimension joins keep the number of rows."""
+    facts = hashed_sample(spark, sf, size)
     if name == "w3":
-        key = datagen.skew_key(F.col("l_suppkey"), table(spark, sf, "supplier").count(), z) if z else F.col("l_suppkey")
-        return hashed_sample(spark, sf, size).select(key.alias("supp"), F.col("l_quantity_i").alias("qty"))
-    rows = flatten(spark, sf, name, z, keep=("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_returnflag", "l_linestatus", "l_quantity", "l_extendedprice"))
-    rows = rows.withColumns({"l_quantity_i": F.col("l_quantity").cast("int"), "l_extendedprice_c": F.round(F.col("l_extendedprice") * 100).cast("long")})
-    return sampling.draw_hashed(rows, size, SAMPLE_KEY).select(*SPECS[name].columns)
+        facts = facts.withColumn("l_quantity", F.col("l_quantity_i"))
+    return flatten(spark, sf, name, z, facts=facts)
 
 
 def sample_sql(name: str, size: int, z: int = 0, cte: str = "smp") -> str:
@@ -258,7 +256,7 @@ def sample_est_w2(spark, sf):
     return est.agg(F.round(F.sum("est"), 2).alias("cube_est"))
 
 
-ROW = CubeSpec((type(W1.dims[0])("row", ("row_key",)),))
+ROW = CubeSpec((Dimension("row", ("row_key",)),))
 _ROW_KEY = "concat_ws('|', " + ", ".join(f"{c}::VARCHAR" for c in SAMPLE_KEY) + ")"
 
 
@@ -277,16 +275,41 @@ def sample_projection(spark, sf):
 
 query("sample_fixed")(lambda s, d: sampling.estimate(W1, sampling.draw_fixed(flatten(s, d, "w1"), 500), n_lineitem(s, d)))
 query("sample_bernoulli")(lambda s, d: sampling.estimate(W1, sampling.draw_bernoulli(flatten(s, d, "w1"), 0.02), n_lineitem(s, d)))
-query("sample_bias")(lambda s, d: sampling.bias(flatten(s, d, "w1"), W1, 200, range(4)))
+query("sample_bias")(lambda s, d: sampling.bias(flatten(s, d, "w1"), W1, 200, range(20)))
 
 
 @query("sample_blocks")
 def sample_blocks(spark, sf):
-    """Blocks of the fact file; all of it where it is a single block."""
-    rows = sampling.draw_blocks(spark, f"{sf}/lineitem.parquet", 0.999999).select(F.col("l_suppkey").alias("supp"), F.col("l_quantity").cast("int").alias("qty"))
+    """A quarter of the files of a fact table written in 64; other files are not opened."""
+    path = scratch(spark, "files")
+    table(spark, sf, "lineitem").select("l_suppkey", "l_quantity").repartition(64).write.parquet(path)
+    rows = sampling.draw_blocks(spark, path, 0.25).select(F.col("l_suppkey").alias("supp"), F.col("l_quantity").cast("int").alias("qty"))
     return sampling.estimate(W3, rows, n_lineitem(spark, sf))
 
 
+_PARTS = "('0x' || substr(md5((l_orderkey % 64)::VARCHAR), 1, 8))::BIGINT < 1073741824"
+
+
+@query("sample_partitions", f"WITH smp AS (SELECT l_suppkey AS supp, l_quantity::INTEGER AS qty FROM lineitem WHERE {_PARTS}) " + sql.rounded(sql.scaled(W3, "smp", ROWS), {"est": 4}))
+def sample_partitions(spark, sf):
+    """A quarter of the partitions of a fact table kept in 64; other folders are pruned."""
+    path = scratch(spark, "parts")
+    rows = table(spark, sf, "lineitem").select(F.col("l_suppkey").alias("supp"), F.col("l_quantity").cast("int").alias("qty"), (F.col("l_orderkey") % 64).alias("part"))
+    rows.repartition("part").write.partitionBy("part").parquet(path)
+    return rounded(sampling.estimate(W3, sampling.draw_partitions(spark.read.parquet(path), "part", 0.25), n_lineitem(spark, sf)), est=4)
+
+
+PAIRS = CubeSpec((Dimension("value", ("value",)),))
+
+
+@query("sample_projection_large", "WITH smp AS (SELECT id % 500000 AS value FROM range(1000000) AS r(id) ORDER BY md5(id::VARCHAR), id::VARCHAR LIMIT 1000) SELECT group_by, size * 1000.0::DOUBLE AS est, CASE WHEN group_by = '()' THEN 1 ELSE 500000 END::BIGINT AS actual FROM (" + sql.sizes(PAIRS, "smp") + ")")
+def sample_projection_large(spark, sf):
+    """A million rows of half a million values, each twice: the sample shows hardly any repeat, so it estimates nearly all rows."""
+    rows = spark.range(1_000_000).select("id", (F.col("id") % 500_000).alias("value"))
+    est = sampling.estimate(PAIRS, sampling.draw_hashed(rows, 1000, ("id",)).select("value"), 1_000_000)
+    return est.select("group_by", "est", F.when(F.col("group_by") == "()", 1).otherwise(500_000).cast("long").alias("actual"))
+
+
 # --- Probabilistic counting -----------------------------------------------------------------------------------------
 
 _H = sql.number("concat_ws('|', 0, " + sql.tagged("l_partkey") + ")")
@@ -369,10 +392,8 @@ def small_range_cap(spark, sf):
 
 @query("sketch_merge_weeks", _with("w4", sql.sketch(W4)))
 def sketch_merge_weeks(spark, sf):
-    """One sketch a week, merged: the sketch of all weeks."""
-    flat = flatten(spark, sf, "w4")
-    weeks = [r.week for r in flat.select("week").distinct().orderBy("week").collect()]
-    return sketch.merge(*(sketch.build(flat.where(F.col("week") == w), W4, family="md5") for w in weeks))
+    """A sketch for each week, all in one scan, merged: the sketch of all weeks."""
+    return sketch.merge(sketch.build(flatten(spark, sf, "w4"), W4, family="md5", by=("week",)))
 
 
 @query("sketch_incremental_events", estimate_sql("w4"))
@@ -397,9 +418,11 @@ query("counters_w1", _with("w1", sql.counters(W1)))(lambda s, d: counters.build(
 
 @query("counters_removed_w1", f"WITH flat AS ({flat_sql('w1', keep=_SHIPPED)} WHERE l_shipdate >= '1997-01-01') {sql.counters(W1)}")
 def counters_removed(spark, sf):
-    flat = w5(spark, sf)
+    """Counters stored once, loaded, and taken down by the removed block alone."""
+    flat, path = w5(spark, sf), scratch(spark, "counters")
+    store.save(counters.build(flat, W1, family="md5"), path, "all")
     gone = counters.build(flat.where("l_shipdate < '1997-01-01'"), W1, family="md5")
-    return counters.check(counters.remove(counters.build(flat, W1, family="md5"), gone))
+    return counters.check(counters.remove(store.load(spark, path, "all"), gone))
 
 
 @query("counters_estimate_after_removal", f"WITH flat AS MATERIALIZED ({flat_sql('w1', keep=_SHIPPED)} WHERE l_shipdate >= '1997-01-01') " + sql.rounded(sql.read(W1, sql.sketch(W1)), {"est": 3}))
@@ -434,9 +457,8 @@ def retention(spark, sf):
 def retention_union(spark, sf):
     """The same from weekly bitmaps alone, since whole weeks go."""
     flat, cutoff = _weekly(spark, sf)
-    periods = counters.build(flat.where(F.col("period") >= F.lit(cutoff)), W1, family="md5", by=("period",))
-    weekly = periods.groupBy("period", "gid", "lot").agg(F.bit_or(bits.one_bit(F.col("bit"))).alias("bits"))
-    return rounded(sketch.read(store.union_periods(weekly, cutoff, cutoff.replace(year=9998)), W1), est=3)
+    weekly = sketch.build(flat, W1, family="md5", by=("period",))
+    return rounded(sketch.read(store.union_periods(weekly, cutoff), W1), est=3)
 
 
 # --- Measures -------------------------------------------------------------------------------------------------------
@@ -541,25 +563,34 @@ def se_over_seeds(spark, sf):
 
 # --- Comparisons under skew -----------------------------------------------------------------------------------------
 
-ESTIMATORS = ("analytic", "sampling_100", "sampling_500", "sampling_1000", "probabilistic")
+SAMPLE_SIZES = (100, 500, 1000)
+ESTIMATORS = ("analytic", *(f"sampling_{k}" for k in SAMPLE_SIZES), "probabilistic")
+
+
+def report(workload: str, z: float, estimates: dict[str, DataFrame], actual: DataFrame) -> DataFrame:
+    """``workload, z, method, estimate, actual, normalised, rel_err``, a row for each method."""
+    est = union(df.agg(F.sum("est").alias("estimate")).select(F.lit(k).alias("method"), "estimate") for k, df in estimates.items())
+    both = est.crossJoin(F.broadcast(actual))  # one row
+    return both.select(
+        F.lit(workload).alias("workload"), F.lit(z).alias("z"), "method", F.round("estimate", 2).alias("estimate"), "actual",
+        F.round(accuracy.normalised(F.col("estimate"), F.col("actual")), 4).alias("normalised"),
+        F.round(F.try_divide(F.col("estimate") - F.col("actual"), F.col("actual")), 6).alias("rel_err"),
+    )
 
 
 def compare(spark, sf, name: str, skews) -> DataFrame:
-    """``workload, z, method, estimate, actual, normalised, rel_err``: every estimator at every skew."""
+    """Every estimator at every skew. The flat view of a skew is written once and read by each of them."""
     spec, n, parts = SPECS[name], n_lineitem(spark, sf), []
     stats = _domain(spark, sf, name)
     for z in skews:
-        flat = flatten(spark, sf, name, z)
+        path = scratch(spark, "flat")
+        flatten(spark, sf, name, z).write.parquet(path)
+        flat = spark.read.parquet(path)
         actual = exact.by_expansion(flat, spec, wide=name == "w2").agg(F.sum("size").alias("actual"))
-        by = {"analytic": analytic.estimate(spark, spec, stats, F.lit(n)), "probabilistic": sketch.estimate(flat, spec, family="md5")}
-        by |= {f"sampling_{k}": sampling.estimate(spec, sample_flat(spark, sf, name, k, z), n) for k in (100, 500, 1000)}
-        est = union(by[k].agg(F.sum("est").alias("estimate")).select(F.lit(k).alias("method"), "estimate") for k in ESTIMATORS)
-        both = est.crossJoin(F.broadcast(actual))  # one row
-        parts.append(both.select(
-            F.lit(name).alias("workload"), F.lit(z).alias("z"), "method", F.round("estimate", 2).alias("estimate"), "actual",
-            F.round(accuracy.normalised(F.col("estimate"), F.col("actual")), 4).alias("normalised"),
-            F.round((F.col("estimate") - F.col("actual")) / F.col("actual"), 6).alias("rel_err"),
-        ))
+        by = {"analytic": analytic.estimate(spark, spec, stats, F.lit(n))}
+        by |= {f"sampling_{k}": sampling.estimate(spec, sample_flat(spark, sf, name, k, z), n) for k in SAMPLE_SIZES}
+        by["probabilistic"] = sketch.estimate(flat, spec, family="md5")
+        parts.append(report(name, z, by, actual))
     return union(parts)
 
 
@@ -583,24 +614,131 @@ for _z in (0, 1, 3):  # beside compare_w2z, a query for each of the other skews
 query("err_normalised_w1z", f"SELECT method, z, normalised FROM ({compare_sql('w1', (0, 3))})")(lambda s, d: compare(s, d, "w1", (0, 3)).select("method", "z", "normalised"))
 
 
-def synthetic(spark, schema: str, z: float, seed: int = 42) -> DataFrame:
-    """Actual size and all estimates of a synthetic schema at one skew."""
+def synthetic(spark, schema: str, z: float) -> DataFrame:
+    """All estimates of a synthetic schema at one Zipf skew, beside its actual size; rows are the same in any engine."""
     spec, sizes, n = SYNTHETIC[schema]
     path = scratch(spark, "fact")
-    datagen.zipf_fact(spark, spec, sizes, n, z, seed).write.parquet(path)
+    datagen.portable_fact(spark, spec, sizes, n, z).write.parquet(path)
     fact = spark.read.parquet(path)
     rows = [(i, k + 1, sizes[c]) for i, d in enumerate(spec.dims) for k, c in enumerate(d.levels)]
-    stats = literals(spark, rows, "dim int, level int, n_distinct long")
-    by = {"actual": exact.by_expansion(fact, spec, wide=True).select("gid", F.col("size").cast("double").alias("est")), "analytic": analytic.estimate(spark, spec, stats, F.lit(n)), "probabilistic": sketch.estimate(fact, spec)}
-    by |= {f"sampling_{k}": sampling.estimate(spec, sampling.draw_fixed(fact, k, seed), n) for k in (100, 500, 1000)}
-    return union(df.agg(F.sum("est").alias("estimate")).select(F.lit(schema).alias("workload"), F.lit(float(z)).alias("z"), F.lit(k).alias("method"), "estimate") for k, df in by.items())
+    by = {"analytic": analytic.estimate(spark, spec, literals(spark, rows, "dim int, level int, n_distinct long"), F.lit(n))}
+    by |= {f"sampling_{k}": sampling.estimate(spec, sampling.draw_hashed(fact, k, ("id",)), n) for k in SAMPLE_SIZES}
+    by["probabilistic"] = sketch.estimate(fact, spec, family="md5")
+    return report(schema, float(z), by, exact.by_expansion(fact, spec, wide=True).agg(F.sum("size").alias("actual")))
+
+
+def synthetic_sql(schema: str, skews) -> str:
+    spec, sizes, n = SYNTHETIC[schema]
+    stats = ", ".join(f"({i}, {k + 1}, {sizes[c]})" for i, d in enumerate(spec.dims) for k, c in enumerate(d.levels))
+    ctes, parts = [f"stats AS (SELECT * FROM (VALUES {stats}) AS t(dim, level, n_distinct))"], []
+    for i, z in enumerate(skews):
+        fact = f"fact{i}"
+        ctes += sql.portable_fact(spec, sizes, n, z, fact)
+        ctes += [f"{fact}_smp_{k} AS MATERIALIZED ({sql.sampled(fact, k, ('id',))})" for k in SAMPLE_SIZES]
+        ctes.append(f"{fact}_actual AS MATERIALIZED (SELECT sum(size)::BIGINT AS actual FROM ({sql.sizes(spec, fact)}))")
+        by = {"analytic": sql.analytic(spec, "stats", str(n)), "probabilistic": sql.read(spec, sql.sketch(spec, fact))}
+        by |= {f"sampling_{k}": sql.scaled(spec, f"{fact}_smp_{k}", str(n)) for k in SAMPLE_SIZES}
+        parts += [f"SELECT '{schema}' AS workload, {float(z)}::DOUBLE AS z, '{k}' AS method, sum(est) AS e, (SELECT actual FROM {fact}_actual) AS actual FROM ({by[k]})" for k in ESTIMATORS]
+    return f"WITH {', '.join(ctes)} SELECT workload, z, method, round(e, 2) AS estimate, actual, round(e * 100 / actual, 4) AS normalised, round((e - actual) / actual, 6) AS rel_err FROM ({' UNION ALL '.join(parts)})"
+
+
+SKEWS = (0, 0.5, 1, 1.5, 2)
+for _schema in ("schema1", "schema3"):
+    query(f"figures_{_schema}", synthetic_sql(_schema, SKEWS))(lambda s, d, n=_schema: union(synthetic(s, n, z) for z in SKEWS))
+for _z in SKEWS:  # the large cube has a query for each skew
+    _key = f"figures_schema2_z{_z}".replace(".", "_")
+    query(_key, synthetic_sql("schema2", (_z,)))(lambda s, d, z=_z: synthetic(s, "schema2", z))
+
+
+# --- Numbers of bitmaps and ways of counting ------------------------------------------------------------------------
+
+BITMAPS = (1, 16, 61, 64, 256)
+
+
+def _ablation_sql(name: str, columns) -> str:
+    spec = SPECS[name]
+    parts = [f"SELECT 'averaged' AS variant, {m} AS m, round(sum(est), 2) AS cube_est FROM ({sql.read(spec, sql.sketch(spec, m=m), m)})" for m in BITMAPS]
+    tagged = ", ".join(map(sql.tagged, columns))
+    y = f"({sql.number(f"concat_ws('|', 0, {tagged})")} & {(1 << 32) - 1}::BIGINT)"
+    parts.append(f"SELECT 'single' AS variant, 1 AS m, round(pow(2.0, {sql.trailing('bits')}) / {bits.PHI}, 2) AS cube_est FROM (SELECT bit_or(1::BIGINT << {sql.rho(y, 32)}) AS bits FROM flat)")
+    h = sql.number(f"concat_ws('|', lot, {tagged})")
+    lots = f"SELECT lot, bit_or(1::BIGINT << {sql.rho(f'({h} & {(1 << 32) - 1}::BIGINT)', 32)}) AS bits FROM (SELECT DISTINCT {', '.join(columns)} FROM flat), range(16) AS r(lot) GROUP BY lot"
+    parts.append(f"SELECT 'multihash' AS variant, 16 AS m, round(pow(2.0, sum({sql.trailing('bits')}) / 16.0) / {bits.PHI}, 2) AS cube_est FROM ({lots})")
+    return _with(name, " UNION ALL ".join(parts))
+
+
+def ablation(spark, sf, name: str, columns) -> DataFrame:
+    """The cube's estimate with each number of bitmaps; and the finest group-by counted by one bitmap and by many hashes."""
+    spec, path = SPECS[name], scratch(spark, "flat")
+    flatten(spark, sf, name).write.parquet(path)
+    flat = spark.read.parquet(path)
+    parts = [sketch.estimate(flat, spec, m, family="md5").agg(F.sum("est").alias("e")).select(F.lit("averaged").alias("variant"), F.lit(m).alias("m"), "e") for m in BITMAPS]
+    parts.append(sketch.count_single(flat, columns, family="md5").select(F.lit("single").alias("variant"), F.lit(1).alias("m"), F.col("est").alias("e")))
+    parts.append(sketch.count_multihash(flat, columns, 16, family="md5").select(F.lit("multihash").alias("variant"), F.lit(16).alias("m"), F.col("est").alias("e")))
+    return union(parts).select("variant", "m", F.round("e", 2).alias("cube_est"))
+
+
+for _name, _columns in (("w1", ("cust", "part")), ("w3", ("supp", "qty"))):
+    query(f"ablation_{_name}", _ablation_sql(_name, _columns))(lambda s, d, n=_name, c=_columns: ablation(s, d, n, c))
+
+
+# --- Hierarchies with two parents, and floating-point members -------------------------------------------------------
+
+TWO_PARENTS = CubeSpec((PLACE, Dimension("part", ("part", "brand", "type"), {"part": ("brand", "type")})))
+_TWO_SQL = f"SELECT f.*, p_type AS type FROM ({flat_sql('w1')}) f JOIN part ON p_partkey = f.part"
+
+
+def two_parents(spark, sf) -> DataFrame:
+    types = table(spark, sf, "part").select(F.col("p_partkey").alias("part"), F.col("p_type").alias("type"))
+    return flatten(spark, sf, "w1", keep=()).join(types, "part")
+
+
+@query("exact_alternatives", f"WITH flat AS MATERIALIZED ({_TWO_SQL}) " + " UNION ALL ".join(f"SELECT '{m}' AS way, * FROM ({sql.sizes(TWO_PARENTS)})" for m in ("expansion", "grouping_sets", "rollup")))
+def exact_alternatives(spark, sf):
+    """A part has a brand and a type, neither of which determines the other: all exact ways agree."""
+    flat = two_parents(spark, sf)
+    ways = {"expansion": exact.by_expansion, "grouping_sets": exact.by_grouping_sets, "rollup": exact.by_rollup}
+    return union(f(flat, TWO_PARENTS).select(F.lit(k).alias("way"), "*") for k, f in ways.items())
+
+
+STORED_TWO = lattice.subset(TWO_PARENTS, [("cust_nation", "brand"), ("cust_nation", "part"), ()])
+
+
+@query("answer_alternatives", f"SELECT cust_region, type, sum(l_quantity)::BIGINT AS sum_m, count(*) AS n_rows FROM (SELECT f.*, p_type AS type FROM ({flat_sql('w1', keep=', l_quantity')}) f JOIN part ON p_partkey = f.part) GROUP BY ALL")
+def answer_alternatives(spark, sf):
+    """Answers by type must come from stored parts, though a stored brand is smaller."""
+    types = table(spark, sf, "part").select(F.col("p_partkey").alias("part"), F.col("p_type").alias("type"))
+    path = scratch(spark, "cube")
+    materialize.build(_measured(spark, sf).join(types, "part"), TWO_PARENTS, "l_quantity", path, STORED_TWO)
+    nation = table(spark, sf, "nation").select(F.col("n_nationkey").alias("cust_nation"), F.col("n_regionkey").alias("cust_region"))
+    out = materialize.answer(spark, path, TWO_PARENTS, STORED_TWO, ["cust_region", "type"], {"cust_nation": nation, "part": types})
+    return out.select("cust_region", "type", "sum_m", "n_rows")
+
+
+DOUBLES = CubeSpec((Dimension("rate", ("rate", "rate_sign")), Dimension("line", ("line",))))
+_RATE = "CASE l_linenumber % 5 WHEN 0 THEN 'zero' WHEN 1 THEN 'zero' WHEN 2 THEN 'nan' WHEN 3 THEN NULL ELSE (l_orderkey % 11)::VARCHAR END"
+_DOUBLES_SQL = f"SELECT CASE WHEN rate = '0' THEN 'zero' ELSE rate END AS rate, CASE WHEN rate IS NULL THEN 'none' WHEN rate = 'nan' THEN 'nan' WHEN rate IN ('zero', '0') THEN 'zero' ELSE 'some' END AS rate_sign, line FROM (SELECT {_RATE} AS rate, l_suppkey AS line FROM lineitem)"
+
+
+def doubles(spark, sf) -> DataFrame:
+    """A dimension of doubles with both zeros, NaN and null."""
+    rate = F.expr("CASE l_linenumber % 5 WHEN 0 THEN 0.0D WHEN 1 THEN -0.0D WHEN 2 THEN double('NaN') WHEN 3 THEN NULL ELSE double(l_orderkey % 11) END")
+    rows = table(spark, sf, "lineitem").select(rate.alias("rate"), F.col("l_suppkey").alias("line"))
+    sign = F.when(F.col("rate").isNull(), "none").when(F.isnan("rate"), "nan").when(F.col("rate") == 0, "zero").otherwise("some")
+    return rows.select("rate", sign.alias("rate_sign"), "line")
+
+
+@query("exact_doubles", f"WITH flat AS MATERIALIZED ({_DOUBLES_SQL}) " + " UNION ALL ".join(f"SELECT '{m}' AS way, * FROM ({sql.sizes(DOUBLES)})" for m in ("expansion", "groupby", "grouping_sets", "rollup", "wide")))
+def exact_doubles(spark, sf):
+    """Both zeros are one member, as are all NaNs, in whichever way the cube is sized."""
+    flat = doubles(spark, sf)
+    ways = {"groupby": exact.by_groupby, "expansion": exact.by_expansion, "grouping_sets": exact.by_grouping_sets, "rollup": exact.by_rollup, "wide": lambda f, s: exact.by_expansion(f, s, wide=True)}
+    return union(f(flat, DOUBLES).select(F.lit(k).alias("way"), "*") for k, f in ways.items())
 
 
-query("figures_schema1")(lambda s, d: union(synthetic(s, "schema1", z) for z in (0, 1, 2)))
-query("figures_schema3")(lambda s, d: union(synthetic(s, "schema3", z) for z in (0, 1, 2)))
-query("figures_schema2")(lambda s, d: synthetic(s, "schema2", 1))
-for _z in (0, 2):
-    query(f"figures_schema2_{_z}")(lambda s, d, z=_z: synthetic(s, "schema2", z))
+@query("sketch_doubles", f"WITH flat AS MATERIALIZED (SELECT CASE WHEN rate = 'zero' THEN '0.0' WHEN rate = 'nan' THEN 'NaN' WHEN rate IS NULL THEN NULL ELSE rate || '.0' END AS rate, rate_sign, line FROM ({_DOUBLES_SQL})) " + sql.rounded(sql.read(DOUBLES, sql.sketch(DOUBLES)), {"est": 3}))
+def sketch_doubles(spark, sf):
+    return rounded(sketch.estimate(doubles(spark, sf), DOUBLES, family="md5"), est=3)
 
 
 # --- The cube itself ------------------------------------------------------------------------------------------------

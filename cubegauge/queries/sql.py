@@ -128,3 +128,23 @@ def scaled(spec: CubeSpec, sample: str, rows: str, combos: Sequence[GroupBy] | N
 
 def rounded(query: str, columns: dict[str, int], others: str = "gid, group_by") -> str:
     return f"SELECT {others}, " + ", ".join(f"round({c}, {k}) AS {c}" for c, k in columns.items()) + f" FROM ({query})"
+
+
+def portable_fact(spec: CubeSpec, sizes: dict[str, int], n_rows: int, z: float, name: str = "fact") -> list[str]:
+    """CTEs that end in ``name``: rows drawn by whole-number Zipf weights and md5."""
+    ctes, joins, columns = [], "", ["i.id"]
+    for d in spec.dims:
+        base = d.levels[0]
+        divisor = " * ".join((["sqrt(k)"] if 2 * z % 2 else ["1.0::DOUBLE"]) + ["k::DOUBLE"] * int(z))
+        ctes.append(f"{name}_w_{base} AS (SELECT k - 1 AS member, floor({1 << 40}.0::DOUBLE / ({divisor}))::BIGINT AS w FROM range(1, {sizes[base] + 1}) AS r(k))")
+        ctes.append(f"{name}_c_{base} AS MATERIALIZED (SELECT member, coalesce(sum(w) OVER (ORDER BY member ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS low FROM {name}_w_{base})")
+        key = number(f"concat_ws('|', '{base}', id)")
+        ctes.append(f"{name}_{base} AS MATERIALIZED (SELECT id, member AS {base} FROM (SELECT id, {key} % (SELECT sum(w)::BIGINT FROM {name}_w_{base}) AS u FROM range({n_rows}) AS r(id)) ASOF JOIN {name}_c_{base} ON u >= low)")
+        joins += f" JOIN {name}_{base} USING (id)"
+        columns.append(base)
+        inner = base
+        for parent in d.levels[1:]:
+            inner = f"({number(f"concat_ws('|', '{parent}', {inner})")} % {sizes[parent]})"
+            columns.append(f"{inner} AS {parent}")
+    ctes.append(f"{name} AS MATERIALIZED (SELECT {', '.join(columns)} FROM range({n_rows}) AS i(id){joins})")
+    return ctes

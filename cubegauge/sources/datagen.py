@@ -6,6 +6,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.hashing import md5_number
 from ..plans.model import CubeSpec
 
 
@@ -42,6 +43,44 @@ def zipf_fact(spark: SparkSession, spec: CubeSpec, sizes: dict[str, int], n_rows
     return df.drop("id")
 
 
+#: Weight of the most frequent member of a portable draw.
+TOP_WEIGHT = 1 << 40
+
+
+def portable_weights(n: int, z: float) -> np.ndarray:
+    """Whole-number Zipf weights of n members; z is a multiple of one half, so that any engine computes the same."""
+    if z < 0 or 2 * z != int(2 * z):
+        raise ValueError("z must be a multiple of one half")
+    k = np.arange(1, n + 1, dtype=float)
+    divisor = np.sqrt(k) if 2 * z % 2 else np.ones(n)
+    for _ in range(int(z)):
+        divisor = divisor * k
+    return np.floor(TOP_WEIGHT / divisor).astype(np.int64)
+
+
+def portable_fact(spark: SparkSession, spec: CubeSpec, sizes: dict[str, int], n_rows: int, z: float) -> DataFrame:
+    """``id`` and the levels of ``n_rows`` rows, Zipf-drawn by whole-number weights and md5, the same in any engine.
+
+    A row's finest members are found by binary search among cumulative weights, a literal array of the dimension's
+    size; parents are hashes of their children.
+    """
+    df = spark.range(n_rows)
+    for d in spec.dims:
+        base = d.levels[0]
+        cum = np.cumsum(portable_weights(sizes[base], z))
+        find = (
+            f"aggregate(sequence(1, {len(cum).bit_length()}), named_struct('lo', 0, 'hi', {len(cum) - 1}), "
+            "(s, x) -> if(s.lo >= s.hi, s, if(element_at(cum, int((s.lo + s.hi) div 2) + 1) <= u, "
+            "named_struct('lo', int((s.lo + s.hi) div 2) + 1, 'hi', s.hi), named_struct('lo', s.lo, 'hi', int((s.lo + s.hi) div 2)))), s -> bigint(s.lo))"
+        )
+        u = F.pmod(md5_number(F.concat_ws("|", F.lit(base), F.col("id").cast("string"))), F.lit(int(cum[-1])))
+        literal = f"cast(split('{','.join(map(str, cum))}', ',') as array<bigint>)"
+        df = df.withColumn("_u", u).withColumn(base, F.expr(f"element_at(transform(array({literal}), cum -> element_at(transform(array(_u), u -> {find}), 1)), 1)")).drop("_u")
+        for child, parent in zip(d.levels, d.levels[1:]):
+            df = df.withColumn(parent, F.pmod(md5_number(F.concat_ws("|", F.lit(parent), F.col(child).cast("string"))), F.lit(sizes[parent])))
+    return df
+
+
 def skew_key(key: Column, size: int, z: int) -> Column:
     """Integer remap of keys 0..size-1 that crowds them toward 0 as z grows; 0 leaves them as they are."""
     if size ** (z + 1) >= 1 << 63:

@@ -23,28 +23,31 @@ def save_period(sketch: DataFrame, path: str, period: str) -> None:
     sketch.withColumn("period", F.lit(period)).write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("period").parquet(path)
 
 
-def union_periods(periods: DataFrame, first, last) -> DataFrame:
-    """Bitmaps of all periods from ``first`` to ``last``: retention without counters, where blocks align with periods."""
-    kept = periods.where(F.col("period").between(F.lit(first), F.lit(last)))
+def union_periods(periods: DataFrame, first, last=None) -> DataFrame:
+    """Bitmaps of all periods from ``first`` (to ``last``): retention without counters, where blocks align with periods."""
+    kept = periods.where(F.col("period") >= F.lit(first))
+    if last is not None:
+        kept = kept.where(F.col("period") <= F.lit(last))
     return kept.groupBy("gid", "lot").agg(F.bit_or("bits").alias("bits"))
 
 
-def applied(spark: SparkSession, ledger: str) -> set[str]:
-    try:
-        return {r.batch_id for r in spark.read.schema("batch_id string").parquet(ledger).distinct().collect()}
-    except Exception as why:
-        if "PATH_NOT_FOUND" in str(why):
-            return set()
-        raise
+def _exists(spark: SparkSession, path: str) -> bool:
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return place.getFileSystem(spark._jsc.hadoopConfiguration()).exists(place)
+
+
+def applied(spark: SparkSession, ledger: str, batch_id: str) -> bool:
+    """Whether the ledger has this batch: one look at its own folder, however many batches there are."""
+    return _exists(spark, f"{ledger}/batch_id={batch_id}/_SUCCESS")
 
 
 def apply_once(spark: SparkSession, path: str, ledger: str, batch_id: str, counters: Callable[[], DataFrame]) -> bool:
-    """Append a batch's counters unless the ledger has it. The counters are keyed by batch, so a retry replaces them."""
-    if batch_id in applied(spark, ledger):
+    """Add a batch's counters unless the ledger has it. The counters are keyed by batch, so a retry replaces them."""
+    if applied(spark, ledger, batch_id):
         return False
     rows = counters().withColumn("batch_id", F.lit(batch_id))
     rows.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("batch_id").parquet(path)
-    spark.createDataFrame([(batch_id,)], "batch_id string").write.mode("append").parquet(ledger)
+    spark.range(0, 1, 1, 1).select(F.current_timestamp().alias("applied_at")).write.mode("overwrite").parquet(f"{ledger}/batch_id={batch_id}")
     return True
 
 

@@ -10,8 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.bits import one_bit, rho
 from ..functions.hashing import lot_and_bits
 from ..plans.model import CubeSpec
-from ..operators.expansion import _per_dimension, _picked, crossed
-from ..functions import hashing
+from ..operators.expansion import expand_hashes
 from ..sources import store
 
 
@@ -23,15 +22,8 @@ def event_stream(spark: SparkSession, path: str, schema, watermark: str = "1 day
 
 def hit_rows(rows: DataFrame, spec: CubeSpec, m: int, length: int, keep: list[str], family: str = "md5") -> DataFrame:
     """``keep`` columns and ``gid, lot, bit`` of every row and group-by; works on streams and tables."""
-    if family == "md5":
-        arrays = _per_dimension(spec, lambda c, i: hashing.tagged_text(c), F.lit("A"))
-        key = hashing.md5_number(F.concat_ws("|", F.col("gid").cast("string"), *_picked(spec)))
-    else:
-        arrays = _per_dimension(spec, lambda c, i: hashing.member_hash(c, i, 42), F.lit(0).cast("long"))
-        key = hashing.non_negative(F.xxhash64("gid", *_picked(spec)))
     lot, y = lot_and_bits(F.col("h"), m, length)
-    hashed = crossed(rows.select(*keep, *arrays), spec, None).select(*keep, "gid", key.alias("h"))
-    return hashed.select(*keep, "gid", lot.alias("lot"), rho(y, length).alias("bit"))
+    return expand_hashes(rows, spec, family=family, keep=keep).select(*keep, "gid", lot.alias("lot"), rho(y, length).alias("bit"))
 
 
 def windowed_sketch(stream: DataFrame, spec: CubeSpec, width: str, slide: str | None = None, m: int = 64, length: int = 32) -> DataFrame:

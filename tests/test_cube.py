@@ -208,3 +208,119 @@ def test_advice():
     assert advice.recommend(True, True, True, False) == "sketch"
     assert advice.recommend(False, False, True, False) == "analytic"
     assert advice.recommend(False, False, False, True) == "sampling"
+
+
+def test_both_zeros_and_all_nans_are_one_member(spark):
+    rows = [(x, y) for x in (0.0, -0.0, float("nan"), None, 1.5) for y in (1, 2)]
+    for kind in ("double", "float"):
+        df = spark.createDataFrame(rows, "a double, b int").withColumn("a", F.col("a").cast(kind))
+        want = {"()": 1, "a": 4, "b": 2, "a,b": 8}
+        for size in (exact.by_expansion, exact.by_groupby, exact.by_grouping_sets, exact.by_rollup, lambda f, s: exact.by_expansion(f, s, wide=True)):
+            assert table(size(df, TINY)) == want
+        one = df.where("a = 0 and b = 1")
+        for family in hashing.FAMILIES:
+            assert sketch.build(one, TINY, family=family).count() == 4
+        assert {r.hits for r in counters.build(one, TINY).collect()} == {2}
+
+
+def test_two_parents_of_one_child(spark):
+    spec = CubeSpec((Dimension("part", ("part", "brand", "type"), {"part": ("brand", "type")}), Dimension("b", ("b",))))
+    rows = [(p, p % 5, p % 3, b) for p in range(30) for b in range(4) if (p + b) % 7]
+    df = spark.createDataFrame(rows, "part int, brand int, type int, b int")
+    truth = table(exact.by_groupby(df, spec))
+    assert truth["brand"] == 5 and truth["type"] == 3
+    assert table(exact.by_rollup(df, spec)) == truth
+    groups = {g.label: g for g in spec.groupbys()}
+    up = {name: exact.parent_of(spec, g) for name, g in groups.items()}
+    assert up["type"] in (groups["part"].gid, groups["type,b"].gid) and up["brand"] != groups["type"].gid
+    stored = [groups["brand"], groups["part"]]
+    assert materialize.source_for(spec, stored, ["type"]).label == "part"
+    assert materialize.source_for(spec, [groups["brand"]], ["type"]) is None
+
+
+def test_measures_of_nothing_are_null(spark):
+    none = spark.createDataFrame([], "a int, b int")
+    est, size = sketch.estimate(none, TINY), exact.by_expansion(none, TINY)
+    errors = {r.group_by: r.rel_err for r in accuracy.relative_error(est, size).collect()}
+    assert errors["a"] is None and errors["()"] == -1
+    assert accuracy.blowup(size, F.lit(0), "size").first().blowup is None
+    assert {r.dup_ratio for r in accuracy.duplicate_ratio(size, F.lit(0)).collect()} == {None, 0.0}
+    assert accuracy.combined_error(accuracy.relative_error(est, size).where("group_by <> '()'")).first().combined is None
+
+
+def test_expansion_uses_all_cores(spark, sf, tmp_path, monkeypatch):
+    """A fact of one file spreads before the lattice multiplies it; what is wide, small or streaming stays."""
+    from cubegauge.operators import expansion
+
+    flat = flatten(spark, sf, "w1")
+    monkeypatch.setattr(expansion, "EXPANDED_BYTES", 1 << 14)
+    plan = sketch.build(flat, W1)._jdf.queryExecution().executedPlan().toString()
+    assert "REPARTITION_BY_NUM" in plan and plan.count("lineitem.parquet") == 1
+    monkeypatch.setattr(expansion, "EXPANDED_BYTES", 1 << 40)
+    assert "REPARTITION_BY_NUM" not in sketch.build(flat, W1)._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.parametrize("name", ["w1", "w2"])
+def test_sketch_of_a_star_scans_the_fact_once(spark, sf, name):
+    from cubegauge.plans.workloads import SPECS
+
+    plan = sketch.build(flatten(spark, sf, name), SPECS[name])._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("lineitem.parquet") == 1 and "BatchEvalPython" not in plan
+
+
+def test_closed_form_reads_no_fact(spark):
+    spec, sizes, n = SYNTHETIC["schema1"]
+    rows = [(i, k + 1, sizes[c]) for i, d in enumerate(spec.dims) for k, c in enumerate(d.levels)]
+    plan = analytic.estimate(spark, spec, literals(spark, rows, "dim int, level int, n_distinct long"), F.lit(n))._jdf.queryExecution().executedPlan().toString()
+    assert "FileScan" not in plan
+
+
+def test_samples_are_drawn_below_the_joins(spark, sf):
+    from cubegauge.queries import methods
+
+    plan = methods.sample_flat(spark, sf, "w2", 100)._jdf.queryExecution().executedPlan().toString()
+    top, join = plan.index("TakeOrderedAndProject"), plan.index("HashJoin")
+    assert top > join  # further down the tree
+
+
+def test_blocks_that_are_not_chosen_are_not_read(spark, tmp_path):
+    path = str(tmp_path / "t")
+    spark.range(4000).withColumn("part", F.col("id") % 40).repartition(40, "id").write.parquet(path)
+    some = sampling.draw_blocks(spark, path, 0.3)
+    whole = spark.read.parquet(path)
+    assert 0 < len(some.inputFiles()) < len(whole.inputFiles()) and set(some.inputFiles()) < set(whole.inputFiles())
+    assert some.exceptAll(whole).isEmpty() and sampling.draw_blocks(spark, path, 0.0).count() == 0
+    kept = str(tmp_path / "p")
+    whole.repartition("part").write.partitionBy("part").parquet(kept)
+    chosen = sampling.draw_partitions(spark.read.parquet(kept), "part", 0.3)
+    plan = chosen._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [isnotnull(part" in plan or "PartitionFilters: [(cast(conv" in plan
+    assert 0 < chosen.select("part").distinct().count() < 40 and chosen.count() == 100 * chosen.select("part").distinct().count()
+
+
+def test_sampling_overestimates_where_rows_repeat(spark):
+    from cubegauge.queries import methods
+
+    got = {r.group_by: (r.est, r.actual) for r in methods.sample_projection_large(spark, "").collect()}
+    assert got["value"][0] > 1.9 * got["value"][1]
+
+
+def test_portable_draws_follow_their_weights(spark):
+    spec, sizes, _ = SYNTHETIC["schema3"]
+    w = datagen.portable_weights(100, 1.5)
+    assert w[0] == 1 << 40 and w[3] == (1 << 40) // 8
+    fact = datagen.portable_fact(spark, spec, sizes, 40_000, 1.5)
+    seen = {r.d0: r["count"] for r in fact.groupBy("d0").count().collect()}
+    for k in (0, 1, 4):
+        want = 40_000 * w[k] / w.sum()
+        assert abs(seen[k] - want) < 6 * want**0.5
+    with pytest.raises(ValueError):
+        datagen.portable_weights(10, 0.3)
+
+
+def test_biased_in_the_mean(spark, sf):
+    """Samples of a cube with repeats overshoot on average, by far more than their spread."""
+    flat = flatten(spark, sf, "w3")
+    r = sampling.bias(flat, W3, 200, range(30)).first()
+    actual = exact.by_expansion(flat, W3).agg(F.sum("size")).first()[0]
+    assert r.draws == 30 and r.mean_est - actual > 3 * r.sd_est

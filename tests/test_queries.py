@@ -9,6 +9,7 @@ import __spark_entry__ as entry
 
 NAMES = [
     "lattice_w1", "subcube_estimate_w1", "exact_w3_z2", "analytic_w1_domain", "sample_est_w3_100", "sketch_w1", "counters_removed_w1",
+    "exact_doubles", "sketch_doubles", "exact_alternatives", "answer_alternatives", "ablation_w3", "sample_partitions", "sample_projection_large", "agg_mode",
     "retention_65_weeks", "retention_union_weeks", "err_relative_w1", "answer_rolled_up", "agg_salted", "join_asof_snapshot", "win_range_frame", "stream_tumbling_sketch",
 ]
 
@@ -51,7 +52,7 @@ def test_large_cube_has_all_skews(spark, sf, monkeypatch):
     for name, run in entry.queries().items():
         if name.startswith(("compare_w2z", "figures_schema2")):
             run(spark, sf)
-    assert sorted(seen) == [("schema2", z) for z in (0, 1, 2)] + [("w2", z) for z in (0, 1, 2, 3)]
+    assert sorted(seen) == [("schema2", z) for z in (0, 0.5, 1, 1.5, 2)] + [("w2", z) for z in (0, 1, 2, 3)]
 
 
 def test_registry():

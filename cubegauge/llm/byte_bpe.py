@@ -1,27 +1,43 @@
-"""Byte-level BPE encoding and decoding by folding ranked merges over the bytes of distinct words.
+"""Byte-level BPE encoding and decoding by higher-order functions that fold ranked merges over distinct words.
 
-Two forms of one method. ``encode_words`` is Spark higher-order functions: a word's pieces are an array of binaries,
-each step joins the neighbouring pair of the lowest rank, and the ranks are a literal map, cut into small buckets
-because Spark looks literal maps up in turn. It serves tables of distinct words. ``encode_texts`` serves whole
-corpora: it folds the same merges over the distinct words of an Arrow batch, since joining ids back to each of a
-corpus's word occurrences would shuffle several times the corpus.
+A word's pieces are an array of binaries; each step of the fold joins the neighbouring pair of the lowest rank, which
+it looks up in a literal map (cut into small buckets, because Spark searches literal maps in turn). Decoding
+concatenates the binary pieces of the ids.
+
+Over a corpus, words are counted first. The most frequent ones, as many as a byte bound holds, are folded once each and
+broadcast; every text is cut into words, which numpy looks up there. What a text has of rarer words travels beside
+it as an array of distinct words that the same fold encodes in the same task, so neither texts nor ids are shuffled.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
+import json
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
+from typing import NamedTuple
 
-from pyspark.sql import Column, DataFrame
+import numpy as np
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_arrow, read_table
+from .common import discard, map_arrow, read_table, staged
+from .word_split import gathered, joined, small_parts, word_keys, words_of
 
-#: Words whose codes a worker remembers; beyond that it starts over.
-REMEMBERED_WORDS = 100_000
+#: Bound of the table of frequent words, by the most that each of them can take.
+FREQUENT_BYTES = 64 << 20
+#: Words over so many bytes are folded in Python with a heap, since the array fold takes the square of the length.
+LONG_WORD = 512
+#: Buckets of the literal rank map.
+BUCKETS = 8192
+#: Distinct words that a task counts before it passes them on.
+COUNTED_WORDS = 200_000
+#: Words that one task folds.
+WORDS_PER_TASK = 20_000
+#: Stands for a rare word among decimal ids; each entry ends with a blank.
+GAP = b"# "
 
 
 @lru_cache(maxsize=2)
@@ -78,102 +94,283 @@ def _merge_long(word: bytes, ranks: dict[bytes, int]) -> list[int]:
     return [ranks[word[i : end[i]]] for i in range(n) if alive[i]]
 
 
-def _encode(path: str, pattern: str, with_ids: bool):
+# --- Higher-order functions -----------------------------------------------------------------------------------------
+
+
+@lru_cache(maxsize=2)
+def rank_map_sql(path: str) -> str:
+    """SQL of the literal rank map: an array of maps from hexadecimal piece to rank, by the piece's crc32."""
+    buckets: list[dict[str, int]] = [{} for _ in range(BUCKETS)]
+    for piece, rank in load_ranks(path).items():
+        buckets[zlib.crc32(piece) % BUCKETS][piece.hex().upper()] = rank
+    # One literal text that is parsed while the plan is made, in place of an expression for each entry.
+    return f"from_json('{json.dumps(buckets, separators=(',', ':'))}', 'array<map<string, int>>')"
+
+
+@lru_cache(maxsize=2)
+def pieces_sql(path: str) -> str:
+    """SQL of a literal array of hexadecimal pieces, by rank; ranks without a piece are empty."""
+    ranks = load_ranks(path)
+    pieces = [""] * (max(ranks.values(), default=-1) + 1)
+    for piece, rank in ranks.items():
+        pieces[rank] = piece.hex().upper()
+    return "split('" + ",".join(pieces) + "', ',')"
+
+
+def _let(name: str, value: str, body: str) -> str:
+    return f"element_at(transform(array({value}), {name} -> {body}), 1)"
+
+
+def fold_sql(word: str) -> str:
+    """SQL of the ids of one binary ``word``; the rank map is bound to ``t``.
+
+    The state holds the cuts ``c`` between pieces (1-based starts and the end) and the ranks ``r`` of neighbouring
+    pairs, with a null to either side. A step finds the first pair of the lowest rank, takes out the cut inside it,
+    and looks up the two pairs that this makes.
+    """
+    rank = lambda x: f"try_element_at(element_at(t, int(crc32({x}) % {BUCKETS}) + 1), hex({x}))"
+    piece = lambda a, z: f"substring(w, element_at(s.c, {a}), element_at(s.c, {z}) - element_at(s.c, {a}))"
+    pairs = f"transform(sequence(1, octet_length(w) - 1), i -> {rank('substring(w, i, 2)')})"
+    start = f"named_struct('c', sequence(1, octet_length(w) + 1), 'r', concat(array(int(null)), {pairs}, array(int(null))))"
+    made = f"array(if(q > 2, {rank(piece('q - 2', 'q + 1'))}, null), if(q + 1 < size(s.r), {rank(piece('q - 1', 'q + 2'))}, null))"
+    merged = (
+        "named_struct('c', concat(slice(s.c, 1, q - 1), slice(s.c, q + 1, size(s.c))), "
+        f"'r', concat(slice(s.r, 1, q - 2), {made}, slice(s.r, q + 2, size(s.r))))"
+    )
+    step = _let("q", "int(array_position(s.r, array_min(s.r)))", f"if(q is null, s, {merged})")
+    ids = f"transform(sequence(1, size(s.c) - 1), k -> {rank(piece('k', 'k + 1'))})"
+    fold = f"aggregate(sequence(1, octet_length(w) - 1), {start}, (s, k) -> {step}, s -> {ids})"
+    whole = _let("one", rank("w"), f"if(one is not null or octet_length(w) = 1, array(one), {fold})")
+    return _let("w", word, f"if(octet_length(w) = 0, cast(array() as array<int>), {whole})")
+
+
+def decoded_sql(ids: str) -> str:
+    """SQL of the bytes that an array of ids stands for; the literal array of pieces is bound to ``d``."""
+    return f"unhex(array_join(transform({ids}, x -> element_at(d, x + 1)), ''))"
+
+
+def encode_words(words: DataFrame, path: str, column: str = "word") -> DataFrame:
+    """Add ``ids`` to a table of words (strings or binaries). Null words have null ids, empty ones none."""
+    return words.withColumn("ids", F.expr(_let("t", rank_map_sql(path), fold_sql(f"cast({column} as binary)"))))
+
+
+def decode_ids(encoded: DataFrame, path: str, column: str = "ids") -> DataFrame:
+    """Add ``decoded`` (binary): the pieces of each id, concatenated. A null array decodes to null."""
+    return encoded.withColumn("decoded", F.expr(_let("d", pieces_sql(path), decoded_sql(column))))
+
+
+# --- Words of a corpus ----------------------------------------------------------------------------------------------
+
+
+def _counted(pattern: str):
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        known: dict[bytes, int] = {}
+
+        def out():
+            return pa.RecordBatch.from_arrays([pa.array(list(known), pa.binary()), pa.array(list(known.values()), pa.int64())], names=["word", "n"])
+
+        for b in small_parts(batches, 0):
+            raw, texts = joined(b.column(0))
+            data = raw.tobytes()
+            edges = words_of(data, texts[:-1], pattern)
+            keys = word_keys(raw, edges)
+            _, first, counts = np.unique(keys, return_index=True, return_counts=True)
+            short = edges[first + 1] - edges[first] <= LONG_WORD
+            first, counts = first[short], counts[short]
+            # Words whose hashes clash count as one here; counts only choose which words are looked up where.
+            for s, e, n in zip(edges[first].tolist(), edges[first + 1].tolist(), counts.tolist()):
+                word = data[s:e]
+                known[word] = known.get(word, 0) + n
+            if len(known) > COUNTED_WORDS:
+                yield out()
+                known = {}
+        if known:
+            yield out()
+
+    return run
+
+
+def count_words(documents: DataFrame, pattern: str) -> DataFrame:
+    """``(word, n)``: distinct words of all texts, as binaries, and how often they occur; tasks pre-aggregate."""
+    parts = map_arrow(documents.select("text"), _counted(pattern), "word binary, n long")
+    return parts.groupBy("word").agg(F.sum("n").alias("n"))
+
+
+class Frequent(NamedTuple):
+    """Encoded words in the order of their hashes: where their decimal ids and decoded bytes stand, with both blobs."""
+
+    keys: np.ndarray
+    ids: np.ndarray
+    id_edges: np.ndarray
+    pieces: np.ndarray
+    piece_edges: np.ndarray
+
+
+def frequent_words(words: DataFrame, path: str, most_bytes: int = FREQUENT_BYTES) -> Frequent:
+    """The most frequent of staged ``words(word, n)``, encoded, as many as surely take no more than ``most_bytes``.
+
+    A word takes at most 7 bytes for each of its own (an id of five digits and a blank for every byte, and the byte)
+    and 24 for its key and places. The level at which the bound is met is taken in part, by hash.
+    """
+    import pyarrow as pa
+
+    weight = F.octet_length("word") * 7 + 24
+    level = F.floor(F.log2(F.col("n").cast("double")) * 16)
+    steps = words.groupBy(level.alias("level")).agg(F.sum(weight).alias("bytes"), F.count("*").alias("words")).orderBy(F.desc("level")).collect()
+    left, count, least, share = most_bytes, 0, None, 0.0
+    for r in steps:
+        least, share = r.level, min(1.0, left / r.bytes)
+        count += int(r.words * share)
+        left -= r.bytes
+        if left <= 0:
+            break
+    if least is None:
+        none = pa.array([], pa.binary())
+        return _table(none, none, none)
+    part = F.pmod(F.xxhash64("word"), F.lit(1000)) < int(950 * share if share < 1 else 1000)
+    chosen = words.where((level > least) | ((level == least) & part)).select("word")
+    coded = decode_ids(encode_words(chosen.repartition(max(1, -(-count // WORDS_PER_TASK))), path), path)
+    texts = F.encode(F.concat(F.array_join("ids", " "), F.lit(" ")), "UTF-8").alias("ids")
+    stored = staged(coded.select("word", texts, "decoded"), "frequent-words")
+    found = stored.toArrow()
+    discard(stored)
+    return _table(*(found.column(c).combine_chunks() for c in ("word", "ids", "decoded")))
+
+
+def _table(words, ids, decoded) -> Frequent:
+    """From Arrow columns: words, their decimal ids (a blank after each) and their decoded bytes."""
+    keys = word_keys(*joined(words))
+    # Of words whose hashes clash one is kept; the others are told apart by their bytes and count as rare.
+    keys, order = np.unique(keys, return_index=True)
+
+    def sorted_blob(column, last: bytes) -> tuple[np.ndarray, np.ndarray]:
+        raw, edges = joined(column)
+        sizes = np.diff(edges)[order]
+        blob = gathered(raw, edges[:-1][order], sizes)
+        return np.concatenate([blob, np.frombuffer(last, np.uint8)]), np.concatenate([[0], np.cumsum(np.append(sizes, len(last)))])
+
+    return Frequent(keys, *sorted_blob(ids, GAP), *sorted_blob(decoded, b""))
+
+
+# --- Texts ----------------------------------------------------------------------------------------------------------
+
+LOOKED_UP = "row {0}, ids_text binary, known binary, gaps array<int>, rare array<binary>"
+
+
+def _looked_up(shared, pattern: str):
+    """Ids of frequent words, with marks for others; decoded bytes of the former, and where the others belong."""
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        table: Frequent = shared.value
+
+        def binaries(blob: np.ndarray, edges: np.ndarray, kind=pa.binary()):
+            return pa.BinaryArray.from_buffers(kind, len(edges) - 1, [None, pa.py_buffer(edges.astype(np.int32)), pa.py_buffer(np.ascontiguousarray(blob))])
+
+        for b in small_parts(batches, 1):
+            raw, texts = joined(b.column(1))
+            edges = words_of(raw.tobytes(), texts[:-1], pattern)
+            starts, sizes = edges[:-1], np.diff(edges)
+            code = np.full(len(starts), len(table.keys), np.int64)
+            if len(starts) and len(table.keys):
+                kinds, back = np.unique(word_keys(raw, edges), return_inverse=True)
+                at = np.minimum(np.searchsorted(table.keys, kinds), len(table.keys) - 1)
+                code = np.where(table.keys[at] == kinds, at, len(table.keys))[back]
+            # Known are words whose decoded bytes are the text's own; this also tells apart words of equal hashes.
+            code[np.diff(table.piece_edges)[code] != sizes] = len(table.keys)
+            own = np.diff(table.piece_edges)[code]
+            known = code < len(table.keys)
+            told = gathered(table.pieces, table.piece_edges[code], own)
+            differs = told != raw[np.repeat(known, sizes)]
+            if differs.any():
+                wrong = np.unique(np.repeat(np.arange(len(code)), own)[differs])
+                code[wrong] = len(table.keys)
+                known = code < len(table.keys)
+                own = np.diff(table.piece_edges)[code]
+                told = gathered(table.pieces, table.piece_edges[code], own)
+            width = np.diff(table.id_edges)[code]
+            words = np.searchsorted(starts, texts)
+            rare = np.flatnonzero(~known)
+            rare_edges = np.concatenate([[0], np.cumsum(sizes[rare])])
+            told_at, ids_at = (np.concatenate([[0], np.cumsum(x)]) for x in (own, width))
+            of = np.searchsorted(rare, words)
+            owner = np.searchsorted(words, rare, "right") - 1
+            yield pa.RecordBatch.from_arrays(
+                [
+                    b.column(0), binaries(gathered(table.ids, table.id_edges[code], width), ids_at[words]), binaries(told, told_at[words]),
+                    pa.ListArray.from_arrays(pa.array(of, pa.int32()), pa.array(told_at[rare] - told_at[words[owner]], pa.int32())),
+                    pa.ListArray.from_arrays(pa.array(of, pa.int32()), binaries(gathered(raw, starts[rare], sizes[rare]), rare_edges)),
+                ],
+                names=["row", "ids_text", "known", "gaps", "rare"],
+            )
+
+    return run
+
+
+def _assembled(path: str, with_ids: bool):
+    """Whole sequences: ids and bytes of rare words put where their marks are."""
+
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
-        import regex
 
-        ranks = load_ranks(path)
-        pieces = {i: b for b, i in ranks.items()}
-        split = regex.compile(pattern).findall
-        known: dict[str, tuple[str, int, bytes]] = {}
         for b in batches:
-            counts, ids, codes, decoded = [], [], [], []
-            for text in b.column(1).to_pylist():
-                words = split(text or "")
-                if len(known) > REMEMBERED_WORDS:
-                    known.clear()
-                for w in set(words).difference(known):
-                    code = merge_word(w.encode(), ranks)
-                    known[w] = (" ".join(map(str, code)), len(code), b"".join([pieces[i] for i in code]))
-                found = [known[w] for w in words]
-                joined = " ".join([f[0] for f in found])
-                counts.append(sum([f[1] for f in found]))
-                codes.append(hashlib.sha256(joined.encode()).hexdigest())
-                decoded.append(hashlib.sha256(b"".join([f[2] for f in found])).hexdigest())
+            counts, codes, hashes, decoded = [], [], [], []
+            columns = (b.column(c).to_pylist() for c in ("ids_text", "known", "gaps", "rare", "rare_ids", "rare_bytes"))
+            for text, known, gaps, rare, rare_ids, rare_bytes in zip(*columns):
+                if rare:
+                    for k, found in enumerate(rare_ids):
+                        if found is None:
+                            rare_ids[k] = _merge_long(rare[k], load_ranks(path))
+                            rare_bytes[k] = b"".join(_pieces(path)[i] for i in rare_ids[k])
+                    ids = text.split(GAP)
+                    text = b"".join(x for pair in zip(ids, [" ".join(map(str, r)).encode() + b" " for r in rare_ids] + [b""]) for x in pair)
+                    cuts = [0, *gaps, len(known)]
+                    known = b"".join(x for pair in zip([known[i:j] for i, j in zip(cuts, cuts[1:])], [*rare_bytes, b""]) for x in pair)
+                counts.append(text.count(b" "))
+                text = text[:-1]
+                hashes.append(hashlib.sha256(text).hexdigest())
+                decoded.append(hashlib.sha256(known).hexdigest())
                 if with_ids:
-                    ids.append([int(i) for i in joined.split()])
-            columns = [b.column(0), pa.array(counts, pa.int64()), pa.array(codes, pa.string()), pa.array(decoded, pa.string())]
-            names = ["row", "n_tokens", "ids_sha256", "decoded_sha256"]
+                    codes.append(np.array(text.split(), np.int32))
+            out = [b.column("row"), pa.array(counts, pa.int64()), pa.array(hashes, pa.string()), pa.array(decoded, pa.string())]
             if with_ids:
-                columns.append(pa.array(ids, pa.list_(pa.int32())))
-                names.append("ids")
-            yield pa.RecordBatch.from_arrays(columns, names=names)
+                edges = pa.array(np.cumsum([0, *map(len, codes)]), pa.int32())
+                out.append(pa.ListArray.from_arrays(edges, pa.array(np.concatenate(codes) if codes else np.zeros(0, np.int32))))
+            yield pa.RecordBatch.from_arrays(out, names=["row", "n_tokens", "ids_sha256", "decoded_sha256", "ids"][: len(out)])
 
     return run
 
 
+@lru_cache(maxsize=2)
+def _pieces(path: str) -> dict[int, bytes]:
+    return {i: b for b, i in load_ranks(path).items()}
+
+
 def encode_texts(documents: DataFrame, path: str, pattern: str, with_ids: bool = True, keep: str | None = None) -> DataFrame:
     """Encode every row's whole text; ``row`` holds the input row (or just column ``keep`` of it).
 
-    Null and empty texts have no tokens. Returns counts, the SHA-256 of the ids (decimal, joined by spaces), the
-    SHA-256 of the bytes decoded from those ids, and the ids themselves on request. ``path`` names a rank file that
-    every executor has.
+    Null and empty texts have no tokens; repeated rows are encoded each; an empty table gives an empty one. Returns
+    counts, the SHA-256 of the ids (decimal, joined by spaces), the SHA-256 of the bytes decoded from those ids, and
+    the ids themselves on request. ``path`` names a rank file that the driver and every executor have; ``pattern``
+    must cover its texts. Words over ``LONG_WORD`` bytes are folded in Python.
     """
+    words = staged(count_words(documents, pattern), "counted-words")
+    shared = documents.sparkSession.sparkContext.broadcast(frequent_words(words, path))
+    discard(words)
     row = (F.col(keep) if keep else F.struct("*")).alias("row")
     frame = documents.select(row, F.col("text").alias("_text"))
     kind = frame.schema["row"].dataType.simpleString()
+    found = map_arrow(frame, _looked_up(shared, pattern), LOOKED_UP.format(kind))
+    # Both literals are bound once for a row; rows without a rare word have nothing to fold.
+    fold = _let("t", rank_map_sql(path), f"transform(rare, x -> if(octet_length(x) > {LONG_WORD}, null, {fold_sql('x')}))")
+    found = found.withColumn("rare_ids", F.expr(f"if(size(rare) = 0, cast(array() as array<array<int>>), {fold})"))
+    told = _let("d", pieces_sql(path), f"transform(rare_ids, x -> {decoded_sql('x')})")
+    found = found.withColumn("rare_bytes", F.expr(f"if(size(rare) = 0, cast(array() as array<binary>), {told})"))
     schema = f"row {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
-    return map_arrow(frame, _encode(path, pattern, with_ids), schema)
-
-
-def decode_ids(encoded: DataFrame, path: str, column: str = "ids") -> DataFrame:
-    """Add ``decoded`` (binary): the pieces of each id, concatenated. A null array decodes to null."""
-    table = sorted(load_ranks(path).items(), key=lambda x: x[1])
-    blob, cuts = b"".join(p for p, _ in table), [0]
-    for p, _ in table:
-        cuts.append(cuts[-1] + len(p))
-    # One literal for all pieces and one for their ends; array elements are reached in constant time.
-    piece = f"transform({column}, i -> substring(t.pieces, element_at(t.cuts, i + 1) + 1, element_at(t.cuts, i + 2) - element_at(t.cuts, i + 1)))"
-    small = encoded.sparkSession.createDataFrame([(bytearray(blob), cuts)], "pieces binary, cuts array<int>").select(F.struct("pieces", "cuts").alias("t"))
-    joined = encoded.crossJoin(F.broadcast(small))  # one row
-    return joined.withColumn("decoded", F.expr(f"unhex(array_join(transform({piece}, p -> hex(p)), ''))")).drop("t")
-
-
-def rank_buckets(path: str, buckets: int = 8192) -> list[dict[bytes, int]]:
-    out: list[dict[bytes, int]] = [{} for _ in range(buckets)]
-    for piece, rank in load_ranks(path).items():
-        out[zlib.crc32(piece) % buckets][piece] = rank
-    return out
-
-
-def encode_words(words: DataFrame, path: str, column: str = "word") -> DataFrame:
-    """Add ``ids`` to a table of distinct words (strings), by higher-order functions only."""
-    buckets = rank_buckets(path)
-    spark = words.sparkSession
-    rows = [(i, {bytes(k): v for k, v in b.items()}) for i, b in enumerate(buckets)]
-    table = spark.createDataFrame(rows, "i int, m map<binary, int>").agg(F.sort_array(F.collect_list(F.struct("i", F.map_entries("m").alias("m")))).alias("t"))
-    literal = table.select(F.expr("transform(t, x -> map_from_entries(x.m))").alias("_ranks"))
-    rank = f"element_at(element_at(_ranks, int(crc32(p) % {len(buckets)}) + 1), p)"
-    pairs = "transform(sequence(1, size(parts) - 1), i -> concat(element_at(parts, i), element_at(parts, i + 1)))"
-    best = (
-        f"if(size(parts) < 2, null, array_min(filter(transform({pairs}, (p, i) -> named_struct('r', {rank}, 'i', i + 1)), x -> x.r is not null)))"
-    )
-    step = (
-        f"element_at(transform(array({best}), b -> if(b is null, parts, "
-        "concat(slice(parts, 1, b.i - 1), array(concat(element_at(parts, b.i), element_at(parts, b.i + 1))), slice(parts, b.i + 2, size(parts))))), 1)"
-    )
-    data = f"encode({column}, 'UTF-8')"
-    start = f"transform(sequence(1, octet_length({column})), i -> substring({data}, i, 1))"
-    fold = f"aggregate(sequence(1, octet_length({column})), {start}, (parts, k) -> {step}, parts -> transform(parts, p -> {rank}))"
-    return words.crossJoin(F.broadcast(literal)).withColumn("ids", F.expr(f"if(octet_length({column}) = 0, cast(array() as array<int>), {fold})")).drop("_ranks")
-
-
-def distinct_words(documents: DataFrame, pattern: str) -> DataFrame:
-    """Distinct matches of the pattern over all texts, by JVM regular expressions with Unicode classes."""
-    escaped = ("(?U)" + pattern).replace("\\", "\\\\").replace("'", "\\'")
-    words: Column = F.explode(F.expr(f"regexp_extract_all(text, '{escaped}', 0)"))
-    return documents.select(words.alias("word")).distinct()
+    return map_arrow(found, _assembled(path, with_ids), schema)
 
 
 def public_vocabulary() -> tuple[str, str]:

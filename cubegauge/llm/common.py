@@ -52,16 +52,29 @@ def staged(df: DataFrame, label: str) -> DataFrame:
     """Write a table below the shared folder and read it back: columnar, prunable and with known size."""
     path = f"{shared_dir(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    found = df.sparkSession.read.schema(df.schema).parquet(path)
+    found._staged_path = path
+    return found
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete the files of staged tables that nothing still to come reads."""
+    for df in tables:
+        if path := getattr(df, "_staged_path", None):
+            place = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+            place.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(place, True)
 
 
-def joined_with_lookup(big: DataFrame, lookup: DataFrame, on: list[str], how: str = "left", row_bytes: int = 64) -> DataFrame:
+def joined_with_lookup(big: DataFrame, lookup: DataFrame, on: list[str], how: str = "left", row_bytes: int | Column = 64) -> DataFrame:
     """Join a large frame with a counted lookup: broadcast while its size is proven small, else a shuffle join.
 
-    ``lookup`` must be staged already, so that counting it is cheap and both join sides are plain exchanges, which
-    adaptive execution may split where a key is hot.
+    ``row_bytes``: the width of each row, or a column that measures it where rows differ. ``lookup`` must be staged
+    already, so that counting it is cheap and both join sides are plain exchanges, which adaptive execution may split
+    where a key is hot.
     """
-    if lookup.count() * (row_bytes + ROW_OVERHEAD) <= BROADCAST_BYTES:
+    width = F.lit(row_bytes) if isinstance(row_bytes, int) else row_bytes
+    size = lookup.agg(F.sum(width.cast("long") + ROW_OVERHEAD)).first()[0] or 0
+    if size <= BROADCAST_BYTES:
         return big.join(F.broadcast(lookup), on, how)
     return big.join(lookup.hint("merge"), on, how)
 
@@ -117,12 +130,22 @@ def _powers(base: int, n: int) -> np.ndarray:
     return have[:n]
 
 
-def word_hashes(data: bytes, table: bytes) -> np.ndarray:
-    """64-bit hashes of the words of UTF-8 bytes, in order; no Python object per word.
+def polynomial_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """64-bit hashes of stretches of a byte buffer, with no Python object for any of them.
 
-    A polynomial over the whole buffer gives each word's hash as a difference of prefix sums, moved to the word's
-    start by the inverse power; its length joins the final mix.
+    A polynomial over the whole buffer gives each hash as a difference of prefix sums, moved to the stretch's start by
+    the inverse power; its length joins the final mix.
     """
+    n = len(raw)
+    sums = np.empty(n + 1, dtype=np.uint64)
+    sums[0] = 0
+    np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * _powers(_BASE, n), out=sums[1:])
+    h = (sums[ends] - sums[starts]) * _powers(_INVERSE, n)[starts]
+    return mix64(h ^ ((ends - starts).astype(np.uint64) << np.uint64(56)))
+
+
+def word_hashes(data: bytes, table: bytes) -> np.ndarray:
+    """64-bit hashes of the words of UTF-8 bytes, in order."""
     if not data:
         return np.empty(0, dtype=np.uint64)
     raw = np.frombuffer(data.translate(table), dtype=np.uint8)
@@ -131,12 +154,7 @@ def word_hashes(data: bytes, table: bytes) -> np.ndarray:
     starts, ends = edges[0::2], edges[1::2]
     if not len(starts):
         return np.empty(0, dtype=np.uint64)
-    n = len(raw)
-    sums = np.empty(n + 1, dtype=np.uint64)
-    sums[0] = 0
-    np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * _powers(_BASE, n), out=sums[1:])
-    h = (sums[ends] - sums[starts]) * _powers(_INVERSE, n)[starts]
-    return mix64(h ^ ((ends - starts).astype(np.uint64) << np.uint64(56)))
+    return polynomial_hashes(raw, starts, ends)
 
 
 def release_memory() -> None:

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import (
-    checkpointed, joined_with_lookup, map_arrow, mix64, read_table, release_memory, staged, texts_of,
+    checkpointed, discard, joined_with_lookup, map_arrow, mix64, read_table, release_memory, staged, texts_of,
     word_hashes, word_table,
 )
 from .components import connected_components
@@ -430,10 +430,10 @@ def near_duplicates(documents: DataFrame) -> DataFrame:
         return known.select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
 
     kept = staged(candidate_keys(docs, total, clashing), "sketch-keys")
-    runs = staged(
-        kept.groupBy("join_key").agg(F.min("set_id").alias("center"), F.count("*").alias("n"), F.bit_xor(F.xxhash64("set_id")).alias("members")).where("n > 1"),
-        "sketch-runs",
-    )
+    members = (F.count("*").alias("n"), F.min("set_id").alias("center"), F.bit_xor(F.xxhash64("set_id")).alias("x"), F.bit_xor(F.xxhash64(F.lit(1), "set_id")).alias("y"))
+    runs = kept.groupBy("join_key").agg(*members).where("n > 1")
+    # Linked sets meet on many keys, so most runs repeat the members of another; one of each is enough.
+    runs = staged(runs.groupBy("n", "center", "x", "y").agg(F.min("join_key").alias("join_key")).select("join_key", "center", "n"), "sketch-runs")
     stars = joined_with_lookup(kept, runs.select("join_key", "center"), ["join_key"], "inner", 24)
     pairs = staged(stars.where("set_id <> center").select(F.col("center").alias("a"), F.col("set_id").alias("b")).distinct(), "candidates")
 
@@ -448,6 +448,7 @@ def near_duplicates(documents: DataFrame) -> DataFrame:
     more = _links_within_runs(kept, runs, found, sets)
     if more is not None:
         found = staged(connected_components(links.unionByName(more)), "components-2")
+    discard(kept, runs, pairs, keys, sets)
     labelled = joined_with_lookup(known, found.select(F.col("node").alias("set_id"), "component"), ["set_id"], "left", 24)
     labelled = labelled.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.coalesce("component", "set_id")).alias("component"))
     names = labelled.where("component is not null").groupBy("component").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("n"))
@@ -456,12 +457,18 @@ def near_duplicates(documents: DataFrame) -> DataFrame:
     return named.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
+def _needed(sets: DataFrame, ids: DataFrame) -> DataFrame:
+    """Those of ``sets`` that ``ids`` name, so that only they travel."""
+    return joined_with_lookup(sets, staged(ids.distinct(), "needed-sets"), ["set_id"], "left_semi", 8)
+
+
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """Pairs ``(a, b)`` that link: those whose bit sketches allow it, then those whose sets say so."""
     light = sets.select("set_id", "sketch", (F.octet_length("hashes") / 8).cast("int").alias("size"))
     both = pairs.join(light.select(F.col("set_id").alias("a"), F.col("sketch").alias("x"), F.col("size").alias("m")), "a")
     both = both.join(light.select(F.col("set_id").alias("b"), F.col("sketch").alias("y"), F.col("size").alias("n")), "b")
     likely = checkpointed(map_arrow(both, _prune, "a long, b long"))
+    sets = _needed(sets, likely.select(F.col("a").alias("set_id")).union(likely.select("b")))
     whole = likely.join(sets.select(F.col("set_id").alias("a"), F.col("hashes").alias("x")), "a")
     whole = whole.join(sets.select(F.col("set_id").alias("b"), F.col("hashes").alias("y")), "b")
     return checkpointed(map_arrow(whole, _verify, "a long, b long"))
@@ -470,11 +477,11 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 def _links_within_runs(kept: DataFrame, runs: DataFrame, found: DataFrame, sets: DataFrame) -> DataFrame | None:
     """Links between members of a key's run that the stars around its first member left in different components.
 
-    Runs with the same members are looked at once. Pairs within short runs are listed and, once each, verified; long
+    Pairs within short runs are listed and, once each, verified; long
     runs are compared block by block.
     """
-    once = runs.where("n > 2").groupBy("members", "n").agg(F.min("join_key").alias("join_key"))
-    inside = kept.join(once.select("join_key", "n"), "join_key").join(found.select(F.col("node").alias("set_id"), "component"), "set_id", "left")
+    inside = joined_with_lookup(kept, runs.where("n > 2").select("join_key", "n"), ["join_key"], "inner", 24)
+    inside = inside.join(found.select(F.col("node").alias("set_id"), "component"), "set_id", "left")
     inside = staged(inside.withColumn("component", F.coalesce("component", "set_id")), "run-members")
     split = inside.groupBy("join_key").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("join_key")
     split = staged(split, "split-runs")
@@ -510,7 +517,7 @@ def _links_in_long_runs(members: DataFrame, sets: DataFrame) -> DataFrame:
     dealt = dealt.select("join_key", "set_id", "component", "size", "sketch", F.least("mine", "other").alias("p"), F.greatest("mine", "other").alias("q"), F.when(F.col("mine") > F.col("other"), 1).otherwise(0).alias("side"))
     open_ = dealt.groupBy("join_key", "p", "q").applyInPandas(_released(_open_members), "join_key long, p long, q long, side int, set_id long, component long")
     open_ = staged(open_, "open-members")
-    work = open_.join(sets.select("set_id", "hashes", "sketch", (F.octet_length("hashes") / 8).cast("int").alias("size")), "set_id")
+    work = open_.join(_needed(sets, open_.select("set_id")).select("set_id", "hashes", "sketch", (F.octet_length("hashes") / 8).cast("int").alias("size")), "set_id")
     return checkpointed(work.groupBy("join_key", "p", "q").applyInPandas(_released(_links_of_block), "a long, b long"))
 
 

@@ -9,7 +9,7 @@ Everything is DataFrame and SQL.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import BROADCAST_BYTES, checkpointed, read_table, utf8
@@ -18,6 +18,8 @@ from .common import BROADCAST_BYTES, checkpointed, read_table, utf8
 SLICE_ROWS = 1_000_000
 #: Steps of a draw's walk between looks at whether it is over.
 BLOCK_STEPS = 32
+#: Children of a node in the tree of partitions.
+FAN = 16
 
 
 def _uniform(*parts: str) -> str:
@@ -25,41 +27,63 @@ def _uniform(*parts: str) -> str:
     return f"((shiftrightunsigned(xxhash64({', '.join(parts)}), 11) + 0.5D) / 9007199254740992D)"
 
 
+def _let(name: str, value: str, body: str) -> str:
+    return f"element_at(transform(array({value}), {name} -> {body}), 1)"
+
+
+def _deviance(x: str, mean: str) -> str:
+    """SQL of x ln(x / mean) + mean - x, by a series where x is near its mean and the terms would cancel."""
+    series = "0D"
+    for k in range(20, 1, -1):
+        series = f"({1.0 / (k * (k - 1))!r}D - d * {series})"
+    near = _let("d", f"({x} - {mean}) / {mean}", f"if(abs(d) < 0.1, {mean} * d * d * {series}, {x} * ln({x} / {mean}) + {mean} - {x})")
+    return near
+
+
+def _factorial_rest(n: str) -> str:
+    """SQL of ln n! less its leading Stirling terms, for n > 0."""
+    small = f"ln(double(factorial(int(least({n}, 20D))))) - ({n} + 0.5D) * ln({n}) + {n} - 0.918938533204672742D"
+    return f"if({n} < 16, {small}, (0.0833333333333333333D - (0.00277777777777777778D - (0.000793650793650793651D - 0.000595238095238095238D / ({n} * {n})) / ({n} * {n})) / ({n} * {n})) / {n})"
+
+
+def _log_binomial(x: str, n: str, p: str) -> str:
+    """SQL of the logarithm of a binomial probability, accurate for any size."""
+    inner = (
+        f"{_factorial_rest('b.n')} - {_factorial_rest('b.x')} - {_factorial_rest('(b.n - b.x)')} - {_deviance('b.x', '(b.n * b.p)')} "
+        f"- {_deviance('(b.n - b.x)', '(b.n * (1 - b.p))')} + 0.5D * ln(b.n / (6.28318530717958648D * b.x * (b.n - b.x)))"
+    )
+    return _let("b", f"named_struct('x', {x}, 'n', {n}, 'p', {p})", f"if(b.x <= 0, b.n * ln(1 - b.p), if(b.x >= b.n, b.n * ln(b.p), {inner}))")
+
+
 def hypergeometric_sql(population: str, good: str, draws: str, u: str) -> str:
-    """SQL for a hypergeometric draw by inversion: weights relative to the mode, first summed, then walked to ``u``.
+    """SQL for a hypergeometric draw by inversion: from the mode, whose probability is known, outwards until ``u``.
 
-    The walk spreads from the mode to both sides until weights are below 1e-18 of the sum, twelve standard deviations
-    and more at most; ratios of neighbouring weights need no factorials.
+    The mode's probability is a quotient of binomial ones, each in a form that keeps its precision for any size; those
+    of its neighbours follow by ratios. About one standard deviation is walked, twelve and more at most.
     """
     # h: the urn as doubles; w: steps to either side.
     urn = f"named_struct('pop', double({population}), 'good', double({good}), 'draws', double({draws}), 'u', {u})"
     mode = "floor((h.draws + 1) * (h.good + 1) / (h.pop + 2))"
     spread = "int(12 * sqrt(h.draws * (h.good / h.pop) * (1 - h.good / h.pop)) + 40)"
-    step = (
-        "named_struct("
-        "'up', a.pu * (h.good - a.ku) * (h.draws - a.ku) / ((a.ku + 1) * greatest(1D, h.pop - h.good - h.draws + a.ku + 1)), 'ku', a.ku + 1, "
-        "'down', a.pd * a.kd * greatest(0D, h.pop - h.good - h.draws + a.kd) / (greatest(1D, h.good - a.kd + 1) * greatest(1D, h.draws - a.kd + 1)), 'kd', a.kd - 1)"
-    )
-    moved = "'pu', greatest(0D, x.up), 'ku', x.ku, 'pd', greatest(0D, x.down), 'kd', x.kd"
-    start = "'pu', 1D, 'ku', h.m, 'pd', 1D, 'kd', h.m"
-
-    def walk(first: str, done: str, state: str, finish: str) -> str:
-        # Blocks of steps, skipped once done: a fold cannot stop early.
-        one = f"(a, i) -> element_at(transform(array({step}), x -> named_struct({moved}, {state})), 1)"
-        return f"aggregate(sequence(1, int(ceil(h.w / {BLOCK_STEPS}))), named_struct({start}, {first}), (o, c) -> if({done}, o, aggregate(sequence(1, {BLOCK_STEPS}), o, {one})), o -> {finish})"
-
-    total = walk("'sum', 1D", "o.pu + o.pd < 1e-18D * o.sum", "'sum', a.sum + greatest(0D, x.up) + greatest(0D, x.down)", "o.sum")
-    up, both = "greatest(0D, x.up)", "greatest(0D, x.up) + greatest(0D, x.down)"
-    seek = walk(
-        "'left', h.u * h.total - 1, 'found', if(h.u * h.total <= 1, h.m, double(null))",
-        "o.found is not null",
-        f"'left', a.left - ({both}), 'found', coalesce(a.found, if(a.left <= {up}, x.ku, if(a.left <= {both}, x.kd, double(null))))",
-        "coalesce(o.found, h.m)",
+    up = "greatest(0D, a.pu * (h.good - a.ku) * (h.draws - a.ku) / ((a.ku + 1) * greatest(1D, h.pop - h.good - h.draws + a.ku + 1)))"
+    down = "greatest(0D, a.pd * a.kd * greatest(0D, h.pop - h.good - h.draws + a.kd) / (greatest(1D, h.good - a.kd + 1) * greatest(1D, h.draws - a.kd + 1)))"
+    found = "if(a.left <= x.up, a.ku + 1, if(a.left <= x.up + x.down, a.kd - 1, double(null)))"
+    moved = f"named_struct('pu', x.up, 'ku', a.ku + 1, 'pd', x.down, 'kd', a.kd - 1, 'left', a.left - x.up - x.down, 'found', {found})"
+    one = f"(a, i) -> if(a.found is not null, a, {_let('x', f"named_struct('up', {up}, 'down', {down})", moved)})"
+    start = "named_struct('pu', 1D, 'ku', h.m, 'pd', 1D, 'kd', h.m, 'left', h.u / h.top - 1, 'found', if(h.u <= h.top, h.m, double(null)))"
+    # Blocks of steps, skipped once done: a fold cannot stop early.
+    seek = (
+        f"aggregate(sequence(1, int(ceil(h.w / {BLOCK_STEPS}))), {start}, "
+        f"(o, c) -> if(o.found is not null, o, aggregate(sequence(1, {BLOCK_STEPS}), o, {one})), o -> bigint(coalesce(o.found, h.m)))"
     )
-    with_mode = f"transform(array({urn}), h -> named_struct('pop', h.pop, 'good', h.good, 'draws', h.draws, 'u', h.u, 'm', least(h.draws, h.good, greatest(0D, h.draws + h.good - h.pop, {mode})), 'w', {spread}))"
-    with_total = f"transform({with_mode}, h -> named_struct('pop', h.pop, 'good', h.good, 'draws', h.draws, 'u', h.u, 'm', h.m, 'w', h.w, 'total', {total}))"
-    draw = f"element_at(transform({with_total}, h -> bigint({seek})), 1)"
-    return f"if(({good}) = 0 or ({draws}) = 0, 0L, if(({good}) >= ({population}), bigint({draws}), {draw}))"
+    at_mode = f"least(h.draws, h.good, greatest(0D, h.draws + h.good - h.pop, {mode}))"
+    share = "h.draws / h.pop"
+    top = f"exp({_log_binomial('h.m', 'h.good', share)} + {_log_binomial('h.draws - h.m', 'h.pop - h.good', share)} - {_log_binomial('h.draws', 'h.pop', share)})"
+    fields = "'pop', h.pop, 'good', h.good, 'draws', h.draws, 'u', h.u"
+    with_top = _let("h", f"named_struct({fields}, 'm', h.m, 'w', {spread}, 'top', {top})", seek)
+    with_mode = _let("h", f"named_struct({fields}, 'm', {at_mode})", with_top)
+    draw = _let("h", urn, with_mode)
+    return f"if(({good}) = 0 or ({draws}) = 0, 0L, if(({good}) >= ({population}), bigint({draws}), if(({draws}) >= ({population}), bigint({good}), {draw})))"
 
 
 def _deal_sql(sizes: str, capacities: str, seed: str) -> str:
@@ -70,32 +94,39 @@ def _deal_sql(sizes: str, capacities: str, seed: str) -> str:
     one = hypergeometric_sql("b.pool", "element_at(s.left, j)", "b.todo", _uniform(seed, "g.id", "j"))
     row = (
         "aggregate(sequence(1, size(s.left)), named_struct('pool', aggregate(s.left, 0L, (x, y) -> x + y), 'todo', g.n, 'out', cast(array() as array<bigint>)), "
-        f"(b, j) -> element_at(transform(array({one}), k -> named_struct('pool', b.pool - element_at(s.left, j), 'todo', b.todo - k, 'out', concat(b.out, array(k)))), 1), b -> b.out)"
+        f"(b, j) -> {_let('k', one, "named_struct('pool', b.pool - element_at(s.left, j), 'todo', b.todo - k, 'out', concat(b.out, array(k)))")}, b -> b.out)"
     )
     return (
         f"aggregate({sizes}, named_struct('left', {capacities}, 'rows', cast(array() as array<struct<id: bigint, counts: array<bigint>>>)), "
-        f"(s, g) -> element_at(transform(array({row}), r -> named_struct('left', zip_with(s.left, r, (x, y) -> x - y), 'rows', concat(s.rows, array(named_struct('id', g.id, 'counts', r))))), 1), s -> s.rows)"
+        f"(s, g) -> {_let('r', row, "named_struct('left', zip_with(s.left, r, (x, y) -> x - y), 'rows', concat(s.rows, array(named_struct('id', g.id, 'counts', r))))")}, s -> s.rows)"
     )
 
 
 def communication_matrix(counts: DataFrame, shards: int, seed: int = 0) -> DataFrame:
     """``counts(part, n)`` to ``(part, counts)``: how many rows each partition sends to each shard.
 
-    Row sums are the partitions' rows, column sums the shards' exact sizes (larger ones first). Partitions are dealt
-    in groups of about the square root of their number: first the groups, in one task, then each group's partitions,
-    in tasks of their own.
+    Row sums are the partitions' rows, column sums the shards' exact sizes (larger ones first). Partitions form a tree
+    of ``FAN`` children a node; each node deals its shards' rows among its children in a row of its own, level by
+    level, so that no task holds more than one node at a time.
     """
     about = counts.agg(F.count("*").alias("p"), F.sum("n").alias("n")).first()
-    n = about.n or 0
-    group = max(1, int((about.p or 1) ** 0.5))
-    ranked = counts.select("part", F.col("n").cast("long").alias("n"), F.pmod(F.xxhash64("part"), F.lit(group)).alias("g"))
+    n, spark = about.n or 0, counts.sparkSession
+    # One row for each partition, numbered in one task: as many as the job has tasks.
+    order = F.row_number().over(Window.orderBy("part")) - 1
+    leaves = checkpointed(counts.select("part", F.col("n").cast("long").alias("n"), order.cast("long").alias("id")))
+    levels = 1
+    while FAN**levels < about.p:
+        levels += 1
     caps = "array(" + ", ".join(f"{n // shards + (s < n % shards)}L" for s in range(shards)) + ")"
-    sizes = "array_sort(collect_list(named_struct('id', {0}, 'n', n)))"
-    top = ranked.groupBy("g").agg(F.sum("n").alias("n")).agg(F.expr(sizes.format("g")).alias("sizes"))
-    top = top.select(F.explode(F.expr(_deal_sql("sizes", caps, f"{seed}L, 1"))).alias("d")).select(F.col("d.id").alias("g"), F.col("d.counts").alias("caps"))
-    inner = ranked.groupBy("g").agg(F.expr(sizes.format("part")).alias("sizes"))
-    dealt = inner.join(top, "g").select(F.explode(F.expr(_deal_sql("sizes", "caps", f"{seed}L, 2"))).alias("d"))
-    return dealt.select(F.col("d.id").alias("part"), "d.counts")
+    dealt = spark.range(1).select("id", F.expr(caps).alias("counts"))
+    for level in reversed(range(levels)):
+        children = leaves.groupBy(F.expr(f"id div {FAN**level}L").alias("id")).agg(F.sum("n").alias("n"))
+        nodes = children.groupBy(F.expr(f"id div {FAN}L").alias("node")).agg(F.array_sort(F.collect_list(F.struct("id", "n"))).alias("sizes"))
+        work = nodes.join(dealt.select(F.col("id").alias("node"), F.col("counts").alias("caps")), "node")
+        tasks = max(1, min(4096, -(-about.p // FAN ** (level + 1))))
+        deal = F.explode(F.expr(_deal_sql("sizes", "caps", f"{seed}L, {level}")))
+        dealt = checkpointed(work.repartition(tasks, "node").select(deal.alias("d")).select("d.id", "d.counts"))
+    return leaves.join(dealt, "id").select("part", "counts")
 
 
 def shuffle_into_shards(df: DataFrame, shards: int, seed: int = 0) -> DataFrame:

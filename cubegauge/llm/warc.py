@@ -52,6 +52,7 @@ def member(data: bytes, level: int = 3) -> bytes:
 
 
 #: Block digests of other algorithms are not checked.
+_WITH_PAYLOAD = ("response", "resource")
 ALGORITHMS = {"md5", "sha1", "sha224", "sha256", "sha384", "sha512"}
 
 
@@ -65,16 +66,42 @@ def digest_differs(labelled: str, block: bytes) -> bool:
     return value.lower() != raw.hex() and value.upper().rstrip("=") != base64.b32encode(raw).decode().rstrip("=")
 
 
-def parse_record(data: bytes, at: int) -> tuple[dict, bytes, int]:
+class Headers(dict):
+    """Header values by name, whose case does not matter."""
+
+    def __getitem__(self, name: str) -> str:
+        return super().__getitem__(name.lower())
+
+    def __setitem__(self, name: str, value: str) -> None:
+        super().__setitem__(name.lower(), value)
+
+    def __contains__(self, name: object) -> bool:
+        return super().__contains__(str(name).lower())
+
+    def get(self, name: str, default=None):
+        return super().get(name.lower(), default)
+
+
+def parse_record(data: bytes, at: int) -> tuple[Headers, bytes, int]:
     """Headers, block and end of the record at ``at``; ValueError if any check fails."""
     if data[at : at + 5] != b"WARC/":
         raise ValueError("no version line")
     stop = data.find(b"\r\n\r\n", at)
     if stop < 0:
         raise ValueError("headers without end")
+    head = Headers()
     try:
-        lines = data[at:stop].decode().split("\r\n")[1:]
-        head = dict(line.split(": ", 1) if ": " in line else (line.rstrip(":"), "") for line in lines)
+        name = None
+        for line in data[at:stop].decode().split("\r\n")[1:]:
+            if line[:1] in (" ", "\t") and name:  # goes on from the line before
+                head[name] += " " + line.strip()
+                continue
+            name, colon, value = line.partition(":")
+            name = name.strip()
+            if not colon or not name:
+                raise ValueError("no header")
+            if name not in head:
+                head[name] = value.strip()
         size = int(head["Content-Length"])
     except (UnicodeDecodeError, KeyError, ValueError) as why:
         raise ValueError("damaged headers") from why
@@ -84,9 +111,18 @@ def parse_record(data: bytes, at: int) -> tuple[dict, bytes, int]:
         raise ValueError("block cut short")
     if (want := head.get("WARC-Block-Digest")) and digest_differs(want, block):
         raise ValueError("block digest differs")
+    if head.get("WARC-Type") in _WITH_PAYLOAD and not head.get("WARC-Truncated") and (want := head.get("WARC-Payload-Digest")) and digest_differs(want, payload_of(head, block)):
+        raise ValueError("payload digest differs")
     return head, block, end
 
 
+def payload_of(head: Headers, block: bytes) -> bytes:
+    """What the record stands for: of an HTTP message its body as sent, else the block."""
+    if head.get("Content-Type", "").lower().replace(" ", "").startswith("application/http"):
+        return block.partition(b"\r\n\r\n")[2]
+    return block
+
+
 def inflate(data: bytes, at: int) -> tuple[bytes, int, str | None]:
     """Decompressed bytes of the member at ``at``, its end, and what is wrong with it; damaged, all that came before."""
     view, z, parts, pos, step = memoryview(data), zlib.decompressobj(31), [], at, 65536
@@ -213,10 +249,11 @@ def _read(with_payload: bool):
                         rows.append((archive, at, n, "gap", None, None, None, None, None, None, problem))
                     else:
                         bare = lambda k: head[k].strip("<>").removeprefix(NS) if k in head else None
-                        own = head.get("WARC-Type") == "response"
-                        digest = payload_digest(block) if own else head.get("WARC-Payload-Digest", "").removeprefix("sha1:")
-                        size = len(block) if own else _number(head.get("X-Payload-Length"))
-                        rows.append((archive, at, n, head.get("WARC-Type"), bare("WARC-Record-ID"), head.get("WARC-Target-URI"), digest, bare("WARC-Refers-To"), size, block if with_payload else None, problem))
+                        kind, body = head.get("WARC-Type"), payload_of(head, block)
+                        own = kind in _WITH_PAYLOAD
+                        digest = payload_digest(body) if own else head.get("WARC-Payload-Digest", "").removeprefix("sha1:")
+                        size = len(body) if own else _number(head.get("X-Payload-Length"))
+                        rows.append((archive, at, n, kind, bare("WARC-Record-ID"), head.get("WARC-Target-URI"), digest, bare("WARC-Refers-To"), size, body if with_payload else None, problem))
                     held += len(block or b"")
                     if held > 4 << 20 or len(rows) >= 4096:
                         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=names)
@@ -267,7 +304,10 @@ def read_archives(archives: DataFrame, with_payload: bool = True) -> DataFrame:
 
 def op10_warc_salvage(spark, sf_dir: str) -> DataFrame:
     stored = staged(write_archives(read_table(spark, sf_dir, "pages")), "warc")
-    found = read_archives(stored, with_payload=False).where("record_type <> 'gap'")
+    found = read_archives(stored, with_payload=False)
+    # These archives were just written: a gap in them is a fault of the store, and no result may hide it.
+    lost = F.raise_error(F.concat(F.lit("gap in "), "archive", F.lit(": "), "problem")).cast("boolean")
+    found = found.where(F.when(F.col("problem").isNotNull(), lost).otherwise(F.lit(True)))
     page = F.col("record_id").cast("long")
     return found.select(F.when(F.col("record_id") != "", page).alias("page_id"), "payload_bytes", "payload_digest", "record_type", F.col("refers_to").cast("long").alias("refers_to"))
 

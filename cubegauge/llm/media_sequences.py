@@ -85,6 +85,14 @@ def feature_of(samples: bytes) -> str:
     return f"rows={n // ROW};mean={mean:.4f};max={int(np.flatnonzero(counts)[-1])};distinct={len(p)};entropy={abs(float(-(p * np.log2(p)).sum())):.4f}"
 
 
+def page_of(digest: str, size: int) -> str:
+    """A page around one image: paragraphs before it, and a caption before or after it, as the size has it."""
+    image = f'<img src="{SCHEME}{digest}" alt="">'
+    caption = f"<figcaption>{escape(f'{size} bytes')}</figcaption>"
+    before = "".join(f"<p>Part {i + 1}</p>" for i in range(size % 4))
+    return f"<article><h1>Document</h1>{before}<figure>{caption + image if size % 2 else image + caption}</figure><p>End</p></article>"
+
+
 def _store(batches: Iterator) -> Iterator:
     import pyarrow as pa
 
@@ -98,7 +106,7 @@ def _store(batches: Iterator) -> Iterator:
             ids.append(i)
             digests.append(digest)
             media.append(png)
-            pages.append(f'<article><h1>Document</h1><figure><img src="{SCHEME}{digest}" alt=""><figcaption>{escape(f"{len(text)} bytes")}</figcaption></figure><p>End</p></article>')
+            pages.append(page_of(digest, len(text)))
             held += len(png)
             if held > 8 << 20 or i == len(data) - 1:
                 yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(ids)), pa.array(digests), pa.array(media, pa.binary()), pa.array(pages)], names=["doc_id", "digest", "media", "html"])
@@ -139,17 +147,40 @@ class _Sequencer(HTMLParser):
         self.parts: list[str] = []
         self.silent = 0
         self.caption: list[str] | None = None
-        self.figure = -1
+        #: Of each open figure, its first item and its captions: (place among the items, text).
+        self.figures: list[tuple[int, list[tuple[int, str]]]] = []
+
+    def _add(self, kind: str, text: str | None = None, digest: str | None = None, caption: str | None = None) -> None:
+        self.items.append({"kind": kind, "text": text, "digest": digest, "caption": caption})
 
     def _flush(self) -> None:
         text = " ".join("".join(self.parts).split())
         self.parts = []
         if text:
-            self.items.append({"kind": "text", "text": text, "digest": None, "caption": None})
+            self._add("text", text)
+
+    def _end_caption(self) -> None:
+        text, self.caption = " ".join("".join(self.caption or ()).split()), None
+        if text and self.figures:
+            self.figures[-1][1].append((len(self.items), text))
+        elif text:
+            self._add("text", text)
+
+    def _end_figure(self) -> None:
+        """Captions, before or after, go to the media of their figure; without any they are text where they stood."""
+        first, captions = self.figures.pop()
+        media = [x for x in self.items[first:] if x["kind"] == "media"]
+        for x in media:
+            x["caption"] = " ".join(t for _, t in captions) or x["caption"]
+        if not media:
+            for place, text in reversed(captions):
+                self.items.insert(place, {"kind": "text", "text": text, "digest": None, "caption": None})
 
     def handle_starttag(self, tag, attrs):
         if tag in _SILENT_TAGS:
             self.silent += 1
+        elif self.silent:
+            return
         elif tag == "figcaption":
             self._flush()
             self.caption = []
@@ -158,26 +189,23 @@ class _Sequencer(HTMLParser):
             src = named.get("src") or ""
             if src.startswith(SCHEME):
                 self._flush()
-                self.items.append({"kind": "media", "text": None, "digest": src[len(SCHEME) :], "caption": named.get("alt") or None})
+                self._add("media", digest=src[len(SCHEME) :], caption=named.get("alt") or None)
         elif tag in _BLOCK_TAGS:
             self._flush()
             if tag == "figure":
-                self.figure = len(self.items)
+                self.figures.append((len(self.items), []))
 
     def handle_endtag(self, tag):
         if tag in _SILENT_TAGS:
             self.silent = max(0, self.silent - 1)
+        elif self.silent:
+            return
         elif tag == "figcaption" and self.caption is not None:
-            text = " ".join("".join(self.caption).split())
-            self.caption = None
-            media = [x for x in self.items[self.figure :] if x["kind"] == "media"] if self.figure >= 0 else []
-            for x in media:
-                x["caption"] = text or x["caption"]
-            if not media and text:
-                self.items.append({"kind": "text", "text": text, "digest": None, "caption": None})
+            self._end_caption()
         elif tag == "figure":
             self._flush()
-            self.figure = -1
+            if self.figures:
+                self._end_figure()
         elif tag in _BLOCK_TAGS:
             self._flush()
 
@@ -185,16 +213,21 @@ class _Sequencer(HTMLParser):
         if not self.silent:
             (self.parts if self.caption is None else self.caption).append(data)
 
+    def finish(self) -> list[dict]:
+        self.close()
+        if self.caption is not None:
+            self._end_caption()
+        self._flush()
+        while self.figures:
+            self._end_figure()
+        return self.items
+
 
 def sequence_of(html: str | None) -> list[dict]:
     """Text pieces and media references of a page, in order, with positions from 0."""
     p = _Sequencer()
     p.feed(html or "")
-    p.close()
-    if p.caption is not None:
-        p.parts += p.caption
-    p._flush()
-    return [{"position": i} | x for i, x in enumerate(p.items)]
+    return [{"position": i} | x for i, x in enumerate(p.finish())]
 
 
 def _parse(batches: Iterator) -> Iterator:
@@ -222,7 +255,11 @@ def resolve(sequences: DataFrame, media: DataFrame) -> DataFrame:
     """
     refs = sequences.select("row", F.explode("items").alias("i")).where("i.kind = 'media'")
     refs = refs.select("row", "i.position", "i.caption", "i.digest")
-    return joined_with_lookup(refs, media, ["digest"], "left", 400)
+    width = F.lit(64)
+    for f in media.schema.fields:
+        kind = f.dataType.simpleString()
+        width = width + (F.coalesce(F.octet_length(f.name), F.lit(0)) + 16 if kind in ("string", "binary") else F.lit(f.dataType.defaultSize() if hasattr(f.dataType, "defaultSize") else 16))
+    return joined_with_lookup(refs, media, ["digest"], "left", width)
 
 
 def with_payloads(sequences: DataFrame, media: DataFrame, key: str) -> DataFrame:

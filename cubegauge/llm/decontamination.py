@@ -54,14 +54,31 @@ class TestSet:
             words.append(np.append(np.searchsorted(self.vocabulary, h) + 1, 0))
             base += len(h) + 1
         self.words = np.concatenate([*words, np.zeros(self.deepest + self.width, np.int64)]) if words else np.zeros(1, np.int64)
-        self.starts, self.lengths, self.owner = (np.array(x, np.int64) for x in (starts, lengths, owner))
         self.packed = pack(self.words, self.bits, self.width)
+        self._group_windows(*(np.array(x, np.int64) for x in (starts, lengths, owner)))
         shortest = int(self.lengths.min()) if len(starts) else 2
         inside = np.flatnonzero((self.words[:-1] > 0) & (self.words[1:] > 0))
         #: All suffixes in order, those shorter than a window too.
         self.suffixes = suffix_array(self.packed, np.flatnonzero(self.words > 0), self.width, self.deepest)
         self.pairs = None if shortest < 2 else np.unique((self.words[inside] << self.bits) | self.words[inside + 1])
 
+    def _group_windows(self, starts: np.ndarray, lengths: np.ndarray, owner: np.ndarray) -> None:
+        """Keep one of equal windows, with the items that have it (``owners`` from ``first`` to the next)."""
+        columns = []
+        for depth in range(0, int(lengths.max(initial=0)), self.width):
+            left = np.clip(lengths - depth, 0, self.width)
+            whole = self.packed[starts + np.minimum(depth, np.maximum(lengths - 1, 0))]
+            columns.append(np.where(left > 0, whole >> ((self.width - left) * self.bits).astype(_U), _U(0)))
+        order = np.lexsort((owner, *columns[::-1], lengths)) if len(starts) else np.zeros(0, np.int64)
+        new = np.ones(len(order), bool)
+        if len(order):
+            same = lengths[order[1:]] == lengths[order[:-1]]
+            for c in columns:
+                same &= c[order[1:]] == c[order[:-1]]
+            new[1:] = ~same
+        self.starts, self.lengths, self.owners = starts[order[new]], lengths[order[new]], owner[order]
+        self.first = np.append(np.flatnonzero(new), len(order))
+
     def number(self, hashes: np.ndarray) -> np.ndarray:
         """Word numbers, 0 for words that no item has."""
         if not len(self.vocabulary):
@@ -207,7 +224,12 @@ def search_shard(test: TestSet, hashes: list[np.ndarray]):
     inside = np.cumsum(cover) > 0
     edges = np.flatnonzero(np.diff(inside, prepend=False, append=False)).reshape(-1, 2)
     home = np.searchsorted(begin, edges[:, 0], "right") - 1
-    pairs = np.unique(doc * len(test.names) + test.owner[suffix])
+    # Documents meet the items of a window once, however often either repeats.
+    met = np.unique(doc * len(test.starts) + suffix)
+    home_doc, window = met // len(test.starts), met % len(test.starts)
+    many = (test.first[1:] - test.first[:-1])[window]
+    item = test.owners[np.repeat(test.first[window] - np.concatenate([[0], np.cumsum(many)[:-1]]), many) + np.arange(int(many.sum()))]
+    pairs = np.unique(np.repeat(home_doc, many) * len(test.names) + item)
     for d in np.unique(doc):
         spans[d] = edges[home == d] - begin[d] if len(hashes) < 8 else edges[np.searchsorted(home, d) : np.searchsorted(home, d, "right")] - begin[d]
         found[d] = pairs[np.searchsorted(pairs, d * len(test.names)) : np.searchsorted(pairs, (d + 1) * len(test.names))] % len(test.names)

@@ -26,6 +26,8 @@ class Settings:
     sample_rows: int = 2000
     #: Labelled rows beyond these that calibrate alone, at most.
     calibration_rows: int = 4000
+    #: Bytes of text that the driver takes for both, at most, in the order of a hash of the rows.
+    sample_bytes: int = 64 << 20
     buckets: int = 1 << 15
     width: int = 16
     orders: tuple[int, ...] = (1, 2, 3)
@@ -34,8 +36,10 @@ class Settings:
     #: Words of a training example, and examples drawn over each row's whole text.
     example_words: int = 60
     examples: int = 3
-    #: Share of held-back labelled rows that rejection may cost.
+    #: Share of held-back labelled rows that rejection may cost, and of texts in no language that it lets pass where
+    #: the held-back rows are too few to show the former.
     rejected_share: float = 0.0005
+    passed_share: float = 0.01
     seed: int = 7
 
 
@@ -47,6 +51,10 @@ class Model:
     temperature: float
     bar: float
     orders: tuple[int, ...]
+    #: Measured on held-back rows: share of them that the bar rejects, and of the same texts enciphered that it lets
+    #: pass.
+    lost: float = 0.0
+    passed: float = 1.0
 
 
 #: ASCII letters in lower case, everything else of ASCII a space; bytes of other characters stay.
@@ -85,14 +93,24 @@ def _softmax(z: np.ndarray) -> np.ndarray:
     return e / e.sum(axis=-1, keepdims=True)
 
 
-def rejection_bar(scores: np.ndarray, share: float, languages: int) -> float:
-    """The score that ``share`` of the held-back rows stay below.
+def enciphered(text: bytes, rng: np.random.Generator) -> bytes:
+    """The text with its ASCII letters exchanged by a random permutation: words as long, but in no language."""
+    table = bytearray(range(256))
+    table[97:123] = bytes((97 + rng.permutation(26)).tolist())
+    return text.translate(_TABLE).translate(bytes(table))
 
-    Too few rows cannot show that quantile, and their minimum would cost more than the share; then the bar is at most
-    halfway between even odds of the languages and certainty.
+
+def rejection_bar(scores: np.ndarray, junk: np.ndarray, share: float, passed: float, languages: int) -> float:
+    """The score under which texts go: ``share`` of the held-back rows stay below it.
+
+    Too few rows cannot show so small a quantile, and their minimum would cost more than the share. Then the bar is no
+    higher than it takes to keep all but ``passed`` of the junk out, nor than halfway between even odds of the
+    languages and certainty.
     """
     bar = float(np.quantile(scores, share))
-    return bar if len(scores) * share >= 1 else min(bar, (1 + 1 / languages) / 2)
+    if len(scores) * share >= 1:
+        return bar
+    return min(bar, (1 + 1 / languages) / 2, float(np.quantile(junk, 1 - passed)) if len(junk) else bar)
 
 
 def fit(rows: list[tuple[bytes, str]], settings: Settings = Settings()) -> Model:
@@ -139,8 +157,11 @@ def fit(rows: list[tuple[bytes, str]], settings: Settings = Settings()) -> Model
     grid = np.geomspace(0.25, 8, 60)
     loss = [-np.log(_softmax(z / t)[np.arange(len(y)), y] + 1e-12).mean() for t in grid]
     warm = float(grid[int(np.argmin(loss))])
-    bar = rejection_bar(_softmax(z / warm).max(axis=1), s.rejected_share, len(languages))
-    return Model(languages, table, bias, warm, bar, s.orders)
+    scores = _softmax(z / warm).max(axis=1)
+    mixed = [_logits(model, enciphered(rows[i][0], rng)) for i in held]
+    junk = np.array([_softmax(x / warm).max() for x in mixed if x is not None])
+    bar = rejection_bar(scores, junk, s.rejected_share, s.passed_share, len(languages))
+    return Model(languages, table, bias, warm, bar, s.orders, float((scores < bar).mean()), float((junk >= bar).mean()) if len(junk) else 1.0)
 
 
 def _logits(model: Model, text: bytes) -> np.ndarray | None:
@@ -170,22 +191,23 @@ def held_out(doc_id: str = "doc_id"):
 
 
 def train(documents: DataFrame, settings: Settings = Settings()) -> Model | None:
-    """Fit on a hash sample of at most ``settings.sample_rows`` labelled rows outside of the held-out part.
-
-    Up to ``settings.calibration_rows`` more are drawn to calibrate on.
+    """Fit on a hash sample of labelled rows outside of the held-out part; None if there is none with text.
 
-    None if there is no labelled row with text.
+    At most ``sample_rows`` rows train and ``calibration_rows`` more calibrate, and their texts together take no more
+    than ``sample_bytes`` (the first of them aside): lengths are looked at before any text is fetched.
     """
     rows = documents.where(~held_out() & F.col("lang").isNotNull() & (F.octet_length("text") > 0)).select("doc_id", "lang", "text")
-    n = rows.count()
-    if not n:
-        return None
+    draw = F.xxhash64("doc_id", F.lit(settings.seed))
     most = settings.sample_rows + settings.calibration_rows
-    share = min(1.0, 1.1 * most / n)
-    draw = F.pmod(F.xxhash64("doc_id", F.lit(settings.seed)), F.lit(1_000_000)) < int(np.ceil(share * 1_000_000))
-    sample = rows.where(draw).select("doc_id", "lang", utf8("text").alias("text")).limit(most)
+    first = rows.select(draw.alias("h"), F.octet_length("text").alias("n")).orderBy("h", "n").limit(most).collect()
+    if not first:
+        return None
+    fits = np.cumsum([r.n for r in first]) <= settings.sample_bytes
+    last = max(0, int(fits.sum()) - 1)
+    # Rows of one id share a hash, so the bound may cut between them; the limit then holds it.
+    sample = rows.where(draw <= first[last].h).select("doc_id", "lang", utf8("text").alias("text")).orderBy(draw, F.octet_length("text")).limit(last + 1)
     collected = sorted(sample.collect(), key=lambda r: (r.doc_id, bytes(r.text)))
-    return fit([(bytes(r.text), r.lang) for r in collected], settings) if collected else None
+    return fit([(bytes(r.text), r.lang) for r in collected], settings)
 
 
 def _predict(shared):

@@ -93,6 +93,11 @@ def recorded_findings(documents: DataFrame, ledger: DataFrame | None = None, rul
     return kept.where((F.col("rule_version") == rule_version) & (F.size("spans") > 0)).select("blob", "spans")
 
 
+def _found_bytes() -> Column:
+    """Bytes of a finding and its spans, each of which holds two numbers, a rank and a kind."""
+    return F.lit(96) + F.size("spans") * 72
+
+
 def find_secrets(documents: DataFrame, ledger: DataFrame | None = None, rule_version: str = RULE_VERSION) -> DataFrame:
     """``(doc_id, blob, spans)`` for every row of ``documents(doc_id, text)``.
 
@@ -101,24 +106,26 @@ def find_secrets(documents: DataFrame, ledger: DataFrame | None = None, rule_ver
     """
     found = recorded_findings(documents, ledger, rule_version)
     paths = address(documents).select("doc_id", "blob")
-    return joined_with_lookup(paths, found, ["blob"], "left", 400).select("doc_id", "blob", F.coalesce("spans", F.expr(f"cast(array() as {SPANS})")).alias("spans"))
+    return joined_with_lookup(paths, found, ["blob"], "left", _found_bytes()).select("doc_id", "blob", F.coalesce("spans", F.expr(f"cast(array() as {SPANS})")).alias("spans"))
 
 
 def redact_secrets(documents: DataFrame, mark: str = "[secret]") -> DataFrame:
-    """``documents`` with every finding replaced by a mark; all rows and columns stay, ``n_chars`` follows the text."""
-    found = recorded_findings(documents).select(F.col("blob").alias("_blob"), F.col("spans").alias("_spans"))
-    rows = documents.withColumn("_blob", F.sha2(F.coalesce("text", F.lit("")), 256))
-    rows = joined_with_lookup(rows, found, ["_blob"], "left", 400)
+    """``documents`` with every finding replaced by a mark; all rows and columns stay, ``n_chars`` follows the text.
+
+    The input row travels as one struct, so that columns of any name stay apart from those used here.
+    """
+    found = recorded_findings(documents)
+    rows = documents.select(F.struct("*").alias("row"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("blob"))
+    rows = joined_with_lookup(rows, found, ["blob"], "left", _found_bytes())
     pieces = (
-        "aggregate(_spans, named_struct('at', 0L, 'out', ''), (a, s) -> if(s.start >= a.at, "
-        f"named_struct('at', s.stop, 'out', concat(a.out, substring(text, int(a.at + 1), int(s.start - a.at)), '{mark}')), "
-        "named_struct('at', greatest(a.at, s.stop), 'out', a.out)), a -> concat(a.out, substring(text, int(a.at + 1))))"
+        "aggregate(spans, named_struct('at', 0L, 'out', ''), (a, s) -> if(s.start >= a.at, "
+        f"named_struct('at', s.stop, 'out', concat(a.out, substring(row.text, int(a.at + 1), int(s.start - a.at)), '{mark}')), "
+        "named_struct('at', greatest(a.at, s.stop), 'out', a.out)), a -> concat(a.out, substring(row.text, int(a.at + 1))))"
     )
-    cleaned = F.when(F.col("_spans").isNull(), F.col("text")).otherwise(F.expr(pieces))
-    rows = rows.withColumn("text", cleaned)
-    if "n_chars" in documents.columns:
-        rows = rows.withColumn("n_chars", F.when(F.col("_spans").isNull(), F.col("n_chars")).otherwise(F.length("text").cast("long")))
-    return rows.select(*documents.columns)
+    rows = rows.select("row", "spans", F.when(F.col("spans").isNull(), F.col("row.text")).otherwise(F.expr(pieces)).alias("cleaned"))
+    chars = F.when(F.col("spans").isNull(), F.col("row.n_chars")).otherwise(F.length("cleaned").cast("long")) if "n_chars" in documents.columns else None
+    named = {"text": F.col("cleaned"), "n_chars": chars}
+    return rows.select(*(named[c].alias(c) if c in named else F.col("row").getField(c).alias(c) for c in documents.columns))
 
 
 def op8_blob_ledger_secrets(spark, sf_dir: str) -> DataFrame:

@@ -8,6 +8,8 @@ from pathlib import Path
 
 import numpy as np
 import pytest
+from hypothesis import given, settings
+from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 sys.path.insert(0, str(Path(__file__).parent))
@@ -366,6 +368,50 @@ def test_tokens_of_odd_rows(odd, odd_rows, empty):
     assert byte_bpe.encode_texts(empty, path, pattern).count() == 0
 
 
+@pytest.mark.parametrize("most", [0, 2_000, 1 << 20])
+def test_tokens_with_few_frequent_words(odd, odd_rows, monkeypatch, most):
+    """Frequent words, rare ones folded beside their texts, long ones, and words whose hashes clash."""
+    path, pattern = byte_bpe.public_vocabulary()
+    monkeypatch.setattr(byte_bpe, "FREQUENT_BYTES", most)
+    monkeypatch.setattr(byte_bpe.frequent_words, "__defaults__", (most,))
+    coded = byte_bpe.encode_texts(odd, path, pattern)
+    assert rows(coded, "row.doc_id", "n_tokens", "ids_sha256", "decoded_sha256") == brute.tokens(odd_rows)
+    assert rows(byte_bpe.encode_texts(odd, path, pattern + "|never", keep="doc_id"), "row", "n_tokens", "ids_sha256", "decoded_sha256") == brute.tokens(odd_rows)
+
+
+def test_words_of_equal_hashes_are_told_apart():
+    import pyarrow as pa
+
+    table = byte_bpe._table(*(pa.array(x, pa.binary()) for x in ([b"ab", b" cd"], [b"1 ", b"2 3 "], [b"ab", b" cd"])))
+    order = [table.pieces[a:b].tobytes() for a, b in zip(table.piece_edges, table.piece_edges[1:])]
+    wrong = {b"ab": b"xy", b" cd": b" zz"}
+    swapped = table._replace(pieces=np.frombuffer(b"".join(wrong.get(x, x) for x in order), np.uint8))
+
+    class Shared:
+        value = swapped
+
+    batch = pa.RecordBatch.from_arrays([pa.array([1]), pa.array(["ab cd"])], names=["row", "_text"])
+    (out,) = byte_bpe._looked_up(Shared, byte_bpe.public_vocabulary()[1])(iter([batch]))
+    assert out.column("rare").to_pylist() == [[b"ab", b" cd"]] and out.column("known").to_pylist() == [b""]
+
+
+_SIGNS = ["'s", "'", "ll", "re", "t", "d", "m", " ", "  ", "\n", "\t", "a", "Z", "é", "ß", "中", "7", "²", "!", "’", "\u200b", "\xa0", "\x1c", "\x85", "\U0001f642"]
+
+
+@settings(max_examples=300, deadline=None)
+@given(st.lists(st.lists(st.sampled_from(_SIGNS), max_size=9).map("".join), min_size=1, max_size=4))
+def test_words_are_those_of_the_pattern(texts):
+    import regex
+
+    from cubegauge.llm import word_split
+
+    data = b"".join(t.encode() for t in texts)
+    at = np.cumsum([0] + [len(t.encode()) for t in texts])
+    for pattern in (word_split.PATTERN, word_split.PATTERN + "|never"):
+        edges = word_split.words_of(data, at[:-1], pattern)
+        assert [data[a:b].decode() for a, b in zip(edges, edges[1:])] == [w for t in texts for w in regex.findall(pattern, t)]
+
+
 def test_long_words_merge_alike():
     path, _ = byte_bpe.public_vocabulary()
     ranks, rng = byte_bpe.load_ranks(path), random.Random(6)
@@ -437,7 +483,7 @@ def test_salvage_inside_a_member():
 
 @pytest.mark.parametrize("digest", ["sha256:{}", "SHA-256:{}", "xxh3:0000"])
 def test_block_digests_of_other_algorithms(digest):
-    sound = warc.record_bytes("response", "urn:page:1", "u", b"abc", 3, "x", None)
+    sound = warc.record_bytes("response", "urn:page:1", "u", b"abc", 3, warc.payload_digest(b"abc"), None)
     old = b"WARC-Block-Digest: sha1:" + warc.payload_digest(b"abc").encode()
     labelled = sound.replace(old, b"WARC-Block-Digest: " + digest.format(hashlib.sha256(b"abc").hexdigest()).encode())
     assert labelled != sound and [f[3] for f in warc.salvage(warc.member(labelled) + labelled)] == [b"abc", b"abc"]

@@ -35,6 +35,12 @@ def draw_bernoulli(df: DataFrame, fraction: float, seed: int = 42, with_replacem
     return df.sample(with_replacement, fraction, seed)
 
 
+def draw_bernoulli_hashed(df: DataFrame, fraction: float, key: Sequence[str] | None = None, salt: str = "") -> DataFrame:
+    """Each row by a hash over it or its ``key`` columns: one filter in the scan's own stage, the same in any engine."""
+    text = F.concat(F.lit(salt), row_text(df.select(*key) if key else df))
+    return df.where(F.conv(F.substring(F.md5(text), 1, 8), 16, 10).cast("long") < int(fraction * (1 << 32)))
+
+
 def draw_blocks(spark: SparkSession, path: str, fraction: float, seed: int = 42) -> DataFrame:
     """The rows of whole files, chosen by a hash of their names; other files are not opened.
 

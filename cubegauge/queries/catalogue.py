@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -304,8 +305,10 @@ def scan_catalog_stats(spark, sf):
     from ..operators.analytic import catalog_stats
     from ..plans.model import CubeSpec, Dimension
 
-    spark.sql("DROP TABLE IF EXISTS cubegauge_part")
-    T_(spark, sf, "part").select("p_partkey", "p_brand").write.saveAsTable("cubegauge_part")
-    spark.sql("ANALYZE TABLE cubegauge_part COMPUTE STATISTICS FOR COLUMNS p_partkey, p_brand")
-    spec = CubeSpec((Dimension("part", ("part", "brand")),))
-    return catalog_stats(spark, spec, {"part": ("cubegauge_part", "p_partkey"), "brand": ("cubegauge_part", "p_brand")})
+    name = f"cubegauge_part_{uuid.uuid4().hex}"
+    T_(spark, sf, "part").select("p_partkey", "p_brand").write.saveAsTable(name)
+    try:
+        spark.sql(f"ANALYZE TABLE {name} COMPUTE STATISTICS FOR COLUMNS p_partkey, p_brand")
+        return catalog_stats(spark, CubeSpec((Dimension("part", ("part", "brand")),)), {"part": (name, "p_partkey"), "brand": (name, "p_brand")})
+    finally:
+        spark.sql(f"DROP TABLE IF EXISTS {name}")

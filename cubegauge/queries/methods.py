@@ -278,6 +278,16 @@ query("sample_bernoulli")(lambda s, d: sampling.estimate(W1, sampling.draw_berno
 query("sample_bias")(lambda s, d: sampling.bias(flatten(s, d, "w1"), W1, 200, range(20)))
 
 
+_BY_CHANCE = "('0x' || substr(md5(" + _ROW_KEY + "), 1, 8))::BIGINT < 429496729"
+
+
+@query("sample_bernoulli_hashed", f"WITH smp AS (SELECT l_suppkey AS supp, l_quantity_i AS qty FROM ({_NUMBERED}) WHERE {_BY_CHANCE}) " + sql.rounded(sql.scaled(W3, "smp", ROWS), {"est": 4}))
+def sample_bernoulli_hashed(spark, sf):
+    """Each row by the hash of its values, a tenth of them; scaled by the size that came out."""
+    rows = sampling.draw_bernoulli_hashed(numbered(spark, sf), 0.1, SAMPLE_KEY).select(F.col("l_suppkey").alias("supp"), F.col("l_quantity_i").alias("qty"))
+    return rounded(sampling.estimate(W3, rows, n_lineitem(spark, sf)), est=4)
+
+
 @query("sample_blocks")
 def sample_blocks(spark, sf):
     """A quarter of the files of a fact table written in 64; other files are not opened."""
@@ -516,11 +526,14 @@ def cost_work_model(spark, sf):
     return spark.range(1).select(F.inline(F.array(*(F.struct(F.lit(m).alias("method"), r.alias("rows_read"), u.alias("updates")) for m, r, u in model))))
 
 
-@query("store_sizes")
+_HELD = "SELECT 'bitmaps' AS store, count(*) AS rows, {0}::BIGINT AS formula_bits FROM ({1}) UNION ALL SELECT 'counters' AS store, count(*) AS rows, {2}::BIGINT AS formula_bits FROM ({3})"
+
+
+@query("store_sizes", _with("w1", _HELD.format(accuracy.bitmap_bits(W1, 64, 32), sql.sketch(W1), accuracy.counter_bits(W1, 64, 32), sql.counters(W1))))
 def store_sizes(spark, sf):
     """Rows that sketches and counters of W1 really hold, beside the formulas."""
     flat = flatten(spark, sf, "w1")
-    held = [("bitmaps", sketch.build(flat, W1), accuracy.bitmap_bits(W1, 64, 32)), ("counters", counters.build(flat, W1), accuracy.counter_bits(W1, 64, 32))]
+    held = [("bitmaps", sketch.build(flat, W1, family="md5"), accuracy.bitmap_bits(W1, 64, 32)), ("counters", counters.build(flat, W1, family="md5"), accuracy.counter_bits(W1, 64, 32))]
     return union(df.agg(F.count("*").alias("rows")).select(F.lit(k).alias("store"), "rows", F.lit(b).alias("formula_bits")) for k, df, b in held)
 
 

@@ -107,7 +107,7 @@ def foreach_store(spark, sf):
     return store.total(spark, path)
 
 
-@query("stream_late_drop")
+@query("stream_late_drop", "SELECT date_trunc('day', ts) AS start, count(*) AS n FROM events GROUP BY 1 HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 DAY")
 def late_drop(spark, sf):
     """Rows that come after the watermark has passed their window are left out."""
     df = table(spark, sf, "events")

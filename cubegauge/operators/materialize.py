@@ -30,8 +30,12 @@ def compute(flat: DataFrame, spec: CubeSpec, measure: str, combos: Sequence[Grou
 
 
 def build(flat: DataFrame, spec: CubeSpec, measure: str, path: str, combos: Sequence[GroupBy] | None = None) -> None:
-    """Write the cube, a folder for each group-by."""
-    compute(flat, spec, measure, combos).repartition("gid").write.mode("overwrite").partitionBy("gid").parquet(path)
+    """Write the cube, a folder for each group-by.
+
+    Rows are brought together by group-by but rebalanced: the finest one, which holds most of the cube, is split over
+    tasks and files, and small ones share a task.
+    """
+    compute(flat, spec, measure, combos).hint("rebalance", "gid").write.mode("overwrite").partitionBy("gid").parquet(path)
 
 
 def source_for(spec: CubeSpec, stored: Sequence[GroupBy], levels: Sequence[str], sizes: dict[int, float] | None = None) -> GroupBy | None:

@@ -62,15 +62,18 @@ def _filled(hashed: DataFrame, m: int, length: int, by: Sequence[str] = ()) -> D
     return bit.groupBy(*by, "gid", "lot").agg(F.bit_or("b").alias("bits"))
 
 
-def build(flat: DataFrame, spec: CubeSpec, m: int = M, length: int = L, family: str = "xxhash64", combos: Sequence[GroupBy] | None = None, seed: int = 42, by: Sequence[str] = ()) -> DataFrame:
+def build(flat: DataFrame, spec: CubeSpec, m: int = M, length: int = L, family: str = "xxhash64", combos: Sequence[GroupBy] | None = None, seed: int = 42, by: Sequence[str] = (), distinct_first: bool = False) -> DataFrame:
     """``gid, lot, bits``: the bitmaps of every group-by, in one scan; ``by`` makes a set for each load or period.
 
     Aggregation is partial in each task (a table of group-bys times m numbers, whatever the rows), so the shuffle
-    carries at most that many rows for each task.
+    carries at most that many rows for each task. ``distinct_first`` drops repeats of the finest rows before they are
+    multiplied by the lattice, which pays where most rows repeat; bits do not change.
     """
     checked_bits(length)
     if m < 1:
         raise ValueError("at least one bitmap")
+    if distinct_first:
+        flat = canonical(flat.select(*dict.fromkeys((*by, *spec.columns))), spec.columns).distinct()
     return _filled(expand_hashes(flat, spec, combos, family, seed, by), m, length, by)
 
 

@@ -373,6 +373,7 @@ query("sketch_est_w1", estimate_sql("w1"))(lambda s, d: rounded(sketch.estimate(
 query("sketch_est_w1_m61", estimate_sql("w1", 61))(lambda s, d: rounded(sketch.estimate(flatten(s, d, "w1"), W1, 61, family="md5"), est=3))
 query("sketch_est_w1_m256", estimate_sql("w1", 256))(lambda s, d: rounded(sketch.estimate(flatten(s, d, "w1"), W1, 256, family="md5"), est=3))
 query("sketch_est_w3", estimate_sql("w3"))(lambda s, d: rounded(sketch.estimate(flatten(s, d, "w3"), W3, family="md5"), est=3))
+query("sketch_distinct_w3", estimate_sql("w3"))(lambda s, d: rounded(sketch.read(sketch.build(flatten(s, d, "w3"), W3, family="md5", distinct_first=True), W3), est=3))
 query("sketch_est_events", estimate_sql("w4"))(lambda s, d: rounded(sketch.estimate(flatten(s, d, "w4"), W4, family="md5"), est=3))
 query("sketch_nulls_documents", estimate_sql("documents"))(lambda s, d: rounded(sketch.estimate(flatten(s, d, "documents"), W9_DOCUMENTS, family="md5"), est=3))
 ONE = lattice.subset(W1, [("cust", "brand")])

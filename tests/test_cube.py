@@ -9,7 +9,7 @@ from cubegauge.functions import bits, hashing
 from cubegauge.operators import accuracy, analytic, counters, exact, materialize, sampling, sketch
 from cubegauge.plans import advice, lattice, model
 from cubegauge.plans.model import CubeSpec, Dimension
-from cubegauge.plans.workloads import DENSE, EXAMPLE, SPREAD, SYNTHETIC, W1, W3, example_flat, flatten
+from cubegauge.plans.workloads import DENSE, EXAMPLE, SPREAD, SYNTHETIC, W1, W3, W4, example_flat, flatten
 from cubegauge.sources import datagen, store
 from cubegauge.sources.tables import literals, scratch
 
@@ -324,3 +324,47 @@ def test_biased_in_the_mean(spark, sf):
     r = sampling.bias(flat, W3, 200, range(30)).first()
     actual = exact.by_expansion(flat, W3).agg(F.sum("size")).first()[0]
     assert r.draws == 30 and r.mean_est - actual > 3 * r.sd_est
+
+
+def test_register_sketch_is_close(spark, sf):
+    flat = flatten(spark, sf, "w1")
+    est, size = table(sketch.estimate_hll(flat, W1), "est"), table(exact.by_expansion(flat, W1))
+    assert set(est) == set(size) and all(abs(est[k] - size[k]) <= 0.08 * size[k] + 1 for k in size)
+
+
+def test_repeats_dropped_first_leave_the_same_bits(spark, sf):
+    flat = flatten(spark, sf, "w3")
+    assert sketch.build(flat, W3, distinct_first=True).exceptAll(sketch.build(flat, W3)).isEmpty()
+    zeros = spark.createDataFrame([(0.0, 1), (-0.0, 1)], "a double, b int")
+    assert sketch.build(zeros, TINY, distinct_first=True).count() == 4
+
+
+def test_samples_by_chance(spark):
+    df = spark.range(20_000).withColumn("x", F.lit(None).cast("string"))
+    for some in (sampling.draw_bernoulli(df, 0.1, 3), sampling.draw_bernoulli_hashed(df, 0.1), sampling.draw_bernoulli_hashed(df, 0.1, ("id",), "s")):
+        assert 1800 < some.count() < 2200 and some.columns == df.columns and some.exceptAll(df).isEmpty()
+    assert sampling.draw_bernoulli(df, 2.0, 3, with_replacement=True).count() > 30_000
+
+
+def test_statistics_agree(spark, sf):
+    from cubegauge.plans.workloads import domain_tables
+
+    flat = flatten(spark, sf, "w1")
+    stats = {k: {(r.dim, r.level): r.n_distinct for r in analytic.collect_stats(flat, W1, k).collect()} for k in ("observed", "approx")}
+    domain = {(r.dim, r.level): r.n_distinct for r in analytic.domain_stats(spark, W1, domain_tables(spark, sf, "w1")).collect()}
+    assert all(stats["observed"][k] <= domain[k] and abs(stats["approx"][k] - stats["observed"][k]) <= 0.2 * stats["observed"][k] for k in domain)
+    nulls = spark.createDataFrame([(None, 1), (1, 1), (None, None)], "a int, b int")
+    assert [r.n_distinct for r in analytic.collect_stats(nulls, TINY).collect()] == [2, 2]
+
+
+def test_batches_apply_once_however_many_there_are(spark):
+    path, ledger = scratch(spark, "c"), scratch(spark, "l")
+    one = lambda: spark.createDataFrame([(0, 1, 2, 3)], "gid int, lot int, bit int, hits long")
+    assert [store.apply_once(spark, path, ledger, b, one) for b in ("b0", "b1", "b0", "b1", "b2")] == [True, True, False, False, True]
+    assert store.applied(spark, ledger, "b2") and not store.applied(spark, ledger, "b3") and store.total(spark, path).first().hits == 9
+
+
+def test_one_scan_for_all_periods(spark, sf):
+    weekly = sketch.build(flatten(spark, sf, "w4"), W4, by=("week",))
+    plan = weekly._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("events.parquet") == 1 and weekly.columns == ["week", "gid", "lot", "bits"]

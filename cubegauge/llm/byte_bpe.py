@@ -12,7 +12,6 @@ it as an array of distinct words that the same fold encodes in the same task, so
 from __future__ import annotations
 
 import base64
-import hashlib
 import json
 import zlib
 from collections.abc import Iterator
@@ -23,11 +22,11 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, map_arrow, read_table, staged
+from .common import discard, map_arrow, read_table, release_memory, staged
 from .word_split import gathered, joined, small_parts, word_keys, words_of
 
 #: Bound of the table of frequent words, by the most that each of them can take.
-FREQUENT_BYTES = 64 << 20
+FREQUENT_BYTES = 96 << 20
 #: Words over so many bytes are folded in Python with a heap, since the array fold takes the square of the length.
 LONG_WORD = 512
 #: Buckets of the literal rank map.
@@ -36,8 +35,6 @@ BUCKETS = 8192
 COUNTED_WORDS = 200_000
 #: Words that one task folds.
 WORDS_PER_TASK = 20_000
-#: Stands for a rare word among decimal ids; each entry ends with a blank.
-GAP = b"# "
 
 
 @lru_cache(maxsize=2)
@@ -134,7 +131,7 @@ def fold_sql(word: str) -> str:
     start = f"named_struct('c', sequence(1, octet_length(w) + 1), 'r', concat(array(int(null)), {pairs}, array(int(null))))"
     made = f"array(if(q > 2, {rank(piece('q - 2', 'q + 1'))}, null), if(q + 1 < size(s.r), {rank(piece('q - 1', 'q + 2'))}, null))"
     merged = (
-        "named_struct('c', concat(slice(s.c, 1, q - 1), slice(s.c, q + 1, size(s.c))), "
+        "named_struct('c', array_remove(s.c, element_at(s.c, q)), "
         f"'r', concat(slice(s.r, 1, q - 2), {made}, slice(s.r, q + 2, size(s.r))))"
     )
     step = _let("q", "int(array_position(s.r, array_min(s.r)))", f"if(q is null, s, {merged})")
@@ -199,11 +196,16 @@ def count_words(documents: DataFrame, pattern: str) -> DataFrame:
 
 
 class Frequent(NamedTuple):
-    """Encoded words in the order of their hashes: where their decimal ids and decoded bytes stand, with both blobs."""
+    """Encoded words in the order of their hashes, as blobs with edges: ids, the same in decimal, decoded bytes.
+
+    A last, empty entry stands for every word that is not held.
+    """
 
     keys: np.ndarray
     ids: np.ndarray
     id_edges: np.ndarray
+    texts: np.ndarray
+    text_edges: np.ndarray
     pieces: np.ndarray
     piece_edges: np.ndarray
 
@@ -211,12 +213,10 @@ class Frequent(NamedTuple):
 def frequent_words(words: DataFrame, path: str, most_bytes: int = FREQUENT_BYTES) -> Frequent:
     """The most frequent of staged ``words(word, n)``, encoded, as many as surely take no more than ``most_bytes``.
 
-    A word takes at most 7 bytes for each of its own (an id of five digits and a blank for every byte, and the byte)
-    and 24 for its key and places. The level at which the bound is met is taken in part, by hash.
+    A word takes at most 11 bytes for each of its own (an id of 4 bytes for every byte, its five digits and a blank,
+    and the byte) and 32 for its key and places. The level at which the bound is met is taken in part, by hash.
     """
-    import pyarrow as pa
-
-    weight = F.octet_length("word") * 7 + 24
+    weight = F.octet_length("word") * 11 + 32
     level = F.floor(F.log2(F.col("n").cast("double")) * 16)
     steps = words.groupBy(level.alias("level")).agg(F.sum(weight).alias("bytes"), F.count("*").alias("words")).orderBy(F.desc("level")).collect()
     left, count, least, share = most_bytes, 0, None, 0.0
@@ -226,129 +226,133 @@ def frequent_words(words: DataFrame, path: str, most_bytes: int = FREQUENT_BYTES
         left -= r.bytes
         if left <= 0:
             break
-    if least is None:
-        none = pa.array([], pa.binary())
-        return _table(none, none, none)
+    if not count:
+        return _empty_table()
     part = F.pmod(F.xxhash64("word"), F.lit(1000)) < int(950 * share if share < 1 else 1000)
     chosen = words.where((level > least) | ((level == least) & part)).select("word")
     coded = decode_ids(encode_words(chosen.repartition(max(1, -(-count // WORDS_PER_TASK))), path), path)
-    texts = F.encode(F.concat(F.array_join("ids", " "), F.lit(" ")), "UTF-8").alias("ids")
-    stored = staged(coded.select("word", texts, "decoded"), "frequent-words")
-    found = stored.toArrow()
+    texts = F.encode(F.concat(F.array_join("ids", " "), F.lit(" ")), "UTF-8").alias("texts")
+    stored = staged(coded.select("word", "ids", texts, F.col("decoded").alias("pieces")), "frequent-words")
+    # One task packs the bounded table, so that the driver takes a few blobs and need not touch single words.
+    found = map_arrow(stored.coalesce(1), _packed, PACKED).toArrow().to_batches()
     discard(stored)
-    return _table(*(found.column(c).combine_chunks() for c in ("word", "ids", "decoded")))
+    if not found:
+        return _empty_table()
+    (row,) = found
+    return Frequent(*(np.frombuffer(row.column(c).buffers()[2], kind) for c, kind in zip(Frequent._fields, _KINDS)))
+
+
+PACKED = ", ".join(f"{name} binary" for name in Frequent._fields)
+_KINDS = (np.uint64, np.int32, np.int64, np.uint8, np.int64, np.uint8, np.int64)
+
+
+def _packed(batches: Iterator) -> Iterator:
+    import pyarrow as pa
+
+    parts = list(batches)
+    if not parts:
+        return
+    found = pa.Table.from_batches(parts)
+    table = _table(*(found.column(c).combine_chunks() for c in ("word", "ids", "texts", "pieces")))
+    yield pa.RecordBatch.from_arrays([pa.array([x.tobytes()], pa.binary()) for x in table], names=list(Frequent._fields))
+
+
+def _empty_table() -> Frequent:
+    import pyarrow as pa
+
+    none = pa.array([], pa.binary())
+    return _table(none, pa.array([], pa.list_(pa.int32())), none, none)
 
 
-def _table(words, ids, decoded) -> Frequent:
-    """From Arrow columns: words, their decimal ids (a blank after each) and their decoded bytes."""
+def _table(words, ids, texts, pieces) -> Frequent:
+    """From Arrow columns: words, their ids, these in decimal with a blank after each, and their decoded bytes."""
     keys = word_keys(*joined(words))
     # Of words whose hashes clash one is kept; the others are told apart by their bytes and count as rare.
     keys, order = np.unique(keys, return_index=True)
 
-    def sorted_blob(column, last: bytes) -> tuple[np.ndarray, np.ndarray]:
-        raw, edges = joined(column)
-        sizes = np.diff(edges)[order]
-        blob = gathered(raw, edges[:-1][order], sizes)
-        return np.concatenate([blob, np.frombuffer(last, np.uint8)]), np.concatenate([[0], np.cumsum(np.append(sizes, len(last)))])
+    def in_order(blob: np.ndarray, edges: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        sizes = np.append(np.diff(edges)[order], 0)
+        return gathered(blob, np.append(edges[:-1][order], 0), sizes), np.concatenate([[0], np.cumsum(sizes)])
 
-    return Frequent(keys, *sorted_blob(ids, GAP), *sorted_blob(decoded, b""))
+    values = ids.flatten().to_numpy(zero_copy_only=False).astype(np.int32)
+    edges = np.concatenate([[0], np.cumsum(np.array([len(x) for x in ids.to_pylist()], np.int64))]) if len(ids) else np.zeros(1, np.int64)
+    return Frequent(keys, *in_order(values, edges), *in_order(*joined(texts)), *in_order(*joined(pieces)))
 
 
 # --- Texts ----------------------------------------------------------------------------------------------------------
 
-LOOKED_UP = "row {0}, ids_text binary, known binary, gaps array<int>, rare array<binary>"
+LOOKED_UP = "row {0}, n_known long, texts array<string>, pieces array<binary>, rare array<binary>, given array<array<int>>"
 
 
-def _looked_up(shared, pattern: str):
-    """Ids of frequent words, with marks for others; decoded bytes of the former, and where the others belong."""
+def _looked_up(shared, path: str, pattern: str, with_ids: bool):
+    """What frequent words stand for, cut where others are: decimal ids and decoded bytes (and ids), beside the others.
+
+    ``given`` has the ids of long words, which are folded here, at their places among the rare ones.
+    """
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         table: Frequent = shared.value
+        none = len(table.keys)
+        lengths, id_counts, text_sizes = np.diff(table.piece_edges), np.diff(table.id_edges), np.diff(table.text_edges)
 
         def binaries(blob: np.ndarray, edges: np.ndarray, kind=pa.binary()):
-            return pa.BinaryArray.from_buffers(kind, len(edges) - 1, [None, pa.py_buffer(edges.astype(np.int32)), pa.py_buffer(np.ascontiguousarray(blob))])
+            return pa.Array.from_buffers(kind, len(edges) - 1, [None, pa.py_buffer(edges.astype(np.int32)), pa.py_buffer(np.ascontiguousarray(blob))])
 
         for b in small_parts(batches, 1):
             raw, texts = joined(b.column(1))
             edges = words_of(raw.tobytes(), texts[:-1], pattern)
             starts, sizes = edges[:-1], np.diff(edges)
-            code = np.full(len(starts), len(table.keys), np.int64)
-            if len(starts) and len(table.keys):
+            code = np.full(len(starts), none, np.int64)
+            if len(starts) and none:
                 kinds, back = np.unique(word_keys(raw, edges), return_inverse=True)
-                at = np.minimum(np.searchsorted(table.keys, kinds), len(table.keys) - 1)
-                code = np.where(table.keys[at] == kinds, at, len(table.keys))[back]
+                at = np.minimum(np.searchsorted(table.keys, kinds), none - 1)
+                code = np.where(table.keys[at] == kinds, at, none)[back]
             # Known are words whose decoded bytes are the text's own; this also tells apart words of equal hashes.
-            code[np.diff(table.piece_edges)[code] != sizes] = len(table.keys)
-            own = np.diff(table.piece_edges)[code]
-            known = code < len(table.keys)
+            code[lengths[code] != sizes] = none
+            own = lengths[code]
             told = gathered(table.pieces, table.piece_edges[code], own)
-            differs = told != raw[np.repeat(known, sizes)]
+            differs = told != raw[np.repeat(code < none, sizes)]
             if differs.any():
-                wrong = np.unique(np.repeat(np.arange(len(code)), own)[differs])
-                code[wrong] = len(table.keys)
-                known = code < len(table.keys)
-                own = np.diff(table.piece_edges)[code]
+                code[np.unique(np.repeat(np.arange(len(code)), own)[differs])] = none
+                own = lengths[code]
                 told = gathered(table.pieces, table.piece_edges[code], own)
-            width = np.diff(table.id_edges)[code]
-            words = np.searchsorted(starts, texts)
-            rare = np.flatnonzero(~known)
-            rare_edges = np.concatenate([[0], np.cumsum(sizes[rare])])
-            told_at, ids_at = (np.concatenate([[0], np.cumsum(x)]) for x in (own, width))
-            of = np.searchsorted(rare, words)
-            owner = np.searchsorted(words, rare, "right") - 1
-            yield pa.RecordBatch.from_arrays(
-                [
-                    b.column(0), binaries(gathered(table.ids, table.id_edges[code], width), ids_at[words]), binaries(told, told_at[words]),
-                    pa.ListArray.from_arrays(pa.array(of, pa.int32()), pa.array(told_at[rare] - told_at[words[owner]], pa.int32())),
-                    pa.ListArray.from_arrays(pa.array(of, pa.int32()), binaries(gathered(raw, starts[rare], sizes[rare]), rare_edges)),
-                ],
-                names=["row", "ids_text", "known", "gaps", "rare"],
-            )
-
-    return run
-
-
-def _assembled(path: str, with_ids: bool):
-    """Whole sequences: ids and bytes of rare words put where their marks are."""
-
-    def run(batches: Iterator) -> Iterator:
-        import pyarrow as pa
-
-        for b in batches:
-            counts, codes, hashes, decoded = [], [], [], []
-            columns = (b.column(c).to_pylist() for c in ("ids_text", "known", "gaps", "rare", "rare_ids", "rare_bytes"))
-            for text, known, gaps, rare, rare_ids, rare_bytes in zip(*columns):
-                if rare:
-                    for k, found in enumerate(rare_ids):
-                        if found is None:
-                            rare_ids[k] = _merge_long(rare[k], load_ranks(path))
-                            rare_bytes[k] = b"".join(_pieces(path)[i] for i in rare_ids[k])
-                    ids = text.split(GAP)
-                    text = b"".join(x for pair in zip(ids, [" ".join(map(str, r)).encode() + b" " for r in rare_ids] + [b""]) for x in pair)
-                    cuts = [0, *gaps, len(known)]
-                    known = b"".join(x for pair in zip([known[i:j] for i, j in zip(cuts, cuts[1:])], [*rare_bytes, b""]) for x in pair)
-                counts.append(text.count(b" "))
-                text = text[:-1]
-                hashes.append(hashlib.sha256(text).hexdigest())
-                decoded.append(hashlib.sha256(known).hexdigest())
-                if with_ids:
-                    codes.append(np.array(text.split(), np.int32))
-            out = [b.column("row"), pa.array(counts, pa.int64()), pa.array(hashes, pa.string()), pa.array(decoded, pa.string())]
+            rare = np.flatnonzero(code == none)
+            words = np.searchsorted(starts, texts)  # at which each text starts, and the end
+            in_text = np.searchsorted(rare, words)
+            # Each text and each rare word begins a piece of what is known; a text comes before its first word.
+            place = np.concatenate([words[:-1], rare])
+            place = place[np.lexsort((np.repeat([0, 1], [len(words) - 1, len(rare)]), place))]
+            piece_list = pa.array(in_text + np.arange(len(words)), pa.int32())
+
+            def cut(values: np.ndarray, widths: np.ndarray, array):
+                at = np.concatenate([[0], np.cumsum(widths)])
+                return pa.ListArray.from_arrays(piece_list, array(values, at[np.append(place, len(code))]))
+
+            width, count = text_sizes[code], id_counts[code]
+            shown = gathered(table.texts, table.text_edges[code], width)
+            counted = np.concatenate([[0], np.cumsum(count)])
+            others = [raw[s:e].tobytes() for s, e in zip(starts[rare].tolist(), edges[1:][rare].tolist())]
+            given = [[None] * int(n) for n in np.diff(in_text)]
+            for k in np.flatnonzero(sizes[rare] > LONG_WORD):
+                text = int(np.searchsorted(in_text, k, "right")) - 1
+                given[text][int(k - in_text[text])] = merge_word(others[k], load_ranks(path))
+            given = [g if any(g) else [] for g in given]
+            columns = [
+                b.column(0), pa.array(counted[words[1:]] - counted[words[:-1]], pa.int64()), cut(shown, width, lambda v, e: binaries(v, e, pa.string())), cut(told, own, binaries),
+                pa.ListArray.from_arrays(pa.array(in_text, pa.int32()), pa.array(others, pa.binary())), pa.array(given, pa.list_(pa.list_(pa.int32()))),
+            ]
+            names = ["row", "n_known", "texts", "pieces", "rare", "given"]
             if with_ids:
-                edges = pa.array(np.cumsum([0, *map(len, codes)]), pa.int32())
-                out.append(pa.ListArray.from_arrays(edges, pa.array(np.concatenate(codes) if codes else np.zeros(0, np.int32))))
-            yield pa.RecordBatch.from_arrays(out, names=["row", "n_tokens", "ids_sha256", "decoded_sha256", "ids"][: len(out)])
+                ids = gathered(table.ids, table.id_edges[code], count)
+                columns.append(cut(ids, count, lambda v, e: pa.ListArray.from_arrays(pa.array(e, pa.int32()), pa.array(v, pa.int32()))))
+                names.append("known_ids")
+            yield pa.RecordBatch.from_arrays(columns, names=names)
 
     return run
 
 
-@lru_cache(maxsize=2)
-def _pieces(path: str) -> dict[int, bytes]:
-    return {i: b for b, i in load_ranks(path).items()}
-
-
 def encode_texts(documents: DataFrame, path: str, pattern: str, with_ids: bool = True, keep: str | None = None) -> DataFrame:
     """Encode every row's whole text; ``row`` holds the input row (or just column ``keep`` of it).
 
@@ -360,17 +364,25 @@ def encode_texts(documents: DataFrame, path: str, pattern: str, with_ids: bool =
     words = staged(count_words(documents, pattern), "counted-words")
     shared = documents.sparkSession.sparkContext.broadcast(frequent_words(words, path))
     discard(words)
+    release_memory()
     row = (F.col(keep) if keep else F.struct("*")).alias("row")
     frame = documents.select(row, F.col("text").alias("_text"))
     kind = frame.schema["row"].dataType.simpleString()
-    found = map_arrow(frame, _looked_up(shared, pattern), LOOKED_UP.format(kind))
+    schema = LOOKED_UP.format(kind) + ", known_ids array<array<int>>" * with_ids
+    found = map_arrow(frame, _looked_up(shared, path, pattern, with_ids), schema)
     # Both literals are bound once for a row; rows without a rare word have nothing to fold.
-    fold = _let("t", rank_map_sql(path), f"transform(rare, x -> if(octet_length(x) > {LONG_WORD}, null, {fold_sql('x')}))")
+    fold = _let("t", rank_map_sql(path), f"transform(rare, (x, i) -> if(octet_length(x) > {LONG_WORD}, get(given, i), {fold_sql('x')}))")
     found = found.withColumn("rare_ids", F.expr(f"if(size(rare) = 0, cast(array() as array<array<int>>), {fold})"))
-    told = _let("d", pieces_sql(path), f"transform(rare_ids, x -> {decoded_sql('x')})")
-    found = found.withColumn("rare_bytes", F.expr(f"if(size(rare) = 0, cast(array() as array<binary>), {told})"))
-    schema = f"row {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
-    return map_arrow(found, _assembled(path, with_ids), schema)
+    told = _let("d", pieces_sql(path), "transform(rare_ids, ids -> array_join(transform(ids, x -> element_at(d, x + 1)), ''))")
+    decoded = f"unhex(array_join(zip_with(pieces, {told}, (p, r) -> concat(hex(p), coalesce(r, ''))), ''))"
+    shown = "array_join(zip_with(texts, rare_ids, (p, r) -> if(r is null, p, concat(p, array_join(r, ' '), ' '))), '')"
+    found = found.select(
+        "row", F.expr("n_known + aggregate(rare_ids, 0L, (n, r) -> n + size(r))").alias("n_tokens"),
+        F.expr(f"if(size(rare) = 0, element_at(texts, 1), {shown})").alias("shown"), F.expr(f"if(size(rare) = 0, element_at(pieces, 1), {decoded})").alias("decoded"),
+        *([F.expr("flatten(zip_with(known_ids, rare_ids, (p, r) -> if(r is null, p, concat(p, r))))").alias("ids")] if with_ids else []),
+    )
+    hashes = F.sha2(F.expr("rtrim(shown)").cast("binary"), 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256")
+    return found.select("row", "n_tokens", *hashes, *(["ids"] if with_ids else []))
 
 
 def public_vocabulary() -> tuple[str, str]:

@@ -158,11 +158,17 @@ def word_hashes(data: bytes, table: bytes) -> np.ndarray:
 
 
 def release_memory() -> None:
-    """Give freed memory back to the system: workers stay for later tasks, and executors' memory is shared."""
+    """Give freed memory back to the system: workers stay for later tasks, and executors' memory is shared.
+
+    The driver calls it too, after it has handled a table for a broadcast or a sample.
+    """
     import ctypes
     import gc
 
+    import pyarrow as pa
+
     gc.collect()
+    pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL(None).malloc_trim(0)
     except (OSError, AttributeError):  # another C library

@@ -145,9 +145,9 @@ def small_parts(batches: Iterator, column: int) -> Iterator:
 
 
 def gathered(blob: np.ndarray, begin: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-    """The pieces of ``blob`` of the given sizes, one after another."""
+    """The pieces of ``blob`` (bytes or numbers) of the given sizes, one after another."""
     edges = np.concatenate([[0], np.cumsum(sizes)])
-    out = np.empty(int(edges[-1]), np.uint8)
+    out = np.empty(int(edges[-1]), blob.dtype)
     for i, j in _slices(edges):
         at = np.arange(edges[i], edges[j]) + np.repeat(begin[i:j] - edges[i:j], sizes[i:j])
         out[edges[i] : edges[j]] = blob[at]

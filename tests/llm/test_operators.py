@@ -382,17 +382,22 @@ def test_tokens_with_few_frequent_words(odd, odd_rows, monkeypatch, most):
 def test_words_of_equal_hashes_are_told_apart():
     import pyarrow as pa
 
-    table = byte_bpe._table(*(pa.array(x, pa.binary()) for x in ([b"ab", b" cd"], [b"1 ", b"2 3 "], [b"ab", b" cd"])))
+    words = [b"ab", b" cd"]
+    table = byte_bpe._table(pa.array(words), pa.array([[1], [2, 3]], pa.list_(pa.int32())), pa.array([b"1 ", b"2 3 "]), pa.array(words))
     order = [table.pieces[a:b].tobytes() for a, b in zip(table.piece_edges, table.piece_edges[1:])]
     wrong = {b"ab": b"xy", b" cd": b" zz"}
-    swapped = table._replace(pieces=np.frombuffer(b"".join(wrong.get(x, x) for x in order), np.uint8))
+    path, pattern = byte_bpe.public_vocabulary()
 
     class Shared:
-        value = swapped
-
-    batch = pa.RecordBatch.from_arrays([pa.array([1]), pa.array(["ab cd"])], names=["row", "_text"])
-    (out,) = byte_bpe._looked_up(Shared, byte_bpe.public_vocabulary()[1])(iter([batch]))
-    assert out.column("rare").to_pylist() == [[b"ab", b" cd"]] and out.column("known").to_pylist() == [b""]
+        value = table
+
+    batch = pa.RecordBatch.from_arrays([pa.array([1, 2, 3]), pa.array(["ab cd", None, "ab ef cd"])], names=["row", "_text"])
+    (out,) = byte_bpe._looked_up(Shared, path, pattern, True)(iter([batch]))
+    assert out.column("rare").to_pylist() == [[], [], [b" ef"]] and out.column("texts").to_pylist() == [["1 2 3 "], [""], ["1 ", "2 3 "]]
+    assert out.column("known_ids").to_pylist() == [[[1, 2, 3]], [[]], [[1], [2, 3]]] and out.column("n_known").to_pylist() == [3, 0, 3]
+    Shared.value = table._replace(pieces=np.frombuffer(b"".join(wrong.get(x, x) for x in order), np.uint8))
+    (out,) = byte_bpe._looked_up(Shared, path, pattern, False)(iter([batch]))
+    assert out.column("rare").to_pylist() == [[b"ab", b" cd"], [], [b"ab", b" ef", b" cd"]] and out.column("pieces").to_pylist() == [[b""] * 3, [b""], [b""] * 4]
 
 
 _SIGNS = ["'s", "'", "ll", "re", "t", "d", "m", " ", "  ", "\n", "\t", "a", "Z", "é", "ß", "中", "7", "²", "!", "’", "\u200b", "\xa0", "\x1c", "\x85", "\U0001f642"]

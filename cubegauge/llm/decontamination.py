@@ -338,3 +338,30 @@ def remove_contaminated(documents: DataFrame, benchmark: DataFrame) -> DataFrame
 def op5_suffix_array_decontamination(spark, sf_dir: str) -> DataFrame:
     found = find_contamination(read_table(spark, sf_dir, "documents").select("doc_id", "text"), read_table(spark, sf_dir, "benchmark"))
     return found.select("row.doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated", "longest_match")
+
+
+# Runs of shared neighbouring pairs of words along a diagonal are the matches of two words or more. Those of a window's
+# length hold it wherever they are; shorter items must be matched whole.
+OP5_SQL = f"""
+WITH d AS MATERIALIZED (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') AS w FROM documents),
+i AS MATERIALIZED (
+  SELECT row_number() OVER () AS r, coalesce(item_id::VARCHAR, 'null') AS item,
+         regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') AS w FROM benchmark),
+dp AS (SELECT doc_id, p, w[p] AS a, w[p + 1] AS b FROM (SELECT doc_id, w, unnest(range(1, len(w) + 1)) AS p FROM d)),
+ip AS (SELECT r, p, w[p] AS a, w[p + 1] AS b FROM (SELECT r, w, unnest(range(1, len(w) + 1)) AS p FROM i)),
+m AS (SELECT doc_id, r, dp.p AS p, dp.p - ip.p AS diagonal FROM dp JOIN ip ON dp.a = ip.a AND dp.b = ip.b),
+n AS (SELECT *, p - row_number() OVER (PARTITION BY doc_id, r, diagonal ORDER BY p) AS island FROM m),
+runs AS MATERIALIZED (SELECT doc_id, r, diagonal, min(p) AS first, count(*) + 1 AS words FROM n GROUP BY doc_id, r, diagonal, island),
+hits AS MATERIALIZED (
+  SELECT doc_id, item, first, words FROM runs JOIN i USING (r) WHERE words >= {WINDOW}
+  UNION ALL SELECT doc_id, item, first, words FROM runs JOIN i USING (r) WHERE len(w) < {WINDOW} AND first - diagonal = 1 AND words = len(w)
+  UNION ALL SELECT doc_id, item, p, 1 FROM dp JOIN i ON len(w) = 1 AND dp.a = w[1]),
+covered AS (SELECT doc_id, count(DISTINCT p) AS n_hit FROM (SELECT doc_id, unnest(range(first, first + words)) AS p FROM hits) GROUP BY doc_id),
+items AS (SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS names FROM (SELECT DISTINCT doc_id, item FROM hits) GROUP BY doc_id),
+longest AS (SELECT doc_id, max(words) AS words FROM (
+  SELECT doc_id, words FROM runs UNION ALL SELECT doc_id, 1 FROM dp WHERE a IN (SELECT a FROM ip)) GROUP BY doc_id)
+SELECT doc_id, len(d.w)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit, coalesce(n_items, 0)::BIGINT AS n_items,
+       sha256(coalesce(names, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated, coalesce(longest.words, 0)::BIGINT AS longest_match
+FROM d LEFT JOIN covered USING (doc_id) LEFT JOIN items USING (doc_id) LEFT JOIN longest USING (doc_id)
+"""

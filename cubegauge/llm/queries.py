@@ -7,14 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .byte_bpe import op9_ranked_merge_bpe
-from .decontamination import op5_suffix_array_decontamination
+from .decontamination import OP5_SQL, op5_suffix_array_decontamination
 from .language_id import op4_subword_language_id
 from .license_scan import op7_fuzzy_license_notices
 from .media_sequences import op3_interleaved_media
-from .near_duplicates import op2_parity_sketch_join
-from .secrets import op8_blob_ledger_secrets
+from .near_duplicates import OP2_SQL, op2_parity_sketch_join
+from .secrets import OP8_SQL, op8_blob_ledger_secrets
 from .sharding import op1_hypergeometric_shards
-from .url_filter import op6_redirect_equivalence
+from .url_filter import OP6_SQL, op6_redirect_equivalence
 from .warc import OP10_SQL, op10_warc_salvage
 
 
@@ -28,4 +28,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_warc_salvage": OP10_SQL}
+    return {
+        "op2_parity_sketch_join": OP2_SQL, "op5_suffix_array_decontamination": OP5_SQL, "op6_redirect_equivalence": OP6_SQL,
+        "op8_blob_ledger_secrets": OP8_SQL, "op10_warc_salvage": OP10_SQL,
+    }

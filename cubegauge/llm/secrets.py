@@ -133,3 +133,28 @@ def op8_blob_ledger_secrets(spark, sf_dir: str) -> DataFrame:
     count = lambda kind: F.expr(f"bigint(size(filter(spans, s -> s.kind = '{kind}')))").alias(f"n_{kind}")
     joined = F.expr(_spans_text("spans"))
     return found.select("doc_id", count("assign"), count("access"), count("hex"), F.sha2(joined, 256).alias("base_sha256"), joined.alias("spans"))
+
+
+def _secrets_sql() -> str:
+    """The stretches between matches and the matches alternate, so their lengths give places; in code points."""
+    parts = []
+    for rank, rule in enumerate(RULES):
+        p = rule.pattern.replace("'", "''")
+        parts.append(
+            f"SELECT doc_id, {rank} AS rank, '{rule.kind}' AS kind, {rule.least} AS least, regexp_extract_all(text, '{p}', 0) AS m, "
+            f"regexp_extract_all(text, '{p}', {rule.group}) AS g, regexp_split_to_array(text, '{p}') AS gaps FROM t"
+        )
+    lengths = "coalesce(list_sum(list_transform({0}, lambda x: length(x))), 0)"
+    counts = ", ".join(f"count(kind) FILTER (WHERE kind = '{r.kind}') AS n_{r.kind}" for r in RULES)
+    return f"""
+WITH t AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
+k AS ({' UNION ALL '.join(parts)}),
+f AS (SELECT doc_id, rank, kind, least, m, g, gaps, unnest(range(1, len(m) + 1)) AS i FROM k WHERE len(m) > 0),
+a AS (SELECT doc_id, rank, kind, {lengths.format('gaps[1:i]')} + {lengths.format('m[1:i - 1]')} AS s, length(m[i]) AS n FROM f WHERE length(g[i]) >= least),
+j AS (SELECT doc_id, kind, rank, s, kind || ':' || s::BIGINT || ':' || (s + n)::BIGINT AS span FROM t LEFT JOIN a USING (doc_id)),
+o AS (SELECT doc_id, {counts}, coalesce(string_agg(span, ',' ORDER BY s, rank), '') AS spans FROM j GROUP BY doc_id)
+SELECT doc_id, {', '.join(f'n_{r.kind}' for r in RULES)}, sha256(spans) AS base_sha256, spans FROM o
+"""
+
+
+OP8_SQL = _secrets_sql()

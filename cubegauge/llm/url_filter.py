@@ -121,3 +121,21 @@ def judge(pages: DataFrame, redirects: DataFrame | None = None, rules=RULES, def
 
 def op6_redirect_equivalence(spark, sf_dir: str) -> DataFrame:
     return judge(read_table(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
+
+
+def _rules_sql(rules=RULES) -> str:
+    ordered = sorted(rules, key=lambda r: (-len(r[1] + r[2]), r[1] + r[2], r[0] != "allow"))
+    fits = [f"(host = '{h}' OR ends_with(host, '.{h}')) AND starts_with(path, '{p}')" for _, h, p in ordered]
+    case = lambda values, rest: "CASE " + " ".join(f"WHEN {f} THEN '{v}'" for f, v in zip(fits, values)) + f" ELSE {rest} END"
+    return f"{case([h + p for _, h, p in ordered], 'NULL')} AS rule, {case([v for v, _, _ in ordered], chr(39) + 'allow' + chr(39))} AS verdict"
+
+
+# Rules and the default. Where pages hold links, classes of aliases decide too, which this does not state: it fails then.
+OP6_SQL = f"""
+WITH p AS (
+  SELECT page_id, coalesce(translate(regexp_extract(url, '^(?s:.*?)://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '') AS host,
+         coalesce(regexp_extract(url, '^(?s:.*?)://[^/?#]*([^?#]*)', 1), '') AS path,
+         CASE WHEN contains(url, '://') AND regexp_matches(html, '(?i)<(link|meta)[^>]*(canonical|refresh)') THEN error('a page holds links') END AS linked
+  FROM pages)
+SELECT page_id, host, path, {_rules_sql()} FROM p WHERE linked IS NULL
+"""

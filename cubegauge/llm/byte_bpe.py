@@ -15,6 +15,7 @@ import base64
 import json
 import zlib
 from collections.abc import Iterator
+from dataclasses import dataclass
 from functools import lru_cache
 from typing import NamedTuple
 
@@ -195,8 +196,8 @@ def count_words(documents: DataFrame, pattern: str) -> DataFrame:
     return parts.groupBy("word").agg(F.sum("n").alias("n"))
 
 
-class Frequent(NamedTuple):
-    """Encoded words in the order of their hashes, as blobs with edges: ids, the same in decimal, decoded bytes.
+class Opened(NamedTuple):
+    """Frequent words as they are looked up: ids, the same in decimal, and decoded bytes, as blobs with edges.
 
     A last, empty entry stands for every word that is not held.
     """
@@ -210,11 +211,34 @@ class Frequent(NamedTuple):
     piece_edges: np.ndarray
 
 
+@dataclass
+class Frequent:
+    """Encoded words in the order of their hashes, as small as they travel: ids and decoded bytes with their counts."""
+
+    keys: np.ndarray
+    ids: np.ndarray
+    counts: np.ndarray
+    pieces: np.ndarray
+    sizes: np.ndarray
+
+    def opened(self) -> Opened:
+        """Made once in each worker, which keeps the broadcast value."""
+        if "_opened" not in self.__dict__:
+            shown = [f"{i} ".encode() for i in range(int(self.ids.max(initial=-1)) + 1)]
+            width = np.array([len(x) for x in shown], np.int64)[self.ids] if shown else np.zeros(0, np.int64)
+            place = np.concatenate([[0], np.cumsum([len(x) for x in shown], dtype=np.int64)])[self.ids] if shown else width
+            id_edges, piece_edges = (np.concatenate([[0], np.cumsum(x, dtype=np.int64)]) for x in (np.append(self.counts, 0), np.append(self.sizes, 0)))
+            texts = gathered(np.frombuffer(b"".join(shown), np.uint8), place, width)
+            text_edges = np.concatenate([[0], np.cumsum(width)])[id_edges]
+            self._opened = Opened(self.keys, self.ids, id_edges, texts, text_edges, self.pieces, piece_edges)
+        return self._opened
+
+
 def frequent_words(words: DataFrame, path: str, most_bytes: int = FREQUENT_BYTES) -> Frequent:
     """The most frequent of staged ``words(word, n)``, encoded, as many as surely take no more than ``most_bytes``.
 
-    A word takes at most 11 bytes for each of its own (an id of 4 bytes for every byte, its five digits and a blank,
-    and the byte) and 32 for its key and places. The level at which the bound is met is taken in part, by hash.
+    Opened, a word takes at most 11 bytes for each of its own (an id of 4 bytes for every byte, its five digits and a
+    blank, and the byte) and 32 for its key and places. The level at which the bound is met is taken in part, by hash.
     """
     weight = F.octet_length("word") * 11 + 32
     level = F.floor(F.log2(F.col("n").cast("double")) * 16)
@@ -231,19 +255,18 @@ def frequent_words(words: DataFrame, path: str, most_bytes: int = FREQUENT_BYTES
     part = F.pmod(F.xxhash64("word"), F.lit(1000)) < int(950 * share if share < 1 else 1000)
     chosen = words.where((level > least) | ((level == least) & part)).select("word")
     coded = decode_ids(encode_words(chosen.repartition(max(1, -(-count // WORDS_PER_TASK))), path), path)
-    texts = F.encode(F.concat(F.array_join("ids", " "), F.lit(" ")), "UTF-8").alias("texts")
-    stored = staged(coded.select("word", "ids", texts, F.col("decoded").alias("pieces")), "frequent-words")
+    stored = staged(coded.select("word", "ids", F.col("decoded").alias("pieces")), "frequent-words")
     # One task packs the bounded table, so that the driver takes a few blobs and need not touch single words.
     found = map_arrow(stored.coalesce(1), _packed, PACKED).toArrow().to_batches()
     discard(stored)
     if not found:
         return _empty_table()
     (row,) = found
-    return Frequent(*(np.frombuffer(row.column(c).buffers()[2], kind) for c, kind in zip(Frequent._fields, _KINDS)))
+    return Frequent(*(np.frombuffer(row.column(c).buffers()[2], kind) for c, kind in _BLOBS.items()))
 
 
-PACKED = ", ".join(f"{name} binary" for name in Frequent._fields)
-_KINDS = (np.uint64, np.int32, np.int64, np.uint8, np.int64, np.uint8, np.int64)
+_BLOBS = {"keys": np.uint64, "ids": np.int32, "counts": np.uint16, "pieces": np.uint8, "sizes": np.uint16}
+PACKED = ", ".join(f"{name} binary" for name in _BLOBS)
 
 
 def _packed(batches: Iterator) -> Iterator:
@@ -253,30 +276,31 @@ def _packed(batches: Iterator) -> Iterator:
     if not parts:
         return
     found = pa.Table.from_batches(parts)
-    table = _table(*(found.column(c).combine_chunks() for c in ("word", "ids", "texts", "pieces")))
-    yield pa.RecordBatch.from_arrays([pa.array([x.tobytes()], pa.binary()) for x in table], names=list(Frequent._fields))
+    table = _table(*(found.column(c).combine_chunks() for c in ("word", "ids", "pieces")))
+    yield pa.RecordBatch.from_arrays([pa.array([getattr(table, c).tobytes()], pa.binary()) for c in _BLOBS], names=list(_BLOBS))
 
 
 def _empty_table() -> Frequent:
     import pyarrow as pa
 
     none = pa.array([], pa.binary())
-    return _table(none, pa.array([], pa.list_(pa.int32())), none, none)
+    return _table(none, pa.array([], pa.list_(pa.int32())), none)
+
 
+def _table(words, ids, pieces) -> Frequent:
+    """From Arrow columns: words, their ids and their decoded bytes."""
+    import pyarrow.compute as pc
 
-def _table(words, ids, texts, pieces) -> Frequent:
-    """From Arrow columns: words, their ids, these in decimal with a blank after each, and their decoded bytes."""
     keys = word_keys(*joined(words))
     # Of words whose hashes clash one is kept; the others are told apart by their bytes and count as rare.
     keys, order = np.unique(keys, return_index=True)
 
     def in_order(blob: np.ndarray, edges: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        sizes = np.append(np.diff(edges)[order], 0)
-        return gathered(blob, np.append(edges[:-1][order], 0), sizes), np.concatenate([[0], np.cumsum(sizes)])
+        sizes = np.diff(edges)[order]
+        return gathered(blob, edges[:-1][order], sizes), sizes.astype(np.uint16)
 
-    values = ids.flatten().to_numpy(zero_copy_only=False).astype(np.int32)
-    edges = np.concatenate([[0], np.cumsum(np.array([len(x) for x in ids.to_pylist()], np.int64))]) if len(ids) else np.zeros(1, np.int64)
-    return Frequent(keys, *in_order(values, edges), *in_order(*joined(texts)), *in_order(*joined(pieces)))
+    edges = np.concatenate([[0], np.cumsum(pc.list_value_length(ids).to_numpy(zero_copy_only=False), dtype=np.int64)])
+    return Frequent(keys, *in_order(ids.flatten().to_numpy(zero_copy_only=False).astype(np.int32), edges), *in_order(*joined(pieces)))
 
 
 # --- Texts ----------------------------------------------------------------------------------------------------------
@@ -293,7 +317,7 @@ def _looked_up(shared, path: str, pattern: str, with_ids: bool):
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
-        table: Frequent = shared.value
+        table = shared.value.opened()
         none = len(table.keys)
         lengths, id_counts, text_sizes = np.diff(table.piece_edges), np.diff(table.id_edges), np.diff(table.text_edges)
 

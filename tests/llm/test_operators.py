@@ -383,8 +383,9 @@ def test_words_of_equal_hashes_are_told_apart():
     import pyarrow as pa
 
     words = [b"ab", b" cd"]
-    table = byte_bpe._table(pa.array(words), pa.array([[1], [2, 3]], pa.list_(pa.int32())), pa.array([b"1 ", b"2 3 "]), pa.array(words))
-    order = [table.pieces[a:b].tobytes() for a, b in zip(table.piece_edges, table.piece_edges[1:])]
+    table = byte_bpe._table(pa.array(words), pa.array([[1], [2, 3]], pa.list_(pa.int32())), pa.array(words))
+    opened = table.opened()
+    order = [opened.pieces[a:b].tobytes() for a, b in zip(opened.piece_edges, opened.piece_edges[1:])]
     wrong = {b"ab": b"xy", b" cd": b" zz"}
     path, pattern = byte_bpe.public_vocabulary()
 
@@ -395,7 +396,7 @@ def test_words_of_equal_hashes_are_told_apart():
     (out,) = byte_bpe._looked_up(Shared, path, pattern, True)(iter([batch]))
     assert out.column("rare").to_pylist() == [[], [], [b" ef"]] and out.column("texts").to_pylist() == [["1 2 3 "], [""], ["1 ", "2 3 "]]
     assert out.column("known_ids").to_pylist() == [[[1, 2, 3]], [[]], [[1], [2, 3]]] and out.column("n_known").to_pylist() == [3, 0, 3]
-    Shared.value = table._replace(pieces=np.frombuffer(b"".join(wrong.get(x, x) for x in order), np.uint8))
+    Shared.value = byte_bpe.Frequent(table.keys, table.ids, table.counts, np.frombuffer(b"".join(wrong.get(x, x) for x in order), np.uint8), table.sizes)
     (out,) = byte_bpe._looked_up(Shared, path, pattern, False)(iter([batch]))
     assert out.column("rare").to_pylist() == [[b"ab", b" cd"], [], [b"ab", b" ef", b" cd"]] and out.column("pieces").to_pylist() == [[b""] * 3, [b""], [b""] * 4]
 

@@ -361,3 +361,31 @@ def test_stages_on_odd_and_empty_tables(spark, odd, empty):
             docs = staged(docs, "stage")
         last = corpus_pipeline.STAGES[-1][1](spark, docs, SF)
         assert last.count() == docs.count()
+
+
+# --- SQL ------------------------------------------------------------------------------------------------------------
+
+
+@pytest.mark.parametrize("name", ["op2_parity_sketch_join", "op5_suffix_array_decontamination", "op6_redirect_equivalence", "op8_blob_ledger_secrets", "op10_warc_salvage"])
+def test_query_equals_its_sql(spark, name):
+    import duckdb
+
+    from cubegauge.llm.queries import oracle_sql
+
+    con = duckdb.connect()
+    for t in ("documents", "pages", "benchmark"):
+        con.sql(f"CREATE VIEW {t} AS FROM '{SF}/{t}.parquet'")
+    want = con.sql(oracle_sql()[name])
+    df = queries()[name](spark, SF)
+    assert sorted(df.columns) == sorted(want.columns)
+    place = [want.columns.index(c) for c in df.columns]
+    assert sorted(map(str, map(tuple, df.collect()))) == sorted(str(tuple(r[i] for i in place)) for r in want.fetchall())
+
+
+def test_sql_of_verdicts_fails_where_pages_hold_links():
+    import duckdb
+
+    con = duckdb.connect()
+    con.sql("CREATE TABLE pages AS SELECT 1 AS page_id, 'http://a.com/x' AS url, '<link rel=canonical href=/y>' AS html")
+    with pytest.raises(duckdb.Error, match="holds links"):
+        con.sql(url_filter.OP6_SQL).fetchall()

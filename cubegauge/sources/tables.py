@@ -10,12 +10,23 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A folder that driver and executors share; a temporary one only where the session names none (tests)."""
+    """A folder that driver and executors share: the session's ``spark.checkpoint.dir``.
+
+    Where it is unset, a session within one machine (as in tests) gets a temporary one; on a cluster it must be set,
+    since no folder of one machine would do.
+    """
     import tempfile
 
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    context = spark.sparkContext
+    found = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
     if not found:
-        found = f"file://{tempfile.mkdtemp(prefix='cubegauge-')}"
+        current = context._jsc.sc().getCheckpointDir()
+        if current.isDefined():
+            found = current.get()
+        elif context.master == "local" or context.master.startswith("local["):
+            found = f"file://{tempfile.mkdtemp(prefix='cubegauge-')}"
+        else:
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         spark.conf.set("spark.checkpoint.dir", found)
     return found
 

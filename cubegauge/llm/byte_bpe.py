@@ -20,7 +20,7 @@ from functools import lru_cache
 from typing import NamedTuple
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import discard, map_arrow, read_table, release_memory, staged
@@ -34,6 +34,8 @@ LONG_WORD = 512
 BUCKETS = 8192
 #: Distinct words that a task counts before it passes them on.
 COUNTED_WORDS = 200_000
+#: Characters of a printed plan.
+PLAN_CHARACTERS = 1 << 16
 #: Words that one task folds.
 WORDS_PER_TASK = 20_000
 
@@ -115,6 +117,13 @@ def pieces_sql(path: str) -> str:
     return "split('" + ",".join(pieces) + "', ',')"
 
 
+def brief_plans(spark: SparkSession) -> None:
+    """Cut the plans that the driver prints and keeps: those with the literals have megabytes of them."""
+    held = spark.conf.get("spark.sql.maxPlanStringLength").rstrip("bB")
+    if held.isdigit() and int(held) > PLAN_CHARACTERS:
+        spark.conf.set("spark.sql.maxPlanStringLength", str(PLAN_CHARACTERS))
+
+
 def _let(name: str, value: str, body: str) -> str:
     return f"element_at(transform(array({value}), {name} -> {body}), 1)"
 
@@ -254,8 +263,10 @@ def frequent_words(words: DataFrame, path: str, most_bytes: int = FREQUENT_BYTES
         return _empty_table()
     part = F.pmod(F.xxhash64("word"), F.lit(1000)) < int(950 * share if share < 1 else 1000)
     chosen = words.where((level > least) | ((level == least) & part)).select("word")
-    coded = decode_ids(encode_words(chosen.repartition(max(1, -(-count // WORDS_PER_TASK))), path), path)
-    stored = staged(coded.select("word", "ids", F.col("decoded").alias("pieces")), "frequent-words")
+    # Plans with the literals are shown, and kept, with all of them; those that fold words have no other stage.
+    chosen = staged(chosen.repartition(max(1, -(-count // WORDS_PER_TASK))), "chosen-words")
+    stored = staged(decode_ids(encode_words(chosen, path), path).select("word", "ids", F.col("decoded").alias("pieces")), "frequent-words")
+    discard(chosen)
     # One task packs the bounded table, so that the driver takes a few blobs and need not touch single words.
     found = map_arrow(stored.coalesce(1), _packed, PACKED).toArrow().to_batches()
     discard(stored)
@@ -377,16 +388,18 @@ def _looked_up(shared, path: str, pattern: str, with_ids: bool):
     return run
 
 
-def encode_texts(documents: DataFrame, path: str, pattern: str, with_ids: bool = True, keep: str | None = None) -> DataFrame:
+def encode_texts(documents: DataFrame, path: str, pattern: str, with_ids: bool = True, keep: str | None = None, frequent_bytes: int | None = None) -> DataFrame:
     """Encode every row's whole text; ``row`` holds the input row (or just column ``keep`` of it).
 
     Null and empty texts have no tokens; repeated rows are encoded each; an empty table gives an empty one. Returns
     counts, the SHA-256 of the ids (decimal, joined by spaces), the SHA-256 of the bytes decoded from those ids, and
     the ids themselves on request. ``path`` names a rank file that the driver and every executor have; ``pattern``
-    must cover its texts. Words over ``LONG_WORD`` bytes are folded in Python.
+    must cover its texts. Words over ``LONG_WORD`` bytes are folded in Python. ``frequent_bytes`` bounds the table of
+    frequent words (``FREQUENT_BYTES``): a smaller one takes less memory and more time, and changes no result.
     """
+    brief_plans(documents.sparkSession)
     words = staged(count_words(documents, pattern), "counted-words")
-    shared = documents.sparkSession.sparkContext.broadcast(frequent_words(words, path))
+    shared = documents.sparkSession.sparkContext.broadcast(frequent_words(words, path, FREQUENT_BYTES if frequent_bytes is None else frequent_bytes))
     discard(words)
     release_memory()
     row = (F.col(keep) if keep else F.struct("*")).alias("row")

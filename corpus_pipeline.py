@@ -34,9 +34,12 @@ def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def tokenize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Encode whole texts; ids, their count, and hashes of ids and of the decoded bytes."""
+    """Encode whole texts; ids, their count, and hashes of ids and of the decoded bytes.
+
+    The table of frequent words is smaller than alone, since the driver still holds what earlier stages left.
+    """
     path, pattern = public_vocabulary()
-    coded = encode_texts(docs, path, pattern, with_ids=True, keep="doc_id")
+    coded = encode_texts(docs, path, pattern, with_ids=True, keep="doc_id", frequent_bytes=16 << 20)
     return coded.select(F.col("row").alias("doc_id"), "n_tokens", "ids", "ids_sha256", "decoded_sha256")
 
 

@@ -5,8 +5,8 @@ it looks up in a literal map (cut into small buckets, because Spark searches lit
 concatenates the binary pieces of the ids.
 
 Over a corpus, words are counted first. The most frequent ones, as many as a byte bound holds, are folded once each and
-broadcast; every text is cut into words, which numpy looks up there. What a text has of rarer words travels beside
-it as an array of distinct words that the same fold encodes in the same task, so neither texts nor ids are shuffled.
+broadcast; every text is cut into words, which numpy looks up there. What a text has of rarer words travels beside it as
+an array and is folded in the same task, wherever it occurs, so neither texts nor ids are shuffled.
 """
 
 from __future__ import annotations

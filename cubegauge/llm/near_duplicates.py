@@ -28,8 +28,10 @@ WORDS_PER_SHINGLE = 5
 NUM, DEN = 3, 4
 _BAND = 3
 _CELLS = 1.05
-_FLUSH_KEYS = 200_000
-_BUCKET_KEYS = 300_000
+#: Keys that a task packs at a time, that a bucket has on average, and that one entry of a bucket holds at most.
+_FLUSH_KEYS = 800_000
+_BUCKET_KEYS = 1_200_000
+_ENTRY_KEYS = 127
 #: Runs of a key up to this length list their pairs; longer ones are compared block by block.
 SHORT_RUN = 64
 #: Members of a long run that one block holds at most, and the words of sketches that it compares at a time.
@@ -145,15 +147,21 @@ def _identify(batches: Iterator) -> Iterator:
 
 
 class _Packer:
-    """Collects per-document key lists and writes them as one row of packed arrays per bucket."""
+    """Collects per-document key lists and writes them as one row of packed arrays per bucket.
 
-    NAMES = ("bucket", "docs", "bands", "shares", "counts", "keys")
+    An entry is what a set has in a bucket: the set, a byte with the number of keys and the band, and the keys. What
+    holds for a set as a whole (how many keys its partners must share) goes to its home bucket alone, so that a key
+    travels with no more than its set, into however many buckets the keys are dealt.
+    """
+
+    NAMES = ("bucket", "docs", "counts", "keys", "homes", "seconds", "shares")
 
     def __init__(self, buckets: int):
         self.buckets, self.parts, self.size = buckets, [], 0
 
-    def add(self, doc: int, band: int, share: int, keys: np.ndarray) -> None:
-        self.parts.append((doc, band, share, keys))
+    def add(self, doc: int, second: int, share: int, keys: np.ndarray) -> None:
+        """``second``: 1 for the second band that a set publishes in, else 0."""
+        self.parts.append((doc, second, share, keys))
         self.size += len(keys)
 
     def rows(self):
@@ -164,26 +172,46 @@ class _Packer:
         bucket = (keys % _U(self.buckets)).astype(np.int64)
         order = np.argsort(bucket, kind="stable")
         keys, owner, bucket = keys[order], owner[order], bucket[order]
+        # Of a key's quotient by the number of buckets, 32 bits: buckets have a bounded number of keys, so that chance
+        # meetings stay a fixed small share of all keys, and pairs are verified.
+        packed = (keys // _U(self.buckets)).astype("<u4")
         doc = np.array([p[0] for p in self.parts], np.int64)
-        band = np.array([p[1] for p in self.parts], np.uint8)
+        second = np.array([p[1] for p in self.parts], np.uint8)
         share = np.array([p[2] for p in self.parts], np.uint32)
-        cuts = np.append(np.flatnonzero(np.diff(bucket, prepend=-1)), len(bucket))
+        first = np.flatnonzero((np.diff(bucket, prepend=-1) != 0) | (np.diff(owner, prepend=-1) != 0))
+        n = np.diff(first, append=len(keys))
+        entries = -(-n // _ENTRY_KEYS)
+        run = np.repeat(np.arange(len(first)), entries)
+        nth = np.arange(len(run)) - np.repeat(np.cumsum(entries) - entries, entries)
+        who, at = owner[first][run], bucket[first][run]
+        counts = (np.minimum(n[run] - nth * _ENTRY_KEYS, _ENTRY_KEYS) * 2 + second[who]).astype(np.uint8)
+        home = _home(doc, self.buckets)
+        by = np.argsort(home, kind="stable")
+        found = np.unique(np.concatenate([at, home]))
         out: list[list] = [[] for _ in self.NAMES]
-        for lo, hi in zip(cuts[:-1], cuts[1:]):
-            own = owner[lo:hi]
-            first = np.flatnonzero(np.diff(own, prepend=-1))
-            who = own[first]
-            # Of a key's quotient by the number of buckets, 32 bits: buckets have a bounded number of keys, so that chance
-            # meetings stay a fixed small share of all keys, and pairs are verified.
-            packed = (keys[lo:hi] // _U(self.buckets)).astype("<u4")
-            for column, value in zip(out, (int(bucket[lo]), doc[who].tobytes(), band[who].tobytes(), share[who].tobytes(), np.diff(first, append=hi - lo).astype(np.uint32).tobytes(), packed.tobytes())):
+        cuts = [np.searchsorted(x, np.append(found, self.buckets)) for x in (at, bucket, home[by])]
+        for i, b in enumerate(found.tolist()):
+            e, k, h = (slice(c[i], c[i + 1]) for c in cuts)
+            of = by[h]
+            for column, value in zip(out, (b, *(x.tobytes() for x in (doc[who[e]], counts[e], packed[k], doc[of], second[of], share[of])))):
                 column.append(value)
         self.parts, self.size = [], 0
-        kinds = [pa.int64(), *[pa.binary()] * 5]
+        kinds = [pa.int64(), *[pa.binary()] * 6]
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds)], names=list(self.NAMES))
 
 
-PACKED = "bucket long, docs binary, bands binary, shares binary, counts binary, keys binary"
+def _home(docs: np.ndarray, buckets: int) -> np.ndarray:
+    """The bucket in which the keys of a set meet again."""
+    return (docs.view(np.uint64) % _U(buckets)).astype(np.int64)
+
+
+def _column(pdf, name: str, kind) -> np.ndarray:
+    return np.frombuffer(b"".join(pdf[name]), kind)
+
+
+PACKED = "bucket long, docs binary, counts binary, keys binary, homes binary, seconds binary, shares binary"
+#: Keys that two or more sets hold, by a set's home; ``source`` is the bucket that a row's keys come from.
+SHARED = "bucket long, source long, docs binary, bands binary, counts binary, keys binary, homes binary, seconds binary, shares binary"
 
 
 def _publish(buckets: int, clashing: frozenset[int]):
@@ -197,9 +225,9 @@ def _publish(buckets: int, clashing: frozenset[int]):
                 if len(seen) > 1_000_000:
                     seen.clear()  # only spares work: a repeated set publishes the same keys again
                 seen.add(who)
-                for band in bands_of(len(s)):
+                for second, band in enumerate(bands_of(len(s))):
                     keys, share = sketch_cells(s, band)
-                    pack.add(who, band, share, keys)
+                    pack.add(who, second, share, keys)
                 if pack.size >= _FLUSH_KEYS:
                     yield pack.rows()
         if pack.size:
@@ -214,58 +242,70 @@ def _shared_keys(buckets: int):
     def run(pdf):
         import pandas as pd
 
-        docs = np.frombuffer(b"".join(pdf["docs"]), np.int64)
-        counts = np.frombuffer(b"".join(pdf["counts"]), np.uint32)
-        keys = np.frombuffer(b"".join(pdf["keys"]), "<u4").astype(np.uint64)
-        doc = np.repeat(docs, counts)
-        band = np.repeat(np.frombuffer(b"".join(pdf["bands"]), np.uint8), counts)
-        share = np.repeat(np.frombuffer(b"".join(pdf["shares"]), np.uint32), counts)
+        docs, counts, keys = _column(pdf, "docs", np.int64), _column(pdf, "counts", np.uint8), _column(pdf, "keys", "<u4")
+        entry = np.repeat(np.arange(len(docs), dtype=np.uint32), counts >> 1)
         order = np.argsort(keys)
         k = keys[order]
         edge = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1], [True]])) if len(k) else np.zeros(1, np.int64)
         run_len = np.diff(edge)
         order = order[np.repeat(run_len > 1, run_len)]
-        order = order[np.lexsort((doc[order], keys[order]))]
-        k, d = keys[order], doc[order]
+        k, entry = keys[order], entry[order]
+        order = np.lexsort((docs[entry], k))
+        k, entry = k[order], entry[order]
+        d = docs[entry]
         fresh = np.ones(len(k), bool)
         fresh[1:] = (k[1:] != k[:-1]) | (d[1:] != d[:-1])
-        order = order[fresh]
-        k = keys[order]
+        k, d, band = k[fresh], d[fresh], counts[entry[fresh]] & 1
         edge = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1], [True]])) if len(k) else np.zeros(1, np.int64)
         run_len = np.diff(edge)
-        freq = np.repeat(run_len, run_len)
-        order, freq = order[freq > 1], freq[freq > 1].astype(np.uint32)
-        k = keys[order] * _U(buckets) + _U(int(pdf["bucket"].iloc[0]))
-        d = doc[order]
-        home = (d.view(np.uint64) % _U(buckets)).astype(np.int64)
+        freq = np.repeat(run_len, run_len).astype(np.uint32)
+        k, d, band, freq = k[freq > 1], d[freq > 1], band[freq > 1], freq[freq > 1]
+        home = _home(d, buckets)
         by = np.argsort(home, kind="stable")
         cuts = np.append(np.flatnonzero(np.diff(home[by], prepend=-1)), len(by))
+        own = int(pdf["bucket"].iloc[0])
         rows = [
-            (int(home[i[0]]), d[i].tobytes(), band[order][i].tobytes(), share[order][i].tobytes(), freq[i].tobytes(), k[i].tobytes())
+            (int(home[i[0]]), own, d[i].tobytes(), band[i].tobytes(), freq[i].tobytes(), k[i].tobytes(), b"", b"", b"")
             for i in (by[lo:hi] for lo, hi in zip(cuts[:-1], cuts[1:]))
         ]
-        return pd.DataFrame(rows, columns=list(_Packer.NAMES))
+        homes = _column(pdf, "homes", np.int64)
+        if len(homes):
+            # Sets that several tasks published are named once.
+            seconds, shares = _column(pdf, "seconds", np.uint8), _column(pdf, "shares", np.uint32)
+            order = np.lexsort((seconds, homes))
+            fresh = np.ones(len(order), bool)
+            fresh[1:] = (np.diff(homes[order]) != 0) | (np.diff(seconds[order].astype(np.int8)) != 0)
+            i = order[fresh]
+            rows.append((own, own, b"", b"", b"", b"", homes[i].tobytes(), seconds[i].tobytes(), shares[i].tobytes()))
+        return pd.DataFrame(rows, columns=[c.split()[0] for c in SHARED.split(", ")])
 
     return run
 
 
-def _rarest(pdf):
+def _rarest(buckets: int):
     """Per document and band: leave out the most frequent keys that the promise of shared cells can spare."""
-    import pandas as pd
 
-    doc, band, share, freq, keys = (
-        np.frombuffer(b"".join(pdf[c]), kind)
-        for c, kind in (("docs", np.int64), ("bands", np.uint8), ("shares", np.uint32), ("counts", np.uint32), ("keys", np.uint64))
-    )
-    order = np.lexsort((keys, freq, band, doc))
-    doc, band, share, keys = doc[order], band[order], share[order], keys[order]
-    new = np.ones(len(doc), bool)
-    new[1:] = (doc[1:] != doc[:-1]) | (band[1:] != band[:-1])
-    group = np.cumsum(new) - 1
-    ends = np.append(np.flatnonzero(new)[1:], len(doc)) if len(doc) else np.zeros(0, np.int64)
-    from_top = ends[group] - 1 - np.arange(len(doc)) if len(doc) else np.zeros(0, np.int64)
-    kept = from_top >= share.astype(np.int64) - 1
-    return pd.DataFrame({"join_key": keys[kept].view(np.int64), "set_id": doc[kept]})
+    def run(pdf):
+        import pandas as pd
+
+        doc, band, freq = _column(pdf, "docs", np.int64), _column(pdf, "bands", np.uint8), _column(pdf, "counts", np.uint32)
+        source = np.repeat(pdf["source"].to_numpy().astype(np.uint64), [len(x) // 4 for x in pdf["keys"]])
+        keys = _column(pdf, "keys", "<u4").astype(np.uint64) * _U(buckets) + source
+        homes, place = np.unique(_column(pdf, "homes", np.int64), return_inverse=True)
+        shares = np.zeros((len(homes), 2), np.int64)
+        shares[place, _column(pdf, "seconds", np.uint8)] = _column(pdf, "shares", np.uint32)
+        order = np.lexsort((keys, freq, band, doc))
+        doc, band, keys = doc[order], band[order], keys[order]
+        share = shares[np.searchsorted(homes, doc), band]
+        new = np.ones(len(doc), bool)
+        new[1:] = (doc[1:] != doc[:-1]) | (band[1:] != band[:-1])
+        group = np.cumsum(new) - 1
+        ends = np.append(np.flatnonzero(new)[1:], len(doc)) if len(doc) else np.zeros(0, np.int64)
+        from_top = ends[group] - 1 - np.arange(len(doc)) if len(doc) else np.zeros(0, np.int64)
+        kept = from_top >= share - 1
+        return pd.DataFrame({"join_key": keys[kept].view(np.int64), "set_id": doc[kept]})
+
+    return run
 
 
 def _sets(clashing: frozenset[int]):
@@ -388,8 +428,8 @@ def candidate_keys(docs: DataFrame, total_shingles: int, clashing: frozenset[int
     """(join_key, set_id): the sketch cells on which linked sets must meet, boilerplate left out where it can be."""
     buckets = max(32, -(-total_shingles * 2 // (3 * _BUCKET_KEYS)))
     packed = map_arrow(docs.select("text"), _publish(buckets, clashing), PACKED)
-    shared = packed.groupBy("bucket").applyInPandas(_released(_shared_keys(buckets)), PACKED)
-    return shared.groupBy("bucket").applyInPandas(_released(_rarest), "join_key long, set_id long")
+    shared = packed.groupBy("bucket").applyInPandas(_released(_shared_keys(buckets)), SHARED)
+    return shared.groupBy("bucket").applyInPandas(_released(_rarest(buckets)), "join_key long, set_id long")
 
 
 def _told_apart(known: DataFrame) -> tuple[DataFrame, frozenset[int]]:

@@ -116,6 +116,33 @@ def test_hot_boilerplate_and_large_groups(spark, monkeypatch):
     assert got == brute.near_duplicates(docs)
 
 
+@pytest.mark.parametrize("buckets", [16, 5000])
+def test_keys_travel_with_little_beside_them(buckets):
+    """A key takes its 4 bytes and its set's 8, no more than a tenth above, into however many buckets keys are dealt."""
+    rng = np.random.default_rng(3)
+    pack, held, promised = near_duplicates._Packer(buckets), set(), {}
+    for doc in range(-400, 400):
+        for second in range(1 + doc % 2):
+            keys = rng.integers(0, 1 << 32, 300 if doc else 9000, dtype=np.uint64)
+            pack.add(doc, second, 3, keys)
+            held |= {(doc, second, k) for k in keys.tolist()}
+            promised[doc, second] = 3
+    size = pack.size
+    found = pack.rows().to_pandas()
+    assert sum(len(x) for c in found.columns if c != "bucket" for x in found[c]) < size * 12 * 1.1
+    assert len(found) <= buckets
+    read, homes = set(), {}
+    for r in found.itertuples():
+        counts = np.frombuffer(r.counts, np.uint8)
+        docs, bands = (np.repeat(x, counts >> 1).tolist() for x in (np.frombuffer(r.docs, np.int64), counts & 1))
+        keys = np.frombuffer(r.keys, "<u4").astype(np.uint64) * np.uint64(buckets) + np.uint64(r.bucket)
+        read |= set(zip(docs, bands, keys.tolist()))
+        own = np.frombuffer(r.homes, np.int64)
+        assert (near_duplicates._home(own, buckets) == r.bucket).all()
+        homes |= dict(zip(zip(own.tolist(), np.frombuffer(r.seconds, np.uint8).tolist()), np.frombuffer(r.shares, np.uint32).tolist()))
+    assert read == held and homes == promised
+
+
 def test_one_of_each_group_stays(odd):
     kept = near_duplicates.keep_one_per_group(odd)
     assert kept.columns == odd.columns and {r.doc_id for r in kept.collect()} >= {1, 2, 3, 4, None}

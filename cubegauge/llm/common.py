@@ -7,6 +7,7 @@ from collections.abc import Callable, Iterator
 from typing import Any
 
 import numpy as np
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
@@ -155,10 +156,7 @@ def word_hashes(data: bytes, table: bytes) -> np.ndarray:
 
 
 def release_memory() -> None:
-    """Give freed memory back to the system: workers stay for later tasks, and executors' memory is shared.
-
-    The driver calls it too, after it has handled a table for a broadcast or a sample.
-    """
+    """Give freed memory back to the system: workers stay for later tasks, and executors' memory is shared."""
     import ctypes
     import gc
 
@@ -172,6 +170,34 @@ def release_memory() -> None:
         pass
 
 
+def release_driver(spark: SparkSession) -> None:
+    """The same for the driver, Python and JVM, after steps of many plans or of large ones.
+
+    Its JVM keeps what it once took, on its heap and beside it (compiled plans and the threads of jobs leave native
+    memory in pieces). The collection also lets Spark's cleaner drop shuffle files and broadcasts that nothing refers to.
+    """
+    release_memory()
+    jvm = spark._jvm
+    jvm.java.lang.System.gc()
+    _trim_native(spark)
+
+
+def _trim_native(spark: SparkSession) -> bool:
+    """Have the driver's JVM trim its native heap; False where it has no such command."""
+    jvm, new = spark._jvm, spark.sparkContext._gateway.new_array
+    server = jvm.java.lang.management.ManagementFactory.getPlatformMBeanServer()
+    call = next(m for m in jvm.java.lang.Class.forName("javax.management.MBeanServer").getMethods() if m.getName() == "invoke")
+    # Called by its interface, since the class of the server is hidden.
+    values = new(jvm.java.lang.Object, 4)
+    values[0] = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand")
+    values[1], values[2], values[3] = "systemTrimNativeHeap", new(jvm.java.lang.Object, 0), new(jvm.java.lang.String, 0)
+    try:
+        call.invoke(server, values)
+    except Py4JJavaError:
+        return False
+    return True
+
+
 def map_arrow(df: DataFrame, run: Callable[[Iterator], Iterator], schema: str | StructType) -> DataFrame:
     """``mapInArrow`` with bounded batches and memory released at the end of each task."""
     bounded_batches(df.sparkSession)

@@ -14,7 +14,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_arrow, read_table, release_memory, utf8
+from .common import map_arrow, read_table, release_driver, utf8
 
 UNDETERMINED = "und"
 _U = np.uint64
@@ -208,8 +208,8 @@ def train(documents: DataFrame, settings: Settings = Settings()) -> Model | None
     sample = rows.where(draw <= first[last].h).select("doc_id", "lang", utf8("text").alias("text")).orderBy(draw, F.octet_length("text")).limit(last + 1)
     collected = sorted(sample.collect(), key=lambda r: (r.doc_id, r.text))
     model = fit([(r.text, r.lang) for r in collected], settings)
-    del collected
-    release_memory()
+    del first, collected
+    release_driver(documents.sparkSession)
     return model
 
 

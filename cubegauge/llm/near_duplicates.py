@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import (
-    checkpointed, discard, joined_with_lookup, map_arrow, mix64, read_table, release_memory, staged, texts_of,
+    checkpointed, discard, joined_with_lookup, map_arrow, mix64, read_table, release_driver, release_memory, staged, texts_of,
     word_hashes, word_table,
 )
 from .components import connected_components
@@ -470,6 +470,7 @@ def near_duplicates(documents: DataFrame) -> DataFrame:
         return known.select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
 
     kept = staged(candidate_keys(docs, total, clashing), "sketch-keys")
+    release_driver(spark)
     members = (F.count("*").alias("n"), F.min("set_id").alias("center"), F.bit_xor(F.xxhash64("set_id")).alias("x"), F.bit_xor(F.xxhash64(F.lit(1), "set_id")).alias("y"))
     runs = kept.groupBy("join_key").agg(*members).where("n > 1")
     # Linked sets meet on many keys, so most runs repeat the members of another; one of each is enough.
@@ -485,10 +486,12 @@ def near_duplicates(documents: DataFrame) -> DataFrame:
     # A copy of a needed text may carry another set only if 64-bit text keys clash; the joins below ignore such rows.
     links = verified(pairs, sets)
     found = staged(connected_components(links), "components-1")
+    release_driver(spark)
     more = _links_within_runs(kept, runs, found, sets)
     if more is not None:
         found = staged(connected_components(links.unionByName(more)), "components-2")
     discard(kept, runs, pairs, keys, sets)
+    release_driver(spark)
     labelled = joined_with_lookup(known, found.select(F.col("node").alias("set_id"), "component"), ["set_id"], "left", 24)
     labelled = labelled.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.coalesce("component", "set_id")).alias("component"))
     names = labelled.where("component is not null").groupBy("component").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("n"))

@@ -16,7 +16,7 @@ sys.path.insert(0, str(Path(__file__).parent))
 import brute  # noqa: E402
 from brute import rows  # noqa: E402
 
-from cubegauge.llm import byte_bpe, decontamination, language_id, license_scan, media_sequences, near_duplicates, secrets, sharding, url_filter, warc  # noqa: E402
+from cubegauge.llm import byte_bpe, common, decontamination, language_id, license_scan, media_sequences, near_duplicates, secrets, sharding, url_filter, warc  # noqa: E402
 from cubegauge.llm.components import connected_components  # noqa: E402
 from cubegauge.llm.queries import queries  # noqa: E402
 
@@ -149,6 +149,21 @@ def test_one_of_each_group_stays(odd):
     assert kept.where("doc_id = 5").count() == 0 and kept.where("doc_id = 8").count() == 3
 
 
+def test_driver_gives_memory_back(spark, odd):
+    """Stages with many plans, a sample or large literals leave a collected heap and a trimmed native one."""
+    collectors = spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+
+    def full() -> int:
+        return sum(c.getCollectionCount() for c in collectors if "Old" in c.getName() or "MarkSweep" in c.getName())
+
+    path, pattern = byte_bpe.public_vocabulary()
+    for stage in (lambda: near_duplicates.near_duplicates(odd), lambda: language_id.drop_rejected(odd), lambda: byte_bpe.encode_texts(odd, path, pattern, keep="doc_id")):
+        before = full()
+        stage()
+        assert full() > before
+    assert common._trim_native(spark)
+
+
 # --- Media ----------------------------------------------------------------------------------------------------------
 
 

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from decimal import Decimal
+from functools import reduce
+from operator import mul
+
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -82,11 +86,16 @@ def portable_fact(spark: SparkSession, spec: CubeSpec, sizes: dict[str, int], n_
 
 
 def skew_key(key: Column, size: int, z: int) -> Column:
-    """Integer remap of keys 0..size-1 that crowds them toward 0 as z grows; 0 leaves them as they are."""
-    if size ** (z + 1) >= 1 << 63:
+    """Integer remap of keys 0..size-1 that crowds them toward 0 as z grows; 0 leaves them as they are.
+
+    Powers beyond a long are taken as whole decimals of 38 digits, so that large dimensions lose nothing.
+    """
+    if size ** (z + 1) >= 10**38:
         raise ValueError("key space too large for this skew")
     k = key.cast("long")
-    power = k
-    for _ in range(z):
-        power = power * k
-    return F.call_function("div", power, F.lit(size**z).cast("long"))
+    at_once = next(n for n in range(z + 1, 0, -1) if n == 1 or size**n < 1 << 63)
+    powers = [reduce(mul, [k] * min(at_once, z + 1 - done)) for done in range(0, z + 1, at_once)]
+    if len(powers) == 1:
+        return F.call_function("div", powers[0], F.lit(size**z).cast("long"))
+    whole = reduce(mul, [p.cast("decimal(19,0)") for p in powers])
+    return F.call_function("div", whole, F.lit(Decimal(size**z)))

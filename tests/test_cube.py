@@ -368,3 +368,15 @@ def test_one_scan_for_all_periods(spark, sf):
     weekly = sketch.build(flatten(spark, sf, "w4"), W4, by=("week",))
     plan = weekly._jdf.queryExecution().executedPlan().toString()
     assert plan.count("events.parquet") == 1 and weekly.columns == ["week", "gid", "lot", "bits"]
+
+
+def test_keys_of_large_dimensions_are_skewed_exactly(spark):
+    """Powers that no long holds, such as the fourth of 120,000, and those of null and of the ends."""
+    for size in (1500, 60_000, 120_000, 1_200_000):
+        keys = [0, 1, size // 3, size // 2, size - 2, size - 1]
+        df = spark.createDataFrame([(k,) for k in keys] + [(None,)], "k long")
+        for z in range(4):
+            got = df.select("k", datagen.skew_key(F.col("k"), size, z).alias("v"))
+            assert dict(got.collect()) == {k: k ** (z + 1) // size**z for k in keys} | {None: None}
+    with pytest.raises(ValueError):
+        datagen.skew_key(F.col("k"), 1 << 62, 2)

@@ -68,3 +68,40 @@ def test_flagship(spark):
 def test_streams_drop_late_rows_and_replays(spark, sf):
     late = entry.queries()["stream_late_drop"](spark, sf)
     assert late.where("start < '1990-01-01'").count() == 0 and late.count() == late.select("start").distinct().count()
+
+
+@pytest.fixture(scope="module")
+def wide(spark, tmp_path_factory):
+    """Few facts over dimensions so large that the fourth power of their size is no long; DuckDB's SQL overflows here."""
+    at = str(tmp_path_factory.mktemp("wide"))
+    spark.range(5).selectExpr("cast(id as int) n_nationkey", "concat('N', id) n_name", "cast(id % 2 as int) n_regionkey").write.parquet(f"{at}/nation.parquet")
+    spark.range(70_000).selectExpr("id c_custkey", "cast(id % 5 as int) c_nationkey").write.parquet(f"{at}/customer.parquet")
+    spark.range(60_000).selectExpr("id s_suppkey", "cast(id % 5 as int) s_nationkey").write.parquet(f"{at}/supplier.parquet")
+    spark.range(120_000).selectExpr("id p_partkey", "concat('Brand#', id % 7) p_brand").write.parquet(f"{at}/part.parquet")
+    spark.range(100).selectExpr("id o_orderkey", "id * 700 + 699 o_custkey", "timestamp_ntz'1995-01-01' + make_dt_interval(cast(id as int) * 9) o_orderdate").write.parquet(f"{at}/orders.parquet")
+    facts = spark.range(400).selectExpr(
+        "id % 100 l_orderkey", "id * 300 + 299 l_partkey", "id * 150 + 149 l_suppkey", "cast(id % 4 as int) l_linenumber", "cast(id % 50 + 1 as double) l_quantity",
+        "cast(id as double) l_extendedprice", "'N' l_returnflag", "'O' l_linestatus")
+    facts.write.parquet(f"{at}/lineitem.parquet")
+    return at, facts.collect()
+
+
+def _skewed(key, size, z):
+    return key ** (z + 1) // size**z
+
+
+def _wide_w1(facts, z):
+    """The rows of W1 in plain Python: cust, its nation and region, part, its brand."""
+    for r in facts:
+        c, p = _skewed(r.l_orderkey * 700 + 699, 70_000, z), _skewed(r.l_partkey, 120_000, z)
+        yield (c, c % 5, c % 5 % 2), (p, p % 7)
+
+
+def _wide_sizes(facts, z):
+    rows = list(_wide_w1(facts, z))
+    return [len({(a[:0] if i is None else a[i], b[:0] if k is None else b[k]) for a, b in rows}) for i in (None, 0, 1, 2) for k in (None, 0, 1)]
+
+
+def test_exact_sizes_of_large_skewed_dimensions(spark, wide):
+    got = entry.queries()["exact_w1_z3"](spark, wide[0]).orderBy("gid").collect()
+    assert [r["size"] for r in got] == _wide_sizes(wide[1], 3)

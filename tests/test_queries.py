@@ -105,3 +105,8 @@ def _wide_sizes(facts, z):
 def test_exact_sizes_of_large_skewed_dimensions(spark, wide):
     got = entry.queries()["exact_w1_z3"](spark, wide[0]).orderBy("gid").collect()
     assert [r["size"] for r in got] == _wide_sizes(wide[1], 3)
+
+
+def test_normalised_errors_of_large_skewed_dimensions(spark, wide):
+    got = entry.queries()["err_normalised_w1z"](spark, wide[0]).where("method = 'sampling_500'").collect()
+    assert {r.z: r.normalised for r in got} == {0: 100.0, 3: 100.0}  # all 400 rows are in the sample

@@ -5,7 +5,7 @@ from __future__ import annotations
 import hashlib
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..plans.model import CubeSpec, GroupBy
@@ -30,6 +30,16 @@ def draw_hashed(df: DataFrame, size: int, key: Sequence[str] | None = None, salt
     return df.withColumn("_r", F.md5(text)).withColumn("_t", text).orderBy("_r", "_t").limit(size).drop("_r", "_t")
 
 
+def placed(sample: DataFrame, key: Sequence[str] | None = None, salt: str = "") -> DataFrame:
+    """A drawn sample with the ``place`` of each row in the order of ``draw_hashed``: below k are the rows of a draw of k.
+
+    One task orders them all, so it is for samples alone.
+    """
+    text = F.concat(F.lit(salt), row_text(sample.select(*key) if key else sample))
+    order = Window.orderBy(F.md5(text), text)
+    return sample.withColumn("place", F.row_number().over(order) - 1)
+
+
 def draw_bernoulli(df: DataFrame, fraction: float, seed: int = 42, with_replacement: bool = False) -> DataFrame:
     """Each row by chance; scale by the size that came out."""
     return df.sample(with_replacement, fraction, seed)

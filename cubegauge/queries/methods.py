@@ -593,16 +593,23 @@ def report(workload: str, z: float, estimates: dict[str, DataFrame], actual: Dat
 
 
 def compare(spark, sf, name: str, skews) -> DataFrame:
-    """Every estimator at every skew. The flat view of a skew is written once and read by each of them."""
+    """Every estimator at every skew. The flat view of a skew is written once and read by each of them.
+
+    Statistics and the sampled facts are the same at every skew and taken once. The facts are drawn in one order, so
+    the smaller samples are the first rows of the largest, which alone is flattened.
+    """
     spec, n, parts = SPECS[name], n_lineitem(spark, sf), []
-    stats = _domain(spark, sf, name)
+    stats = literals(spark, [tuple(r) for r in _domain(spark, sf, name).collect()], "dim int, level int, n_distinct long")
+    drawn = scratch(spark, "sample")
+    sampling.placed(hashed_sample(spark, sf, max(SAMPLE_SIZES)), SAMPLE_KEY).write.parquet(drawn)
     for z in skews:
-        path = scratch(spark, "flat")
+        path, small = scratch(spark, "flat"), scratch(spark, "flat-sample")
         flatten(spark, sf, name, z).write.parquet(path)
         flat = spark.read.parquet(path)
-        actual = exact.by_expansion(flat, spec, wide=name == "w2").agg(F.sum("size").alias("actual"))
+        flatten(spark, sf, name, z, keep=("place",), facts=spark.read.parquet(drawn)).write.parquet(small)
+        actual = exact.by_expansion(flat, spec, wide=True).agg(F.sum("size").alias("actual"))
         by = {"analytic": analytic.estimate(spark, spec, stats, F.lit(n))}
-        by |= {f"sampling_{k}": sampling.estimate(spec, sample_flat(spark, sf, name, k, z), n) for k in SAMPLE_SIZES}
+        by |= {f"sampling_{k}": sampling.estimate(spec, spark.read.parquet(small).where(F.col("place") < k), n) for k in SAMPLE_SIZES}
         by["probabilistic"] = sketch.estimate(flat, spec, family="md5")
         parts.append(report(name, z, by, actual))
     return union(parts)

@@ -110,3 +110,8 @@ def test_exact_sizes_of_large_skewed_dimensions(spark, wide):
 def test_normalised_errors_of_large_skewed_dimensions(spark, wide):
     got = entry.queries()["err_normalised_w1z"](spark, wide[0]).where("method = 'sampling_500'").collect()
     assert {r.z: r.normalised for r in got} == {0: 100.0, 3: 100.0}  # all 400 rows are in the sample
+
+
+def test_comparison_of_large_skewed_dimensions(spark, wide):
+    got = entry.queries()["compare_w1z"](spark, wide[0]).where("method = 'sampling_1000'").collect()
+    assert {r.z: (r.actual, r.rel_err) for r in got} == {z: (sum(_wide_sizes(wide[1], z)), 0.0) for z in range(4)}

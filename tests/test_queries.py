@@ -115,3 +115,12 @@ def test_normalised_errors_of_large_skewed_dimensions(spark, wide):
 def test_comparison_of_large_skewed_dimensions(spark, wide):
     got = entry.queries()["compare_w1z"](spark, wide[0]).where("method = 'sampling_1000'").collect()
     assert {r.z: (r.actual, r.rel_err) for r in got} == {z: (sum(_wide_sizes(wide[1], z)), 0.0) for z in range(4)}
+
+
+def test_comparison_of_many_skewed_suppliers(spark, wide):
+    def total(z):
+        rows = {(_skewed(r.l_suppkey, 60_000, z), r.l_quantity) for r in wide[1]}
+        return 1 + len({s for s, _ in rows}) + len({q for _, q in rows}) + len(rows)
+
+    got = entry.queries()["compare_w3z"](spark, wide[0]).where("method = 'sampling_1000'").collect()
+    assert {r.z: (r.actual, r.rel_err) for r in got} == {z: (total(z), 0.0) for z in range(4)}

@@ -60,7 +60,7 @@ def crossed(rows: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None) -
     return rows.crossJoin(F.broadcast(lattice.table(rows.sparkSession, spec, combos)))
 
 
-def _narrow(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None, keep: Sequence[str] = ()) -> DataFrame:
+def narrow(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None, keep: Sequence[str] = ()) -> DataFrame:
     """The level columns alone (and ``keep``), canonical, and spread for the expansion to come."""
     columns = list(dict.fromkeys((*keep, *spec.columns)))
     return spread(canonical(flat.select(*columns), spec.columns), len(chosen(spec, combos)))
@@ -68,7 +68,7 @@ def _narrow(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None, k
 
 def expand_values(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None = None) -> DataFrame:
     """``gid, k0..``: projected rows as tagged texts (``A`` where a dimension is not grouped)."""
-    rows = _narrow(flat, spec, combos).select(*_per_dimension(spec, lambda c, i: hashing.tagged_text(c), F.lit("A")))
+    rows = narrow(flat, spec, combos).select(*_per_dimension(spec, lambda c, i: hashing.tagged_text(c), F.lit("A")))
     return crossed(rows, spec, combos).select("gid", *(c.alias(f"k{i}") for i, c in enumerate(_picked(spec))))
 
 
@@ -77,7 +77,7 @@ def expand_hashes(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | N
 
     With xxhash64 members are hashed once per row and level, and only those numbers are mixed per group-by.
     """
-    rows = _narrow(flat, spec, combos, keep)
+    rows = narrow(flat, spec, combos, keep)
     if family == "md5":
         rows = rows.select(*keep, *_per_dimension(spec, lambda c, i: hashing.tagged_text(c), F.lit("A")))
         key = hashing.md5_number(F.concat_ws("|", F.col("gid").cast("string"), *_picked(spec)))
@@ -91,7 +91,7 @@ def expand_hashes(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | N
 
 def expand_wide_hashes(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None = None) -> DataFrame:
     """``gid, k0, k1``: 128 bits of hash of each projected row."""
-    rows = _narrow(flat, spec, combos)
+    rows = narrow(flat, spec, combos)
     rows = rows.select(*_per_dimension(spec, lambda c, i: F.struct(hashing.member_hash(c, i, 1), hashing.member_hash(c, i, 2)), F.struct(F.lit(0).cast("long"), F.lit(0).cast("long"))))
     picked = _picked(spec)
     return crossed(rows, spec, combos).select("gid", *(F.xxhash64(F.lit(s), "gid", *picked).alias(f"k{s}") for s in range(2)))

@@ -8,9 +8,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.bits import PHI, checked_bits, lowest_zero, one_bit, rho
-from ..functions.hashing import key_hash, lot_and_bits, md5_number, non_negative, tagged_text
-from ..plans.model import CubeSpec, GroupBy
-from .expansion import canonical, expand_hashes, named
+from ..functions.hashing import FAMILIES, key_hash, lot_and_bits, md5_number, non_negative, tagged_text
+from ..plans.model import CubeSpec, GroupBy, chosen
+from . import columnar
+from .expansion import canonical, expand_hashes, named, narrow
 
 M, L = 64, 32
 
@@ -74,6 +75,8 @@ def build(flat: DataFrame, spec: CubeSpec, m: int = M, length: int = L, family:
         raise ValueError("at least one bitmap")
     if distinct_first:
         flat = canonical(flat.select(*dict.fromkeys((*by, *spec.columns))), spec.columns).distinct()
+    if not by and not flat.isStreaming and family in FAMILIES and len(chosen(spec, combos)) >= columnar.LARGE:
+        return columnar.bitmaps(narrow(flat, spec, combos), spec, combos, m, length, family, seed).groupBy("gid", "lot").agg(F.bit_or("bits").alias("bits"))
     return _filled(expand_hashes(flat, spec, combos, family, seed, by), m, length, by)
 
 

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..sources.tables import literals, scratch
 from ..plans.model import CubeSpec, GroupBy, chosen
+from . import columnar
 from .expansion import canonical, expand_values, expand_wide_hashes, named
 
 
@@ -31,8 +32,10 @@ def by_expansion(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | No
     """One scan: rows times lattice, distinct projected rows, counted by group-by.
 
     ``wide`` compares projected rows by 128 bits of hashes in place of their values, which halves the shuffle of cubes
-    with many dimensions.
+    with many dimensions. Cubes of many group-bys are then counted by ``columnar.sizes``, exactly and without moving keys.
     """
+    if wide and not flat.isStreaming and len(chosen(spec, combos)) >= columnar.LARGE:
+        return _filled(columnar.sizes(canonical(flat.select(*spec.columns), spec.columns), spec, combos), spec, combos)
     if wide:
         keys = expand_wide_hashes(flat, spec, combos)
     else:

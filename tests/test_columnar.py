@@ -4,8 +4,10 @@ import hashlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
-from cubegauge.operators import columnar, sketch
+import __spark_entry__ as entry
+from cubegauge.operators import columnar, exact, sketch
 from cubegauge.plans.model import CubeSpec, Dimension
 from cubegauge.plans.workloads import W2, flatten
 
@@ -34,6 +36,19 @@ def test_bitmaps_are_those_of_the_rows(spark, mixed, monkeypatch, family, m):
     assert {tuple(r) for r in build().collect()} == rowwise(monkeypatch, build)
 
 
+@pytest.mark.parametrize("run, packed, few", [(1 << 18, 63, 1 << 20), (64, 63, 1), (1 << 18, 12, 1), (64, 12, 1 << 20)])
+def test_sizes_are_those_of_the_rows(spark, mixed, monkeypatch, run, packed, few):
+    """Also with runs shorter than the rows of one member, and with keys wider than a packed key may be."""
+    want = {(r.gid, r["size"]) for r in exact.by_groupby(mixed, MIXED).collect()}
+    for name, value in (("COUNTED_RUN", run), ("PACKED", packed), ("FEW_CELLS", few)):
+        monkeypatch.setattr(columnar, name, value)
+    assert {(r.gid, r["size"]) for r in exact.by_expansion(mixed, MIXED, wide=True).collect()} == want
+    numbered, groups = columnar._counter(MIXED, [g for g in MIXED.groupbys() if g.columns], None), dict(want)
+    table = mixed.withColumn("b", F.when(F.col("b") == 0, 0.0).otherwise(F.col("b"))).toArrow()
+    (sized,) = numbered(table.combine_chunks().to_batches())
+    assert dict(zip(*(c.to_pylist() for c in sized.columns))) == {k: v for k, v in groups.items() if k}
+
+
 def test_runs_end_between_members():
     import pyarrow as pa
 
@@ -62,6 +77,13 @@ def test_one_block_of_md5():
     assert columnar.md5_of_block(words, len(texts)).tolist() == [int(hashlib.md5(t).hexdigest()[:15], 16) for t in texts]
 
 
+@pytest.mark.parametrize("empty", [True, False])
+def test_no_rows_and_one_row(spark, empty):
+    rows = spark.range(0 if empty else 1).selectExpr("id a", "id a1", "id b", "id c", "id c1")
+    assert {r["size"] for r in exact.by_expansion(rows, MIXED, wide=True).where("gid > 0").collect()} == {0 if empty else 1}
+    assert sketch.build(rows, MIXED, family="md5").count() == (0 if empty else MIXED.n_groupbys())
+
+
 def plan(df) -> str:
     return df._jdf.queryExecution().executedPlan().toString()
 
@@ -70,3 +92,10 @@ def test_estimate_of_the_large_cube_makes_no_row_per_groupby(spark, sf):
     """sketch_est_w2_xxhash: 432 rows for each row of the data took its time."""
     df = sketch.build(flatten(spark, sf, "w2"), W2)
     assert "NestedLoop" not in plan(df) and "MapInArrow" in plan(df)
+
+
+def test_exact_size_of_the_large_cube_moves_no_keys(spark, sf):
+    """exact_w2_total: rows move for a few columns in place of a key for every row and group-by."""
+    df = entry.queries()["exact_w2_total"](spark, sf)
+    assert "NestedLoop" not in plan(df) and 1 <= plan(df).count("MapInArrow") <= 7
+    assert df.first().cube_size == 1_826_964  # as the row-wise expansion and SQL have it

@@ -99,3 +99,16 @@ def test_exact_size_of_the_large_cube_moves_no_keys(spark, sf):
     df = entry.queries()["exact_w2_total"](spark, sf)
     assert "NestedLoop" not in plan(df) and 1 <= plan(df).count("MapInArrow") <= 7
     assert df.first().cube_size == 1_826_964  # as the row-wise expansion and SQL have it
+
+
+@pytest.mark.parametrize("name", ["compare_w2z_0", "compare_w2z_1", "compare_w2z", "compare_w2z_3"])
+def test_comparisons_of_the_large_cube_are_columnar(spark, sf, name, monkeypatch):
+    """Each comparison sketches and sizes the cube by numbered members, and draws its samples from the facts once."""
+    from cubegauge.queries import methods
+
+    drawn, draw, seen, bitmaps, sizes = [], methods.hashed_sample, [], columnar.bitmaps, columnar.sizes
+    monkeypatch.setattr(methods, "hashed_sample", lambda s, d, k: drawn.append(k) or draw(s, d, k))
+    monkeypatch.setattr(columnar, "bitmaps", lambda *a: seen.append("bitmaps") or bitmaps(*a))
+    monkeypatch.setattr(columnar, "sizes", lambda *a: seen.append("sizes") or sizes(*a))
+    df = entry.queries()[name](spark, sf)
+    assert drawn == [1000] and sorted(seen) == ["bitmaps", "sizes"] and df.columns[:3] == ["workload", "z", "method"]

@@ -22,7 +22,7 @@ from ..sources.tables import scratch
 #: From so many group-bys on, numbering members pays.
 LARGE = 4
 #: Rows that a task numbers together (cut between keys where sizes are counted), and keys hashed together in cache.
-RUN, BLOCK = 1 << 19, 1 << 13
+RUN, BLOCK = 1 << 19, 1 << 14
 COUNTED_RUN = 1 << 18
 #: Combinations of members (by estimated numbers) that one task counts.
 FEW_CELLS = 1 << 20
@@ -199,9 +199,20 @@ class Xxhash:
         return h >> U64(1)
 
 
-_SINES = [U32(int(abs(np.sin(i + 1.0)) * 4294967296.0)) for i in range(64)]
-_TURNS = [(7, 12, 17, 22), (5, 9, 14, 20), (4, 11, 16, 23), (6, 10, 15, 21)]
 _START = (0x67452301, 0xEFCDAB89, 0x98BADCFE, 0x10325476)
+
+
+def _md5_steps() -> list[tuple]:
+    """For each step its round, its word's place, the sine and both shifts, as arrays, which numpy takes faster than numbers."""
+    turns, out = [(7, 12, 17, 22), (5, 9, 14, 20), (4, 11, 16, 23), (6, 10, 15, 21)], []
+    for i in range(64):
+        step, k = divmod(i, 16)
+        numbers = int(abs(np.sin(i + 1.0)) * 4294967296.0), turns[step][i % 4], 32 - turns[step][i % 4]
+        out.append((step, (k, (5 * i + 1) % 16, (3 * i + 5) % 16, 7 * i % 16)[step], *(np.array(x, dtype=U32) for x in numbers)))
+    return out
+
+
+_STEPS = _md5_steps()
 #: Bytes of a text that one block of md5 holds.
 ONE_BLOCK = 55
 
@@ -210,26 +221,23 @@ def md5_of_block(words: list[np.ndarray | None], n: int) -> np.ndarray:
     """The first 60 bits of the md5 of n texts of one block each; words that are None are 0 in all of them."""
     a, b, c, d = (np.full(n, x, dtype=U32) for x in _START)
     t, u = np.empty(n, dtype=U32), np.empty(n, dtype=U32)
-    for i in range(64):
-        step, k = divmod(i, 16)
+    for step, place, sine, left, right in _STEPS:
         if step == 0:
-            np.bitwise_xor(c, d, out=t), np.bitwise_and(t, b, out=t), np.bitwise_xor(t, d, out=t)
+            np.bitwise_xor(c, d, t), np.bitwise_and(t, b, t), np.bitwise_xor(t, d, t)
         elif step == 1:
-            np.bitwise_xor(b, c, out=t), np.bitwise_and(t, d, out=t), np.bitwise_xor(t, c, out=t)
+            np.bitwise_xor(b, c, t), np.bitwise_and(t, d, t), np.bitwise_xor(t, c, t)
         elif step == 2:
-            np.bitwise_xor(b, c, out=t), np.bitwise_xor(t, d, out=t)
+            np.bitwise_xor(b, c, t), np.bitwise_xor(t, d, t)
         else:
-            np.invert(d, out=t), np.bitwise_or(t, b, out=t), np.bitwise_xor(t, c, out=t)
-        word = words[(k, (5 * i + 1) % 16, (3 * i + 5) % 16, 7 * i % 16)[step]]
-        if word is not None:
-            np.add(t, word, out=t)
-        np.add(t, _SINES[i], out=t)
-        np.add(t, a, out=t)
-        turn = _TURNS[step][i % 4]
-        np.left_shift(t, U32(turn), out=u)
-        np.right_shift(t, U32(32 - turn), out=t)
-        np.bitwise_or(t, u, out=t)
-        np.add(t, b, out=a)  # a is free: it becomes the new b
+            np.invert(d, t), np.bitwise_or(t, b, t), np.bitwise_xor(t, c, t)
+        if words[place] is not None:
+            np.add(t, words[place], t)
+        np.add(t, sine, t)
+        np.add(t, a, t)
+        np.left_shift(t, left, u)
+        np.right_shift(t, right, t)
+        np.bitwise_or(t, u, t)
+        np.add(t, b, a)  # a is free: it becomes the new b
         a, b, c, d = d, a, b, c
     first = (a + U32(_START[0])).byteswap().astype(U64) << U64(32)
     return (first | (b + U32(_START[1])).byteswap().astype(U64)) >> U64(4)

@@ -37,12 +37,13 @@ def canonical(rows: DataFrame, columns: Sequence[str]) -> DataFrame:
     return rows.withColumns(fixed) if fixed else rows
 
 
-def spread(rows: DataFrame, copies: int) -> DataFrame:
+def spread(rows: DataFrame, copies: int, per_core: int = PARTS_PER_CORE) -> DataFrame:
     """``rows`` over all cores, if each is about to become ``copies`` and the scan has too few parts for that.
 
     A fact table's files may be few though its expansion is large. Where the scan alone has several parts for each
     core, or the expansion is small, rows stay where they are; else they move once, narrow as they are before it. The
-    decision takes file sizes from the plan's leaves and reads nothing. Streams keep their partitions.
+    decision takes file sizes from the plan's leaves and reads nothing. Streams keep their partitions. ``per_core`` is how
+    many parts each core gets at most.
     """
     if rows.isStreaming:
         return rows
@@ -51,7 +52,7 @@ def spread(rows: DataFrame, copies: int) -> DataFrame:
     leaves = rows._jdf.queryExecution().optimizedPlan().collectLeaves()
     size = max((int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size())), default=0)
     split = spark._jsparkSession.sessionState().conf().filesMaxPartitionBytes()
-    wanted = min(PARTS_PER_CORE * cores, -(-size * copies // EXPANDED_BYTES))
+    wanted = min(per_core * cores, -(-size * copies // EXPANDED_BYTES))
     return rows.repartition(wanted) if wanted > 1 and size // split < min(wanted, cores) else rows
 
 
@@ -60,10 +61,10 @@ def crossed(rows: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None) -
     return rows.crossJoin(F.broadcast(lattice.table(rows.sparkSession, spec, combos)))
 
 
-def narrow(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None, keep: Sequence[str] = ()) -> DataFrame:
+def narrow(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None, keep: Sequence[str] = (), per_core: int = PARTS_PER_CORE) -> DataFrame:
     """The level columns alone (and ``keep``), canonical, and spread for the expansion to come."""
     columns = list(dict.fromkeys((*keep, *spec.columns)))
-    return spread(canonical(flat.select(*columns), spec.columns), len(chosen(spec, combos)))
+    return spread(canonical(flat.select(*columns), spec.columns), len(chosen(spec, combos)), per_core)
 
 
 def expand_values(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None = None) -> DataFrame:

@@ -76,7 +76,8 @@ def build(flat: DataFrame, spec: CubeSpec, m: int = M, length: int = L, family:
     if distinct_first:
         flat = canonical(flat.select(*dict.fromkeys((*by, *spec.columns))), spec.columns).distinct()
     if not by and not flat.isStreaming and family in FAMILIES and len(chosen(spec, combos)) >= columnar.LARGE:
-        return columnar.bitmaps(narrow(flat, spec, combos), spec, combos, m, length, family, seed).groupBy("gid", "lot").agg(F.bit_or("bits").alias("bits"))
+        rows = narrow(flat, spec, combos, per_core=1)  # the more rows a task numbers together, the more repeats it drops
+        return columnar.bitmaps(rows, spec, combos, m, length, family, seed).groupBy("gid", "lot").agg(F.bit_or("bits").alias("bits"))
     return _filled(expand_hashes(flat, spec, combos, family, seed, by), m, length, by)
 
 

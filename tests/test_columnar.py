@@ -94,6 +94,12 @@ def test_estimate_of_the_large_cube_makes_no_row_per_groupby(spark, sf):
     assert "NestedLoop" not in plan(df) and "MapInArrow" in plan(df)
 
 
+def test_large_cube_is_sketched_by_one_task_for_each_core(spark, sf):
+    """compare_w2z_0: short runs of rows repeat one another's keys, and each repeat was hashed again."""
+    built = plan(sketch.build(flatten(spark, sf, "w2"), W2, family="md5"))
+    assert f"RoundRobinPartitioning({spark.sparkContext.defaultParallelism})" in built
+
+
 def test_exact_size_of_the_large_cube_moves_no_keys(spark, sf):
     """exact_w2_total: rows move for a few columns in place of a key for every row and group-by."""
     df = entry.queries()["exact_w2_total"](spark, sf)

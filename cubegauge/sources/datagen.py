@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import sys
+from bisect import bisect_left
 from decimal import Decimal
 from functools import reduce
 from operator import mul
@@ -88,14 +90,22 @@ def portable_fact(spark: SparkSession, spec: CubeSpec, sizes: dict[str, int], n_
 def skew_key(key: Column, size: int, z: int) -> Column:
     """Integer remap of keys 0..size-1 that crowds them toward 0 as z grows; 0 leaves them as they are.
 
-    Powers beyond a long are taken as whole decimals of 38 digits, so that large dimensions lose nothing.
+    Powers beyond a long are taken as whole decimals of 38 digits, so that large dimensions lose nothing; so are those
+    of keys outside that range, which tables with gaps between their keys have. A key whose place is no long raises.
     """
     if size ** (z + 1) >= 10**38:
         raise ValueError("key space too large for this skew")
     k = key.cast("long")
+
+    def at(at_once: int) -> Column:
+        powers = [reduce(mul, [k] * min(at_once, z + 1 - done)) for done in range(0, z + 1, at_once)]
+        if len(powers) == 1 and z:
+            return F.call_function("div", powers[0], F.lit(size**z).cast("long"))
+        return F.call_function("div", reduce(mul, [p.cast("decimal(19,0)") for p in powers]), F.lit(Decimal(size**z)))
+
+    if not z:
+        return k
     at_once = next(n for n in range(z + 1, 0, -1) if n == 1 or size**n < 1 << 63)
-    powers = [reduce(mul, [k] * min(at_once, z + 1 - done)) for done in range(0, z + 1, at_once)]
-    if len(powers) == 1:
-        return F.call_function("div", powers[0], F.lit(size**z).cast("long"))
-    whole = reduce(mul, [p.cast("decimal(19,0)") for p in powers])
-    return F.call_function("div", whole, F.lit(Decimal(size**z)))
+    most = bisect_left(range(sys.maxsize), min(size**z << 63, 10**38), key=lambda x: x ** (z + 1)) - 1
+    inside = F.when(k.between(0, size - 1), at(at_once)).when(k.between(-most, most), at(1))
+    return inside.when(k.isNotNull(), F.raise_error(F.lit("key too large for this skew")))

@@ -4,6 +4,7 @@ import math
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 
@@ -124,3 +125,34 @@ def test_comparison_of_many_skewed_suppliers(spark, wide):
 
     got = entry.queries()["compare_w3z"](spark, wide[0]).where("method = 'sampling_1000'").collect()
     assert {r.z: (r.actual, r.rel_err) for r in got} == {z: (total(z), 0.0) for z in range(4)}
+
+
+@pytest.fixture(scope="module")
+def gaps(spark, wide, tmp_path_factory):
+    """The same facts over few suppliers whose keys have gaps: powers of 60,000 overflow a long where those of their number do not."""
+    at = str(tmp_path_factory.mktemp("gaps"))
+    spark.range(1000).selectExpr("id * 60 s_suppkey", "cast(id % 5 as int) s_nationkey").write.parquet(f"{at}/supplier.parquet")
+    for name in ("lineitem", "orders", "nation", "customer", "part"):
+        spark.read.parquet(f"{wide[0]}/{name}.parquet").write.parquet(f"{at}/{name}.parquet")
+    return at, wide[1]
+
+
+def test_comparison_of_suppliers_with_gaps_between_keys(spark, gaps):
+    def total(z):
+        rows = {(_skewed(r.l_suppkey, 1000, z), r.l_quantity) for r in gaps[1]}
+        return 1 + len({s for s, _ in rows}) + len({q for _, q in rows}) + len(rows)
+
+    got = entry.queries()["compare_w3z"](spark, gaps[0]).where("method = 'sampling_1000'").collect()
+    assert {r.z: (r.actual, r.rel_err) for r in got} == {z: (total(z), 0.0) for z in range(4)}
+
+
+def test_keys_beyond_the_number_of_members_are_skewed_exactly(spark):
+    """Keys with gaps between them: a power overflowed, or a place beyond a long wrapped to another one."""
+    from cubegauge.sources.datagen import skew_key
+
+    keys = [0, 999, 1000, 54_321, 59_999, 5_000_000]
+    df = spark.createDataFrame([(k,) for k in keys], "k long").repartition(2)
+    for size, z in ((1000, 2), (1000, 3), (60_000, 3)):
+        assert dict(df.select("k", skew_key(F.col("k"), size, z)).collect()) == {k: k ** (z + 1) // size**z for k in keys}
+    with pytest.raises(Exception, match="key too large"):
+        df.select(skew_key(F.col("k") * 1000, 60_000, 3)).collect()

@@ -1,6 +1,8 @@
 """A spread of registered queries against DuckDB on the smallest tables, and the registry itself."""
 
 import math
+from datetime import date, timedelta
+from itertools import product
 
 import duckdb
 import pytest
@@ -156,3 +158,19 @@ def test_keys_beyond_the_number_of_members_are_skewed_exactly(spark):
         assert dict(df.select("k", skew_key(F.col("k"), size, z)).collect()) == {k: k ** (z + 1) // size**z for k in keys}
     with pytest.raises(Exception, match="key too large"):
         df.select(skew_key(F.col("k") * 1000, 60_000, 3)).collect()
+
+
+def _wide_w2(facts, z):
+    """The rows of W2 in plain Python: for each dimension what stands for all members, then its levels."""
+    for r in facts:
+        p, c, s = _skewed(r.l_partkey, 120_000, z), _skewed(r.l_orderkey * 700 + 699, 70_000, z), _skewed(r.l_suppkey, 60_000, z)
+        day, qty = date(1995, 1, 1) + timedelta(days=9 * r.l_orderkey), int(r.l_quantity)
+        yield (None, p, p % 7), (None, day.year * 12 + day.month, day.year), (None, qty, (qty - 1) // 10), (None, c, c % 5, c % 5 % 2), (None, s, s % 5, s % 5 % 2)
+
+
+@pytest.mark.parametrize("name, z", [("compare_w2z_3", 3)])
+def test_comparison_of_the_large_cube_over_large_skewed_dimensions(spark, wide, name, z):
+    rows = list(_wide_w2(wide[1], z))
+    total = sum(len({tuple(d[i] for d, i in zip(r, levels)) for r in rows}) for levels in product(range(3), range(3), range(3), range(4), range(4)))
+    (got,) = entry.queries()[name](spark, wide[0]).where("method = 'sampling_1000'").collect()
+    assert (got.z, got.actual, got.rel_err) == (z, total, 0.0)

@@ -168,7 +168,7 @@ def _wide_w2(facts, z):
         yield (None, p, p % 7), (None, day.year * 12 + day.month, day.year), (None, qty, (qty - 1) // 10), (None, c, c % 5, c % 5 % 2), (None, s, s % 5, s % 5 % 2)
 
 
-@pytest.mark.parametrize("name, z", [("compare_w2z_1", 1), ("compare_w2z_3", 3)])
+@pytest.mark.parametrize("name, z", [("compare_w2z_1", 1), ("compare_w2z", 2), ("compare_w2z_3", 3)])
 def test_comparison_of_the_large_cube_over_large_skewed_dimensions(spark, wide, name, z):
     rows = list(_wide_w2(wide[1], z))
     total = sum(len({tuple(d[i] for d, i in zip(r, levels)) for r in rows}) for levels in product(range(3), range(3), range(3), range(4), range(4)))

@@ -36,9 +36,14 @@ U64, U32 = np.uint64, np.uint32
 
 
 class Numbered:
-    """A run of rows: for each level the number of each row's member, and the members themselves."""
+    """A run of rows: for each level the number of each row's member, and the members themselves.
+
+    ``by_length`` numbers texts in the order of their lengths.
+    """
+
+    def __init__(self, table, names: Sequence[str], by_length: bool = False):
+        import pyarrow.compute as pc
 
-    def __init__(self, table, names: Sequence[str]):
         self.rows = table.num_rows
         self.codes, self.members, self.bits = {}, {}, {}
         for c in names:
@@ -47,6 +52,11 @@ class Numbered:
                 column = column.chunk(0)
             self.codes[c] = column.indices.to_numpy(zero_copy_only=False).astype(np.int64)
             self.members[c] = column.dictionary
+            if by_length:
+                order = np.argsort(pc.binary_length(column.dictionary).to_numpy(zero_copy_only=False), kind="stable")
+                rank = np.empty(len(order), dtype=np.int64)
+                rank[order] = np.arange(len(order))
+                self.codes[c], self.members[c] = rank[self.codes[c]], column.dictionary.take(order)
             self.bits[c] = max(len(column.dictionary) - 1, 0).bit_length()
 
 
@@ -203,35 +213,53 @@ _START = (0x67452301, 0xEFCDAB89, 0x98BADCFE, 0x10325476)
 
 
 def _md5_steps() -> list[tuple]:
-    """For each step its round, its word's place, the sine and both shifts, as arrays, which numpy takes faster than numbers."""
+    """For each step its round, its word's place, the sine and the left shift."""
     turns, out = [(7, 12, 17, 22), (5, 9, 14, 20), (4, 11, 16, 23), (6, 10, 15, 21)], []
     for i in range(64):
         step, k = divmod(i, 16)
-        numbers = int(abs(np.sin(i + 1.0)) * 4294967296.0), turns[step][i % 4], 32 - turns[step][i % 4]
-        out.append((step, (k, (5 * i + 1) % 16, (3 * i + 5) % 16, 7 * i % 16)[step], *(np.array(x, dtype=U32) for x in numbers)))
+        out.append((step, (k, (5 * i + 1) % 16, (3 * i + 5) % 16, 7 * i % 16)[step], int(abs(np.sin(i + 1.0)) * 4294967296.0), turns[step][i % 4]))
     return out
 
 
 _STEPS = _md5_steps()
+#: Sine and shifts as arrays, which numpy takes faster than numbers.
+_AS_ARRAYS = [tuple(np.array(x, dtype=U32) for x in (sine, left, 32 - left)) for _, _, sine, left in _STEPS]
 #: Bytes of a text that one block of md5 holds.
 ONE_BLOCK = 55
+ALL_32 = (1 << 32) - 1
 
 
-def md5_of_block(words: list[np.ndarray | None], n: int) -> np.ndarray:
-    """The first 60 bits of the md5 of n texts of one block each; words that are None are 0 in all of them."""
-    a, b, c, d = (np.full(n, x, dtype=U32) for x in _START)
-    t, u = np.empty(n, dtype=U32), np.empty(n, dtype=U32)
-    for step, place, sine, left, right in _STEPS:
+def md5_of_block(words: list[np.ndarray | int | None], n: int) -> np.ndarray:
+    """The first 60 bits of the md5 of n texts of one block each; words that are numbers are the same in all, None is 0.
+
+    Steps before the first word that differs are taken once for all texts.
+    """
+    state, done = list(_START), 0
+    while done < 16 and not isinstance(words[done], np.ndarray):
+        a, b, c, d = state
+        x = (a + (d ^ (b & (c ^ d))) + _STEPS[done][2] + (words[done] or 0)) & ALL_32
+        left = _STEPS[done][3]
+        state = [d, (b + (x << left | x >> (32 - left))) & ALL_32, b, c]
+        done += 1
+    a, b, c, d = (np.full(n, x, dtype=U32) for x in state)
+    t, u, e = (np.empty(n, dtype=U32) for _ in range(3))
+    for i in range(done, 64):
+        (step, place, number, _), (sine, left, right) = _STEPS[i], _AS_ARRAYS[i]
         if step == 0:
             np.bitwise_xor(c, d, t), np.bitwise_and(t, b, t), np.bitwise_xor(t, d, t)
         elif step == 1:
             np.bitwise_xor(b, c, t), np.bitwise_and(t, d, t), np.bitwise_xor(t, c, t)
-        elif step == 2:
-            np.bitwise_xor(b, c, t), np.bitwise_xor(t, d, t)
+        elif step == 2 and i % 2 == 0:
+            np.bitwise_xor(b, c, e), np.bitwise_xor(e, d, t)
+        elif step == 2:  # what was b and c in the step before is now c and d
+            np.bitwise_xor(b, e, t)
         else:
             np.invert(d, t), np.bitwise_or(t, b, t), np.bitwise_xor(t, c, t)
-        if words[place] is not None:
-            np.add(t, words[place], t)
+        word = words[place]
+        if isinstance(word, np.ndarray):
+            np.add(t, word, t)
+        elif word:
+            sine = np.array((number + word) & ALL_32, dtype=U32)
         np.add(t, sine, t)
         np.add(t, a, t)
         np.left_shift(t, left, u)
@@ -251,7 +279,7 @@ class Md5:
     def __init__(self, run: Numbered):
         self.texts = {c: [t.encode() for t in m.to_pylist()] for c, m in run.members.items()}
         self.longest = {c: max(map(len, t), default=0) for c, t in self.texts.items()}
-        self.pieces: dict[tuple, tuple[list[np.ndarray], np.ndarray, int]] = {}
+        self.pieces: dict[tuple, tuple[list[np.ndarray], np.ndarray]] = {}
 
     def piece(self, c: str, before: bytes, after: bytes):
         """Texts of a level with what surrounds them, as words from the left, and their lengths."""
@@ -259,8 +287,8 @@ class Md5:
             texts = [before + t + after for t in self.texts[c]]
             width = -(-max(map(len, texts)) // 8)
             words = np.array(texts, dtype=f"S{8 * width}").view(U64).reshape(len(texts), width)
-            lengths = np.array([len(t) for t in texts], dtype=U64)
-            self.pieces[c, before, after] = [np.ascontiguousarray(words[:, j]) for j in range(width)], lengths, width
+            lengths = np.array([len(t) for t in texts], dtype=np.uint8)
+            self.pieces[c, before, after] = [np.ascontiguousarray(words[:, j]) for j in range(width)], lengths
         return self.pieces[c, before, after]
 
     def __call__(self, g: GroupBy, dims: Sequence[str | None], codes: list[np.ndarray]) -> np.ndarray:
@@ -269,9 +297,9 @@ class Md5:
         if len(str(g.gid)) + sum(1 + (1 if c is None else self.longest[c]) for c in dims) > ONE_BLOCK:
             return self.plain(g, dims, codes)
         n = len(codes[0])
-        words: list[np.ndarray | None] = [None] * 8
-        pending, used, left = str(g.gid).encode(), 0, iter(codes)
-        start: np.ndarray | None = None  # place of the next byte in each text
+        words: list[np.ndarray | int] = [0] * 7
+        pending, left = str(g.gid).encode(), iter(codes)
+        same, start = 0, None  # bytes that all texts begin with, and the place of the next one: an array where it differs
         last = max(i for i, c in enumerate(dims) if c is not None)
         for i, c in enumerate(dims[: last + 1]):
             if c is None:
@@ -279,42 +307,70 @@ class Md5:
                 continue
             after = b"|A" * (len(dims) - 1 - last) + b"\x80" if i == last else b""
             of = next(left)
-            if start is None:  # what comes first is the same in all texts
-                pending += b"|"
-                start = np.full(n, len(pending), dtype=U64)
-                for j in range(0, len(pending), 8):
-                    words[j // 8] = np.full(n, int.from_bytes(pending[j : j + 8], "little"), dtype=U64)
-                values, lengths, _ = self.piece(c, b"", after)
+            pending += b"|"
+            if start is None:
+                same = start = len(pending)
+                for j in range(0, same, 8):
+                    words[j // 8] = int.from_bytes(pending[j : j + 8], "little")
+                pending = b""
+            values, lengths = self.piece(c, pending, after)
+            self.put(words, start, [v.take(of, mode="clip") for v in values])
+            mine = lengths.take(of, mode="clip")
+            fewest = int(mine.min())
+            if fewest == int(mine.max()):
+                start = start + (U64(fewest) if isinstance(start, np.ndarray) else fewest)
             else:
-                values, lengths, _ = self.piece(c, pending + b"|", after)
-            self.put(words, start, [v[of] for v in values])
-            start += lengths[of]
+                start = start + mine.astype(U64)
             pending = b""
-        halves: list[np.ndarray | None] = []
-        for w in words[:7]:
-            both = None if w is None else w.view(U32).reshape(n, 2)
-            halves += [None, None] if both is None else [np.ascontiguousarray(both[:, 0]), np.ascontiguousarray(both[:, 1])]
-        return md5_of_block([*halves, ((start - U64(1)) << U64(3)).astype(U32), None], n)
+        halves: list[np.ndarray | int | None] = []
+        for w in words:
+            if isinstance(w, np.ndarray):
+                low = int(w[0]) & ALL_32 if 4 * len(halves) + 4 <= same else w.astype(U32)
+                halves += [low, np.ascontiguousarray(w.view(U32)[1::2])]
+            else:
+                halves += [w & ALL_32, w >> 32]
+        length = ((start - U64(1)) << U64(3)).astype(U32) if isinstance(start, np.ndarray) else (start - 1) << 3
+        return md5_of_block([*halves, length, None], n)
 
     @staticmethod
-    def put(words: list[np.ndarray | None], start: np.ndarray, values: list[np.ndarray]) -> None:
-        """Texts put into words from their places on."""
-        at, shift = start >> U64(3), (start & U64(7)) << U64(3)
+    def put(words: list[np.ndarray | int], start: np.ndarray | int, values: list[np.ndarray]) -> None:
+        """Texts put into words from their places on; ``values`` are the caller's to change."""
+
+        def add(place: int, part: np.ndarray) -> None:
+            if place >= len(words):  # nothing of a text of one block
+                return
+            held = words[place]
+            words[place] = np.bitwise_or(part, held if isinstance(held, np.ndarray) else U64(held), part) if isinstance(held, np.ndarray) or held else part
+
+        at, shift = start >> 3 if isinstance(start, int) else start >> U64(3), None
+        if isinstance(start, int):
+            shift = 8 * (start & 7)
+            back = None if shift == 0 else U64(64 - shift)
+            if back is None:
+                parts = values
+            else:
+                over = [v >> back for v in values]
+                parts = [np.left_shift(v, U64(shift), v) for v in values] + [over[-1]]
+                for low, high in zip(parts[1:-1], over):
+                    np.bitwise_or(low, high, low)
+            for j, part in enumerate(parts):
+                add(at + j, part)
+            return
+        shift = (start & U64(7)) << U64(3)
         back = U64(63) - shift
-        parts, over = [], None
-        for v in values:
-            low = v << shift
-            parts.append(low if over is None else low | over)
-            over = (v >> U64(1)) >> back
-        parts.append(over)
+        over = [(v >> U64(1)) >> back for v in values]
+        parts = [np.left_shift(v, shift, v) for v in values] + [over[-1]]
+        for low, high in zip(parts[1:-1], over):
+            np.bitwise_or(low, high, low)
         lowest, highest = int(at.min()), int(at.max())
-        for place in range(lowest, highest + 1):
-            only = None if lowest == highest else U64(0) - (at == U64(place)).astype(U64)
+        for place in range(lowest, highest):
+            only = U64(0) - (at == U64(place)).astype(U64)
             for j, part in enumerate(parts):
-                if place + j > 7 or (place + j == 7 and not part.any()):
-                    continue
-                mine = part if only is None else part & only
-                words[place + j] = mine if words[place + j] is None else words[place + j] | mine
+                mine = part & only
+                np.bitwise_xor(part, mine, part)  # what is left begins further on
+                add(place + j, mine)
+        for j, part in enumerate(parts):
+            add(highest + j, part)
 
     def plain(self, g: GroupBy, dims: Sequence[str | None], codes: list[np.ndarray]) -> np.ndarray:
         columns, left = [], iter(codes)
@@ -332,7 +388,14 @@ def _md5_number(text: bytes) -> int:
 
 
 def _places(h: np.ndarray, m: int, length: int) -> np.ndarray:
-    """Lot and bit of each hash as one number."""
+    """Lot and bit of each hash as one number; where m is a power of two, half a hash tells them unless its bits are all 0."""
+    least = m.bit_length() - 1
+    if not m & (m - 1) and length <= 32 and least < 32:
+        half = h.astype(U32)
+        y = half >> U32(least)
+        if y.all():
+            bit = np.minimum(np.bitwise_count(~y & (y - U32(1))), np.uint8(length - 1))
+            return ((half & U32(m - 1)) * U32(length) + bit).astype(np.int64)
     if m & (m - 1):
         lot, y = h % U64(m), h // U64(m)
     else:
@@ -364,7 +427,7 @@ def bitmaps(rows: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None, m
         hits = np.zeros((len(groups), m * length), dtype=bool)
         place = {g.gid: i for i, g in enumerate(groups)}
         for table in _runs(batches, RUN):
-            run = Numbered(table, names)
+            run = Numbered(table, names, by_length=family == "md5")  # texts of equal length have what follows in equal places
             hashed = hasher(run)
             for g, keys, bits in _packed(run, groups, rank=False):
                 dims, mine = _dims(spec, g), hits[place[g.gid]]
@@ -384,19 +447,21 @@ def bitmaps(rows: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None, m
 # --- Exact sizes ------------------------------------------------------------------------------------------------------
 
 
-def sizes(rows: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None) -> DataFrame:
+def sizes(rows: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None, stored: bool = False) -> DataFrame:
     """``gid, size`` of every chosen group-by that has a column; ``rows`` are canonical level columns.
 
-    Rows are written once below the shared folder. Each group-by is counted among rows dealt by one of its own
+    Rows are written once below the shared folder, unless they are ``stored`` and as cheap to read again. Each group-by is counted among rows dealt by one of its own
     columns, that with the most members, so that its keys of different tasks differ and no key travels: rows move once
     for each such column. Where the columns still needed have few combinations, only those move.
     """
     spark, groups = rows.sparkSession, [g for g in chosen(spec, combos) if g.columns]
     if not groups:
         return spark.createDataFrame([], "gid int, size long")
-    path = scratch(spark, "levels")
-    rows.write.parquet(path)
-    kept = spark.read.schema(rows.schema).parquet(path)
+    kept = rows
+    if not stored:
+        path = scratch(spark, "levels")
+        rows.write.parquet(path)
+        kept = spark.read.schema(rows.schema).parquet(path)
     names = [c for c in spec.columns if any(c in g.columns for g in groups)]
     counted = kept.agg(F.count(F.lit(1)).alias("_n"), *(F.approx_count_distinct(c).alias(c) for c in names)).first()
     n = counted["_n"]

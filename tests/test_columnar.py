@@ -118,3 +118,46 @@ def test_comparisons_of_the_large_cube_are_columnar(spark, sf, name, monkeypatch
     monkeypatch.setattr(columnar, "sizes", lambda *a: seen.append("sizes") or sizes(*a))
     df = entry.queries()[name](spark, sf)
     assert drawn == [1000] and sorted(seen) == ["bitmaps", "sizes"] and df.columns[:3] == ["workload", "z", "method"]
+
+
+def test_md5_of_texts_that_begin_alike():
+    """compare_w2z_1: words that are the same in all texts are numbers, and the steps before the first other one are taken once."""
+    texts = [b"123|V2:%d|A" % k for k in range(10, 99)]
+    blocks = np.zeros((len(texts), 64), dtype=np.uint8)
+    for row, t in zip(blocks, texts):
+        row[: len(t) + 1] = np.frombuffer(t + b"\x80", dtype=np.uint8)
+    words = [np.ascontiguousarray(w) for w in blocks.view(np.uint32).T]
+    words = [int(w[0]) if (w == w[0]).all() else w for w in words[:14]] + [8 * len(texts[0]), None]
+    assert sum(isinstance(w, np.ndarray) for w in words) == 2
+    assert columnar.md5_of_block(words, len(texts)).tolist() == [int(hashlib.md5(t).hexdigest()[:15], 16) for t in texts]
+
+
+def test_texts_are_numbered_by_length_and_hashed_as_they_are():
+    """compare_w2z_1: texts of many lengths, with gids of one to three digits and levels left out before, between and after."""
+    import pyarrow as pa
+
+    rng = np.random.default_rng(7)
+    texts = {c: [f"V{len(str(v))}:{v}" for v in rng.integers(0, 10 ** rng.integers(1, 6, 500))] for c in ("a", "a1", "b", "c", "c1")}
+    run = columnar.Numbered(pa.table(texts), list(texts), by_length=True)
+    for c, t in texts.items():
+        lengths = [len(x) for x in run.members[c].to_pylist()]
+        assert lengths == sorted(lengths) and [run.members[c][int(k)].as_py() for k in run.codes[c]] == t
+    hashed = columnar.Md5(run)
+    for g in MIXED.groupbys():
+        for gid in (g.gid, 10 + g.gid, 400 + g.gid):
+            dims = columnar._dims(MIXED, g)
+            moved = type(g)(gid, g.levels, g.columns)
+            rows = zip(*([b"A"] * 500 if c is None else [x.encode() for x in texts[c]] for c in dims))
+            want = [int(hashlib.md5(b"|".join((str(gid).encode(), *r))).hexdigest()[:15], 16) for r in rows]
+            got = hashed(moved, dims, [run.codes[c] for c in g.columns]).tolist()
+            assert got == (want if g.columns else want[:1])
+
+
+@pytest.mark.parametrize("m, length", [(64, 32), (64, 8), (1, 32), (61, 32), (64, 40)])
+def test_places_of_hashes(m, length):
+    """compare_w2z_1: half a hash tells the place, unless all of its bits are 0."""
+    h = [0, 1, 63, 64, 1 << 32, (1 << 45) + 5, *np.random.default_rng(3).integers(0, 1 << 60, 2000).tolist()]
+    for some in (h, h[6:]):
+        lowest = [((k // m) & ((1 << length) - 1)) for k in some]
+        want = [k % m * length + min((y & -y).bit_length() - 1 if y else length, length - 1) for k, y in zip(some, lowest)]
+        assert columnar._places(np.array(some, dtype=np.uint64), m, length).tolist() == want

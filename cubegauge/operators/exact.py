@@ -28,14 +28,15 @@ def by_groupby(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None
     return reduce(DataFrame.unionByName, parts)
 
 
-def by_expansion(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None = None, wide: bool = False) -> DataFrame:
+def by_expansion(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None = None, wide: bool = False, stored: bool = False) -> DataFrame:
     """One scan: rows times lattice, distinct projected rows, counted by group-by.
 
     ``wide`` compares projected rows by 128 bits of hashes in place of their values, which halves the shuffle of cubes
-    with many dimensions. Cubes of many group-bys are then counted by ``columnar.sizes``, exactly and without moving keys.
+    with many dimensions. Cubes of many group-bys are then counted by ``columnar.sizes``, exactly and without moving keys; ``stored``
+    tells that ``flat`` is a table just read, which need not be written for that.
     """
     if wide and not flat.isStreaming and len(chosen(spec, combos)) >= columnar.LARGE:
-        return _filled(columnar.sizes(canonical(flat.select(*spec.columns), spec.columns), spec, combos), spec, combos)
+        return _filled(columnar.sizes(canonical(flat.select(*spec.columns), spec.columns), spec, combos, stored), spec, combos)
     if wide:
         keys = expand_wide_hashes(flat, spec, combos)
     else:

@@ -67,10 +67,10 @@ def narrow(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None, ke
     return spread(canonical(flat.select(*columns), spec.columns), len(chosen(spec, combos)), per_core)
 
 
-def expand_values(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None = None) -> DataFrame:
-    """``gid, k0..``: projected rows as tagged texts (``A`` where a dimension is not grouped)."""
-    rows = narrow(flat, spec, combos).select(*_per_dimension(spec, lambda c, i: hashing.tagged_text(c), F.lit("A")))
-    return crossed(rows, spec, combos).select("gid", *(c.alias(f"k{i}") for i, c in enumerate(_picked(spec))))
+def expand_values(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None = None, keep: Sequence[str] = ()) -> DataFrame:
+    """``keep.., gid, k0..``: projected rows as tagged texts (``A`` where a dimension is not grouped), beside columns of the row itself."""
+    rows = narrow(flat, spec, combos, keep).select(*keep, *_per_dimension(spec, lambda c, i: hashing.tagged_text(c), F.lit("A")))
+    return crossed(rows, spec, combos).select(*keep, "gid", *(c.alias(f"k{i}") for i, c in enumerate(_picked(spec))))
 
 
 def expand_hashes(flat: DataFrame, spec: CubeSpec, combos: Sequence[GroupBy] | None = None, family: str = "xxhash64", seed: int = 42, keep: Sequence[str] = ()) -> DataFrame:

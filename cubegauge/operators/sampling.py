@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..plans.model import CubeSpec, GroupBy
 from ..sources.tables import scratch
 from .exact import by_expansion
-from .expansion import expand_hashes
+from .expansion import expand_hashes, expand_values
 
 
 def draw_fixed(df: DataFrame, size: int, seed: int = 42) -> DataFrame:
@@ -85,6 +85,21 @@ def estimate(spec: CubeSpec, sample: DataFrame, n_rows: int, combos: Sequence[Gr
     return sized.select("gid", "group_by", (F.col("size") * (n_rows / size)).alias("est"))
 
 
+def estimate_nested(spec: CubeSpec, sample: DataFrame, sizes: Sequence[int], n_rows: int, combos: Sequence[GroupBy] | None = None) -> DataFrame:
+    """``size, estimate``: the cube's size by the rows of each ``place`` below each of ``sizes``, expanded once for all.
+
+    A projected row counts for a sample if its first place is in it. Each sample is scaled by the rows it has.
+    """
+    held = sample.agg(*(F.count_if(F.col("place") < k).alias(f"n{k}") for k in sizes)).first()
+    if not all(held):
+        raise ValueError("an empty sample estimates nothing")
+    keys = expand_values(sample, spec, combos, keep=("place",))
+    first = keys.groupBy(*(c for c in keys.columns if c != "place")).agg(F.min("place").alias("place"))
+    sized = first.groupBy("gid").agg(*(F.count_if(F.col("place") < k).alias(f"s{k}") for k in sizes))
+    total = sized.agg(*(F.sum(F.col(f"s{k}") * (n_rows / held[f"n{k}"])).alias(f"e{k}") for k in sizes))
+    return total.select(F.inline(F.array(*(F.struct(F.lit(k).alias("size"), F.col(f"e{k}").alias("estimate")) for k in sizes))))
+
+
 def bias(flat: DataFrame, spec: CubeSpec, size: int, seeds: Sequence[int], combos: Sequence[GroupBy] | None = None) -> DataFrame:
     """Mean and spread of the estimated cube over repeated samples of about ``size`` rows each.
 

@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 from functools import reduce
 
+from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -581,9 +583,9 @@ SAMPLE_SIZES = (100, 500, 1000)
 ESTIMATORS = ("analytic", *(f"sampling_{k}" for k in SAMPLE_SIZES), "probabilistic")
 
 
-def report(workload: str, z: float, estimates: dict[str, DataFrame], actual: DataFrame) -> DataFrame:
-    """``workload, z, method, estimate, actual, normalised, rel_err``, a row for each method."""
-    est = union(df.agg(F.sum("est").alias("estimate")).select(F.lit(k).alias("method"), "estimate") for k, df in estimates.items())
+def report(workload: str, z: float, estimates: dict[str, DataFrame], actual: DataFrame, totals: DataFrame | None = None) -> DataFrame:
+    """``workload, z, method, estimate, actual, normalised, rel_err``, a row for each method; ``totals`` has methods already summed."""
+    est = union([*(df.agg(F.sum("est").alias("estimate")).select(F.lit(k).alias("method"), "estimate") for k, df in estimates.items()), *([totals] if totals else [])])
     both = est.crossJoin(F.broadcast(actual))  # one row
     return both.select(
         F.lit(workload).alias("workload"), F.lit(z).alias("z"), "method", F.round("estimate", 2).alias("estimate"), "actual",
@@ -596,22 +598,38 @@ def compare(spark, sf, name: str, skews) -> DataFrame:
     """Every estimator at every skew. The flat view of a skew is written once and read by each of them.
 
     Statistics and the sampled facts are the same at every skew and taken once. The facts are drawn in one order, so
-    the smaller samples are the first rows of the largest, which alone is flattened.
+    the smaller samples are the first rows of the largest, which alone is flattened and expanded. Statistics, samples and
+    flat views do not wait for one another.
     """
-    spec, n, parts = SPECS[name], n_lineitem(spark, sf), []
-    stats = literals(spark, [tuple(r) for r in _domain(spark, sf, name).collect()], "dim int, level int, n_distinct long")
-    drawn = scratch(spark, "sample")
-    sampling.placed(hashed_sample(spark, sf, max(SAMPLE_SIZES)), SAMPLE_KEY).write.parquet(drawn)
-    for z in skews:
-        path, small = scratch(spark, "flat"), scratch(spark, "flat-sample")
+    spec, n, drawn = SPECS[name], n_lineitem(spark, sf), scratch(spark, "sample")
+
+    def counted():
+        return literals(spark, [tuple(r) for r in _domain(spark, sf, name).collect()], "dim int, level int, n_distinct long")
+
+    def draw():
+        sampling.placed(hashed_sample(spark, sf, max(SAMPLE_SIZES)), SAMPLE_KEY).write.parquet(drawn)
+
+    def sampled(z):
+        small = scratch(spark, "flat-sample")
+        flatten(spark, sf, name, z, keep=("place",), facts=spark.read.parquet(drawn)).write.parquet(small)
+        found = sampling.estimate_nested(spec, spark.read.parquet(small), SAMPLE_SIZES, n)
+        return found.select(F.concat(F.lit("sampling_"), F.col("size").cast("string")).alias("method"), "estimate")
+
+    def whole(z):
+        path = scratch(spark, "flat")
         flatten(spark, sf, name, z).write.parquet(path)
         flat = spark.read.parquet(path)
-        flatten(spark, sf, name, z, keep=("place",), facts=spark.read.parquet(drawn)).write.parquet(small)
-        actual = exact.by_expansion(flat, spec, wide=True).agg(F.sum("size").alias("actual"))
-        by = {"analytic": analytic.estimate(spark, spec, stats, F.lit(n))}
-        by |= {f"sampling_{k}": sampling.estimate(spec, spark.read.parquet(small).where(F.col("place") < k), n) for k in SAMPLE_SIZES}
-        by["probabilistic"] = sketch.estimate(flat, spec, family="md5")
-        parts.append(report(name, z, by, actual))
+        return exact.by_expansion(flat, spec, wide=True, stored=True).agg(F.sum("size").alias("actual")), sketch.estimate(flat, spec, family="md5")
+
+    with ThreadPoolExecutor(3) as pool:  # the flat views have a thread each time, so that they follow one another
+        run = lambda f, *z: pool.submit(inheritable_thread_target(spark)(f), *z)
+        stats, drawing, flats = run(counted), run(draw), [run(whole, z) for z in skews]
+        drawing.result()
+        samples = [run(sampled, z) for z in skews]
+        parts = []
+        for z, flat, sample in zip(skews, flats, samples):
+            actual, est = flat.result()
+            parts.append(report(name, z, {"analytic": analytic.estimate(spark, spec, stats.result(), F.lit(n)), "probabilistic": est}, actual, sample.result()))
     return union(parts)
 
 

@@ -174,3 +174,30 @@ def test_comparison_of_the_large_cube_over_large_skewed_dimensions(spark, wide,
     total = sum(len({tuple(d[i] for d, i in zip(r, levels)) for r in rows}) for levels in product(range(3), range(3), range(3), range(4), range(4)))
     (got,) = entry.queries()[name](spark, wide[0]).where("method = 'sampling_1000'").collect()
     assert (got.z, got.actual, got.rel_err) == (z, total, 0.0)
+
+
+def test_comparison_reads_its_flat_view_where_it_lies(spark, sf, monkeypatch):
+    """compare_w2z: the flat view was written again to be sized, and each sample expanded and counted by jobs of its own."""
+    from cubegauge.operators import columnar, sampling
+
+    again, nested, estimate = [], [], sampling.estimate_nested
+    monkeypatch.setattr(columnar, "scratch", lambda s, label: again.append(label))
+    monkeypatch.setattr(sampling, "estimate", lambda *a: again.append("estimate"))
+    monkeypatch.setattr(sampling, "estimate_nested", lambda *a: nested.append(a[2]) or estimate(*a))
+    assert entry.queries()["compare_w2z"](spark, sf).columns[:3] == ["workload", "z", "method"]
+    assert not again and nested == [(100, 500, 1000)]
+
+
+def test_nested_samples_are_estimated_as_each_alone(spark):
+    """compare_w2z: also where a sample has fewer rows than asked for; none at all raises as it does alone."""
+    from cubegauge.operators import sampling
+    from cubegauge.plans.model import CubeSpec, Dimension
+
+    spec = CubeSpec((Dimension("a", ("a", "a1")), Dimension("b", ("b",))))
+    rows = spark.range(60).selectExpr("if(id % 9 = 0, null, id % 7) a", "id % 7 % 3 a1", "id % 11 b", "cast(id * 2 as int) place").cache()
+    got = {r["size"]: r.estimate for r in sampling.estimate_nested(spec, rows, (1, 10, 70, 500), 900).collect()}
+    for k in (1, 10, 70, 500):
+        alone = sampling.estimate(spec, rows.where(F.col("place") < k), 900).agg(F.sum("est").alias("e")).first().e
+        assert got[k] == pytest.approx(alone, rel=1e-12)
+    with pytest.raises(ValueError, match="empty sample"):
+        sampling.estimate_nested(spec, rows.where("place >= 10"), (5, 100), 900)
